@@ -5,18 +5,42 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import simhash
+from . import bpe, simhash, topk, urls, warc, winnow
 from .common import table
 
 
+def op1_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk.exact_top_k(table(spark, sf_dir, "embeddings"), F.col("id") % 20 == 0, k=20)
+
+
+def op3_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return winnow.edit_check(table(spark, sf_dir, "documents"))
+
+
+def op7_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from prepscope import _tokenizer_assets
+
+    return bpe.round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
+
+def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    chunks = warc.write_archives(table(spark, sf_dir, "pages"), least=0)
+    return warc.read_archives(chunks).drop("url")
+
+
+def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urls.judge(table(spark, sf_dir, "pages"))
+
+
 def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op10_simhash": op10_simhash}
+    return {f.__name__: f for f in (op1_exact_top_k, op3_winnowing, op7_byte_bpe, op8_warc, op9_url_filter, op10_simhash)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op1_exact_top_k": topk.ORACLE, "op8_warc": warc.ORACLE, "op9_url_filter": urls.oracle()}
