@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, simhash, topk, urls, warc, winnow
+from . import bpe, lines, simhash, topk, urls, warc, winnow
 from .common import table
 
 
@@ -15,6 +15,10 @@ def op1_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.exact_top_k(table(spark, sf_dir, "embeddings"), F.col("id") % 20 == 0, k=20)
 
 
+def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lines.dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op3_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return winnow.edit_check(table(spark, sf_dir, "documents"))
 
@@ -39,7 +43,7 @@ def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_exact_top_k, op3_winnowing, op7_byte_bpe, op8_warc, op9_url_filter, op10_simhash)}
+    return {f.__name__: f for f in (op1_exact_top_k, op2_line_dedup, op3_winnowing, op7_byte_bpe, op8_warc, op9_url_filter, op10_simhash)}
 
 
 def oracle_sql() -> dict[str, str]:
