@@ -1,13 +1,13 @@
 """Toxicity by weak supervision.
 
 Voters look at a text: lexicons of terms (a fixed list of insults; words and word beginnings mined from labelled texts, dealt into several lexicons),
-and patterns (density, repetition, variety, shouting, exclamation runs, masked words).  A generative model with one hidden class takes each
+and patterns (density, repetition, variety, shouting, exclamation runs, masked words); the given labels are one voter more.  A generative model with one hidden class takes each
 voter's outcome (toxic, clean, no vote) as drawn by class, estimates outcome rates by expectation maximisation, measures the
 correlation that voters keep within a class, and lets correlated voters count as fewer.  Its posteriors train a linear classifier
 (ridge-penalised logistic regression) on term counts and pattern features; that classifier alone scores texts.
 
 Mining and training use at most ``max_toxic`` and ``max_clean`` labelled texts (smallest hash of the id), each read whole.  Mined terms must
-pass a likelihood-ratio test, and must be much more frequent in toxic texts.
+pass a likelihood-ratio test on texts that stronger terms do not explain, and must be much more frequent in toxic texts.
 
 Defined results: null text counts as empty; an empty text gets the score of a text without hits.  Labels that are null, or whose document is
 missing, are ignored; of several labels of one id the highest counts.  Without labels, or with one class only, fixed weights on
@@ -76,29 +76,38 @@ class Terms:
         return dict(hits), [len(words), n, kinds, insults, len(_SHOUT.findall(text)), len(_BANG.findall(text)), len(_MASKED.findall(text))]
 
 
-def mine(toxic: int, clean: int, counts: list[tuple[str, int, int]], most: int = MAX_TERMS, least_g2: float = 15.0, least_lift: float = 8.0) -> list[str]:
-    """Terms (term, toxic texts, clean texts) that mark toxic texts, strongest first, none a beginning of another."""
-    ranked = []
-    for t, a, b in counts:
-        lift = ((a + 0.5) / (toxic + 1)) / ((b + 0.5) / (clean + 1))
-        if lift < least_lift:
-            continue
-        g2 = 0.0
-        for seen, texts in ((a, toxic), (b, clean)):
-            expected = (a + b) * texts / (toxic + clean)
-            g2 += 2 * seen * math.log(seen / expected) if seen else 0.0
-        if g2 >= least_g2:
-            ranked.append((-g2, len(t), t))
+def mine(terms: list[str], clean_texts: np.ndarray, clean: int, toxic_texts: list[list[int]], most: int = MAX_TERMS, least_g2: float = 25.0, least_lift: float = 8.0, fade: float = 0.2) -> list[str]:
+    """Terms that mark toxic texts, by covering: each term taken fades the texts that have it, so that what is left decides on the next.
+
+    ``clean_texts``: in how many of ``clean`` clean texts each term is; ``toxic_texts``: the terms in each toxic text.
+    A word that is in toxic texts only because these are copies of each other, or by chance, finds its texts explained by stronger terms.
+    """
+    if not terms or not toxic_texts:
+        return []
+    weight = np.ones(len(toxic_texts))
+    row = np.repeat(np.arange(len(toxic_texts)), [len(x) for x in toxic_texts])
+    col = np.fromiter((t for x in toxic_texts for t in x), dtype=np.int64, count=len(row))
+    size = np.array([len(t) for t in terms])
+    b = np.asarray(clean_texts, dtype=float)
+    open_ = np.ones(len(terms), dtype=bool)
     kept: list[str] = []
-    for _, _, t in sorted(ranked):
-        word = t.strip()
-        if any(word.startswith(k) if k[0] != " " else word == k[1:] for k in kept):
-            continue
-        if t[0] != " " and any(k.strip().startswith(t) for k in kept):
-            continue
-        kept.append(t)
-        if len(kept) == most:
+    while len(kept) < most and open_.any():
+        a, toxic = np.bincount(col, weights=weight[row], minlength=len(terms)), weight.sum()
+        lift = ((a + 0.5) / (toxic + 1)) / ((b + 0.5) / (clean + 1))
+        part = (a + b) / (toxic + clean)
+        g2 = 2 * (a * np.log(np.maximum(a, 1e-9) / np.maximum(part * toxic, 1e-9)) + np.where(b > 0, b * np.log(np.maximum(b, 1e-9) / np.maximum(part * clean, 1e-9)), 0))
+        g2 = np.where(open_ & (lift >= least_lift), g2, 0)
+        best = int(np.lexsort((size, -np.round(g2, 6)))[0])
+        if g2[best] < least_g2:
             break
+        taken = terms[best]
+        kept.append(taken)
+        word = taken.strip()
+        for n in np.flatnonzero(open_):
+            other = terms[n].strip()
+            if other == word or (taken[0] != " " and other.startswith(word)) or (terms[n][0] != " " and word.startswith(other)):
+                open_[n] = False
+        weight[np.unique(row[col == best])] *= fade
     return kept
 
 
@@ -107,24 +116,42 @@ def mine(toxic: int, clean: int, counts: list[tuple[str, int, int]], most: int =
 ABSTAIN, CLEAN, TOXIC = 0, 1, 2
 
 
-def votes(hits: list[dict[int, int]], plain: np.ndarray, n_terms: int, lexicons: int = LEXICONS) -> np.ndarray:
-    """texts x voters, values ABSTAIN, CLEAN or TOXIC."""
+def votes(hits: list[dict[int, int]], plain: np.ndarray, n_terms: int, cut: float = 0.004, lexicons: int = LEXICONS, given: np.ndarray | None = None) -> np.ndarray:
+    """texts x voters, values ABSTAIN, CLEAN or TOXIC; ``cut``: hits a word from which hits are more than chance; ``given``: labels, which vote like any other voter."""
     words, n, kinds, insults, shouts, bangs, masked = plain.T
     density = n / np.maximum(words, 1)
+    many = density >= cut
     out = []
     for x in range(min(lexicons, max(1, n_terms))):
         fired = np.array([any(t % lexicons == x for t in h) for h in hits], dtype=bool)
-        out.append(np.where(fired, TOXIC, ABSTAIN))
+        out.append(np.where(fired & many, TOXIC, ABSTAIN))
     out.append(np.where(insults > 0, TOXIC, ABSTAIN))
-    out.append(np.where(density >= 0.004, TOXIC, np.where(n == 0, CLEAN, ABSTAIN)))
-    out.append(np.where(n >= 2, TOXIC, np.where((n == 0) & (words >= 20), CLEAN, ABSTAIN)))
-    out.append(np.where(kinds >= 2, TOXIC, np.where(kinds == 0, CLEAN, ABSTAIN)))
+    out.append(np.where(many & (n > 0), TOXIC, np.where(density < cut / 2, CLEAN, ABSTAIN)))
+    out.append(np.where(many & (n >= 2), TOXIC, np.where((density < cut) & (words >= 20), CLEAN, ABSTAIN)))
+    out.append(np.where(many & (kinds >= 2), TOXIC, np.where(kinds == 0, CLEAN, ABSTAIN)))
     out.append(np.where(shouts >= 3, TOXIC, ABSTAIN))
     out.append(np.where(bangs >= 1, TOXIC, ABSTAIN))
     out.append(np.where(masked >= 1, TOXIC, ABSTAIN))
+    if given is not None:
+        out.append(np.where(given == 1, TOXIC, np.where(given == 0, CLEAN, ABSTAIN)))
     return np.stack(out, axis=1).astype(np.int8)
 
 
+def density_cut(plain: np.ndarray, y: np.ndarray) -> float:
+    """The density of hits that parts labelled toxic texts with hits from clean ones with hits best, halfway to the next lower one."""
+    on = plain[:, 1] > 0
+    d, y = (plain[:, 1] / np.maximum(plain[:, 0], 1))[on], y[on]
+    if not y.any() or y.all():
+        return 0.004
+    order = np.argsort(-d, kind="stable")
+    d, y = d[order], y[order]
+    right = np.cumsum(np.where(y == 1, 1, -1))
+    last = np.flatnonzero(np.r_[d[1:] != d[:-1], True])
+    best = last[np.argmax(right[last])]
+    below = d[best + 1] if best + 1 < len(d) else d[best] / 2
+    return float((d[best] + below) / 2)
+
+
 class LabelModel:
     """Hidden class, outcome rates of each voter by class, and a share for voters that are correlated within a class."""
 
@@ -187,11 +214,11 @@ class LabelModel:
 
 def design(hits: dict[int, int], plain: list[float], n_terms: int) -> np.ndarray:
     words, n, kinds, insults, shouts, bangs, masked = plain
-    x = np.zeros(n_terms + 10)
+    x = np.zeros(n_terms + 9)
     for t, c in hits.items():
         x[t] = math.log1p(c)
     w = max(words, 1)
-    x[n_terms:] = (math.log1p(n), math.log1p(kinds), min(5.0, 200 * n / w), float(n > 0), math.log1p(insults), min(5.0, 200 * insults / w), min(1.0, 20 * shouts / w), min(1.0, 20 * bangs / w), min(1.0, 20 * masked / w), 1.0)
+    x[n_terms:] = (math.log1p(n), math.log1p(kinds), min(5.0, 200 * n / w), math.log1p(insults), min(5.0, 200 * insults / w), min(1.0, 20 * shouts / w), min(1.0, 20 * bangs / w), min(1.0, 20 * masked / w), 1.0)
     return x
 
 
@@ -222,8 +249,8 @@ class Classifier:
 
 def default_classifier() -> Classifier:
     """For want of labels: weights on the insult list only."""
-    w = np.zeros(10)
-    w[4], w[5], w[9] = 1.5, 2.0, -3.5
+    w = np.zeros(9)
+    w[3], w[4], w[8] = 1.5, 2.0, -3.5
     return Classifier([], w)
 
 
@@ -256,20 +283,28 @@ def fit(docs: DataFrame, labels: DataFrame, learn: Column, max_toxic: int = MAX_
 
     counts = sample.select("y", "text").mapInArrow(count, "term string, a long, b long").groupBy("term").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
     # only strong candidates come to the driver, and at most 64 for each term that can be kept
-    strong = counts.where((F.col("a") >= 3) & (F.col("a") * size[0] >= 4 * F.col("b") * size[1])).orderBy(F.col("a").desc(), "b", "term").limit(64 * max_terms)
-    terms = mine(size[1], size[0], [(r.term, r.a, r.b) for r in strong.collect()], max_terms)
+    strong = counts.where((F.col("a") >= 3) & (F.col("a") * size[0] >= 4 * F.col("b") * size[1])).orderBy(F.col("a").desc(), "b", "term").limit(64 * max_terms).collect()
+    pool = Terms([r.term for r in strong])
+
+    def seen(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([sorted(pool.features(t)[0]) for t in batch.column(0).to_pylist()], pa.list_(pa.int32()))], names=["t"])
+
+    toxic_texts = sorted(r.t for r in sample.where("y = 1").select("text").mapInArrow(seen, "t array<int>").collect())  # at most max_toxic rows
+    terms = mine([r.term for r in strong], np.array([r.b for r in strong]), size[0], toxic_texts, max_terms)
     book = Terms(terms)
 
     def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             got = [book.features(t) for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([list(h) for h, _ in got], pa.list_(pa.int32())), pa.array([list(h.values()) for h, _ in got], pa.list_(pa.int32())), pa.array([p for _, p in got], pa.list_(pa.float64()))], names=["id", "t", "c", "plain"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2).cast(pa.int32()), pa.array([list(h) for h, _ in got], pa.list_(pa.int32())), pa.array([list(h.values()) for h, _ in got], pa.list_(pa.int32())), pa.array([p for _, p in got], pa.list_(pa.float64()))], names=["id", "y", "t", "c", "plain"])
 
-    rows = sample.select("id", "text").mapInArrow(look, "id long, t array<int>, c array<int>, plain array<double>").collect()  # as many as the sample
-    rows.sort(key=lambda r: r.id)
+    rows = sample.select("id", "text", "y").mapInArrow(look, "id long, y int, t array<int>, c array<int>, plain array<double>").collect()  # as many as the sample
+    rows.sort(key=lambda r: (r.id, r.y, r.plain))
     hits = [dict(zip(r.t, r.c)) for r in rows]
     plain = np.array([r.plain for r in rows])
-    v = votes(hits, plain, len(terms))
+    y = np.array([r.y for r in rows])
+    v = votes(hits, plain, len(terms), density_cut(plain, y), given=y)
     model = LabelModel(size[1] / (size[0] + size[1])).fit(v)
     weights = logistic(np.stack([design(h, p, len(terms)) for h, p in zip(hits, plain.tolist())]), model._posterior(v))
     return Classifier(terms, weights, model)
