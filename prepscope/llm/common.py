@@ -78,3 +78,20 @@ def map_rows(df: DataFrame, columns: list[str], schema: str, fn: Callable[..., d
 def crc_remainder(column: str, n: int):
     """crc32 of the id's decimal text, mod n."""
     return F.crc32(F.col(column).cast("string").cast("binary")) % F.lit(n)
+
+
+def annotated(df: DataFrame, text_col: str, fields: str, fn: Callable[[list], dict[str, list]]) -> DataFrame:
+    """``df`` with the columns ``fields``, which ``fn`` makes from the list of texts of a batch; all other columns pass through unread."""
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import StructType, _parse_datatype_string
+
+    new = _parse_datatype_string(fields)
+    at = df.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        arrow = to_arrow_schema(new)
+        for batch in batches:
+            got = fn(batch.column(at).to_pylist())
+            yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(got[f.name], f.type) for f in arrow)], names=[*batch.schema.names, *arrow.names])
+
+    return df.mapInArrow(run, StructType([*df.schema.fields, *new.fields]))
