@@ -25,5 +25,9 @@ class LineageInspection:
     def run(self, df: DataFrame, tids: dict[str, tuple[str, str]], row: str) -> DataFrame:
         """``tids``: source -> (hidden column, 'scalar' or 'array'); ``row``: the column that names the output row."""
         df = df.limit(self.n) if self.n else df
-        lists = [F.transform(F.array_compact(F.col(f"`{c}`") if kind == "array" else F.array(F.col(f"`{c}`"))), lambda t, s=s: F.struct(F.lit(s).alias("source"), t.cast("string").alias("tid"))) for s, (c, kind) in tids.items()]
+
+        def named(source: str):
+            return lambda t: F.struct(F.lit(source).alias("source"), t.cast("string").alias("tid"))
+
+        lists = [F.transform(F.array_compact(F.col(f"`{c}`") if kind == "array" else F.array(F.col(f"`{c}`"))), named(s)) for s, (c, kind) in tids.items()]
         return df.select(F.col(f"`{row}`").cast("string").alias("row"), F.explode(F.flatten(F.array(*lists))).alias("x")).select("row", "x.source", "x.tid")

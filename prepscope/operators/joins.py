@@ -39,7 +39,7 @@ def merge_interval(left: DataFrame, right: DataFrame, left_ts: str, right_ts: st
 
 
 def crosstab(df: DataFrame, a: str, b: str, values: list[str]) -> DataFrame:
-    return df.groupBy(a).pivot(b, values).agg(F.count("*")).na.fill(0, values)
+    return df.groupBy(a).pivot(b, values).agg(F.count(F.lit(1))).na.fill(0, values)
 
 
 def grouping_sets(df: DataFrame, sets: list[list[str]], *aggs) -> DataFrame:

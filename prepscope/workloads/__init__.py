@@ -1,0 +1,3 @@
+from . import pipelines, views
+
+__all__ = ["pipelines", "views"]
