@@ -67,21 +67,24 @@ def decide(pages: DataFrame, least: int = 0, id_col: str = "page_id", url_col: s
     """(page_id, copy, url, payload, sha1, n, kind, refers): what each record will be.  Payloads travel once, by page_id."""
     src = pages.select(F.col(id_col).alias("page_id"), F.coalesce(F.col(url_col), F.lit("")).alias("url"), F.encode(F.coalesce(F.col(html_col), F.lit("")), "UTF-8").alias("payload"))
     src = src.withColumn("sha1", F.sha1("payload")).withColumn("n", F.octet_length("payload").cast("long"))
-    order = F.struct(F.col("page_id").isNull().alias("void"), "page_id", "copy")
-    copy = F.row_number().over(Window.partitionBy("page_id").orderBy("url", "sha1")).alias("copy")
-    small = staged(src.select("page_id", "url", "sha1", "n").select("page_id", "sha1", "n", copy), "warc-digests")
-    first = staged(small.groupBy("sha1", "n").agg(F.count("*").alias("c"), F.min(order).alias("first")), "warc-first")
+    # null ids as a key of their own, so that one deal by id serves the numbering and the join
+    src = src.withColumn("k", F.coalesce("page_id", F.lit(0))).withColumn("void", F.col("page_id").isNull())
+    copy = F.row_number().over(Window.partitionBy("k", "void").orderBy("url", "sha1")).alias("copy")
+    small = staged(src.select("k", "void", "url", "sha1", "n").select("k", "void", "sha1", "n", copy), "warc-digests")
+    first = staged(small.groupBy("sha1", "n").agg(F.count("*").alias("c"), F.min(F.struct("void", "k", "copy")).alias("first")), "warc-first")
     total = first.agg(F.sum("c")).first()[0] or 0
-    shared = first.where((F.col("c") > 1) & (F.col("n") >= least)).select("sha1", "n", "c", F.col("first.page_id").alias("refers"), F.col("first.copy").alias("refers_copy"))
+    shared = first.where((F.col("c") > 1) & (F.col("n") >= least)).select("sha1", "n", "c", "first")
     limit = max(1, total // HOT_SHARE)
     hot = F.broadcast(shared.where(F.col("c") > limit).drop("c"))  # at most HOT_SHARE rows
     rest = shared.where(F.col("c") <= limit).drop("c")
     key = ["sha1", "n"]
-    part = small.join(hot, key, "left_anti")
-    found = small.join(hot, key).select("page_id", "copy", "refers", "refers_copy").unionAll(part.join(rest, key).select("page_id", "copy", "refers", "refers_copy"))
-    again = found.where(~(F.col("page_id").eqNullSafe(F.col("refers")) & (F.col("copy") == F.col("refers_copy")))).select(F.col("page_id").alias("p"), F.col("copy").alias("c"), "refers", F.lit("revisit").alias("kind"))
-    numbered = src.select("page_id", "url", "payload", "sha1", "n", copy)
-    out = numbered.join(again, F.col("page_id").eqNullSafe(F.col("p")) & (F.col("copy") == F.col("c")), "left")
+    columns = ["k", "void", "copy", "first"]
+    found = small.join(hot, key).select(*columns).unionAll(small.join(hot, key, "left_anti").join(rest, key).select(*columns))
+    again = found.where(F.struct("void", "k", "copy") != F.col("first")).select("k", "void", F.col("copy").alias("c"), F.when(~F.col("first.void"), F.col("first.k")).alias("refers"), F.lit("revisit").alias("kind"))
+    numbered = src.select("k", "void", "page_id", "url", "payload", "sha1", "n", copy)
+    r = again.select(F.col("k").alias("rk"), F.col("void").alias("rv"), "c", "refers", "kind")
+    # the copy is compared as a remainder, not as a join key: rows stay where the numbering has dealt them
+    out = numbered.join(r, F.expr("k = rk AND void = rv AND copy - c = 0"), "left")
     return out.select("page_id", "copy", "url", "payload", "sha1", "n", F.coalesce("kind", F.lit("response")).alias("kind"), "refers")
 
 
@@ -175,8 +178,11 @@ def read_archives(chunks: DataFrame) -> DataFrame:
 
     spark = chunks.sparkSession
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    dealt = chunks.repartition(n, "record").sortWithinPartitions("record", "chunk_no").select("last", "data")
-    return dealt.mapInArrow(run, "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long")
+    out = "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long"
+    # a record of one chunk is read where it lies; only those of several chunks are brought together
+    single = chunks.where((F.col("chunk_no") == 0) & F.col("last")).select("last", "data")
+    several = chunks.where(~((F.col("chunk_no") == 0) & F.col("last"))).repartition(n, "record").sortWithinPartitions("record", "chunk_no").select("last", "data")
+    return single.mapInArrow(run, out).unionAll(several.mapInArrow(run, out))
 
 
 def archive_bytes(chunks: DataFrame, archive: int) -> Iterator[bytes]:
