@@ -11,7 +11,7 @@ those that no longer count when their last (or first) line goes.  They are group
 (id, position), are later copies, and what later copies cover is deleted.  A stretch is thus deleted exactly if it belongs to some counting
 run that occurs at an earlier place.
 
-Skew: counts are pre-aggregated; joins on hot lines or runs carry small rows and can be split by adaptive execution.  Texts travel once.
+Skew: counts are pre-aggregated, and joins on hot lines or runs are salted.  Texts travel once.
 
 Defined results: blank lines (spaces, tabs, carriage returns only) are no part of the sequence, and are deleted inside a deleted run;
 words are parts of a line between spaces.  Null text stays null.  Null ids stand first.  Rows with equal id and text are one
@@ -27,6 +27,7 @@ from pyspark.sql import functions as F
 from .common import staged
 
 MIN_WORDS = 50
+HOT_SHARE, SALTS = 1000, 64
 
 
 def _lines(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -74,15 +75,29 @@ def _tight_runs(active: DataFrame, min_words: int) -> DataFrame:
     return runs.select("id", "h", F.col("r.head.k").alias("k"), F.col("r.head.i").alias("i"), F.col("r.tail.i").alias("e"), name("a"), name("b"))
 
 
+def _salted(rows: DataFrame, table: DataFrame, keys: list[str], spread) -> DataFrame:
+    """Inner join of rows with a staged table of counts n by key: rows of hot keys are dealt by a salt as well.
+
+    Hot keys have more than one row in HOT_SHARE, so there are at most HOT_SHARE of them: they are broadcast to find their rows, and repeated once for each salt.
+    """
+    total = table.agg(F.sum("n")).first()[0] or 0
+    hot = F.col("n") > max(1, total // HOT_SHARE)
+    marks = F.broadcast(table.where(hot).select(*keys, F.lit(True).alias("_hot")))
+    salt = F.when(F.col("_hot"), F.pmod(spread, F.lit(SALTS))).otherwise(F.lit(0)).cast("int")
+    left = rows.join(marks, keys, "left").withColumn("_salt", salt).drop("_hot")
+    right = table.withColumn("_salt", F.explode(F.when(hot, F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))))
+    return left.join(right, [*keys, "_salt"]).drop("_salt")
+
+
 def copied_runs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS) -> DataFrame:
     """(id, h, runs array<struct<i, e>>): per document with text hash h, the stretches of lines, ends included, that are later copies."""
     lines = _lines(docs, id_col, text_col)
-    again = lines.groupBy("a", "b").agg(F.count("*").alias("n")).where("n > 1").select("a", "b")
-    active = lines.join(again, ["a", "b"]).repartition("id", "h").dropDuplicates(["id", "h", "k"])
+    again = staged(lines.groupBy("a", "b").agg(F.count("*").alias("n")).where("n > 1"), "line-counts")
+    active = _salted(lines, again, ["a", "b"], F.xxhash64("id", "h", "k")).drop("n").repartition("id", "h").dropDuplicates(["id", "h", "k"])
     runs = staged(_tight_runs(active, min_words), "line-runs")
     place = F.struct("id", "h", "k")
-    first = runs.groupBy("na", "nb").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1").drop("n")
-    later = runs.join(first, ["na", "nb"]).where(~F.col("first").eqNullSafe(place)).select("id", "h", "i", "e")
+    first = staged(runs.groupBy("na", "nb").agg(F.min(place).alias("first"), F.count("*").alias("n")).where("n > 1"), "line-intervals")
+    later = _salted(runs, first, ["na", "nb"], F.xxhash64("id", "h", "k", "i", "e")).where(~F.col("first").eqNullSafe(place)).select("id", "h", "i", "e")
     doc = Window.partitionBy("id", "h").orderBy("i", "e")
     reach = F.max("e").over(doc.rowsBetween(Window.unboundedPreceding, -1))
     parts = later.withColumn("new", (reach.isNull() | (F.col("i") > reach)).cast("int")).withColumn("part", F.sum("new").over(doc.rowsBetween(Window.unboundedPreceding, 0)))
