@@ -6,7 +6,6 @@ from collections.abc import Sequence
 
 from pyspark.ml.classification import DecisionTreeClassifier, LogisticRegression, MultilayerPerceptronClassifier
 from pyspark.ml.feature import VectorAssembler
-from pyspark.ml.functions import array_to_vector
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -14,12 +13,14 @@ from pyspark.sql import types as T
 
 def assemble(df: DataFrame, features: Sequence[str], label: str) -> DataFrame:
     """(features vector, label double); arrays of a one-hot encoder are spread, rows without a label or with null features go."""
+    arrays = [f for f in features if isinstance(df.schema[f].dataType, T.ArrayType)]
+    widths = df.agg(*(F.max(F.size(F.col(f"`{f}`"))).alias(f) for f in arrays)).first().asDict() if arrays else {}  # one row
     parts, names = [], []
-    for n, f in enumerate(features):
-        kind = df.schema[f].dataType
-        c = array_to_vector(F.transform(F.col(f"`{f}`"), lambda x: x.cast("double"))) if isinstance(kind, T.ArrayType) else F.col(f"`{f}`").cast("double")
-        parts.append(c.alias(f"__f{n}"))
-        names.append(f"__f{n}")
+    for f in features:
+        c = F.col(f"`{f}`")
+        for e in [F.get(c, i) for i in range(widths[f] or 0)] if f in widths else [c]:
+            names.append(f"__f{len(names)}")
+            parts.append(e.cast("double").alias(names[-1]))
     rows = df.select(*parts, F.col(f"`{label}`").cast("double").alias("label")).where(F.col("label").isNotNull())
     for n in names:
         rows = rows.where(F.col(n).isNotNull())
