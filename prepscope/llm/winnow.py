@@ -4,8 +4,10 @@ Hashes of all character k-grams (a polynomial in the code points, built by doubl
 windows of ``window`` consecutive k-grams; of each window the smallest hash is chosen, the rightmost of equals, and kept with
 its position.  Any passage of at least ``window + k - 1`` characters that two texts share leaves a common chosen hash.
 
-Defined results: null text counts as empty; an empty text has the empty fingerprint; a text shorter than k is one
-gram of its own; one with fewer grams than a window has one window.  Likeness is the share of common hashes among all
+Short texts would have too few hashes to be compared by: a text with fewer than 16 windows' worth of grams takes smaller windows (they choose
+all that larger ones would, and more, so the guarantee holds), and a text that is too short for the guarantee takes shorter grams.
+
+Defined results: null text counts as empty; an empty text has the empty fingerprint; one with fewer grams than a window has one window.  Likeness is the share of common hashes among all
 different hashes of both (two empty ones: 1).  Texts are read whole.
 """
 
@@ -21,7 +23,7 @@ from pyspark.sql import functions as F
 
 from .common import staged
 
-K, WINDOW = 16, 64
+K, WINDOW = 12, 24
 _BASE = 0x9E3779B97F4A7C15
 _MASK = (1 << 64) - 1
 
@@ -64,11 +66,19 @@ def _window_min(x: np.ndarray, w: int) -> np.ndarray:
     return x if length == w else np.minimum(x[: len(x) - (w - length)], x[w - length :])
 
 
+def fitted(n: int, k: int, window: int) -> tuple[int, int]:
+    """Gram and window lengths for a text of n characters."""
+    if n < window + k - 1:
+        k = min(k, max(min(n, 3), n // 3))
+    return k, max(1, min(window, max(4, (n - k + 1) // 16)))
+
+
 def winnow(text: str | None, k: int = K, window: int = WINDOW) -> tuple[np.ndarray, np.ndarray]:
     """(32-bit hashes, positions) of the chosen k-grams, in text order."""
     c = codes(text)
     if not len(c):
         return np.empty(0, dtype=np.uint32), np.empty(0, dtype=np.int64)
+    k, window = fitted(len(c), k, window)
     h = _grams(c, k) >> np.uint64(32)
     at = np.arange(len(h), dtype=np.uint64)
     # of equal hashes the one further right has the smaller key

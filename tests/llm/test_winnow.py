@@ -14,7 +14,8 @@ def brute_positions(text, k, w):
     n = len(text)
     if not n:
         return []
-    k = min(k, n)
+    k, w = winnow.fitted(n, k, w)
+    assert 1 <= k <= n and 1 <= w
     h = [int(winnow._grams(winnow.codes(text[i : i + k]), k)[0] >> np.uint64(32)) for i in range(n - k + 1)]
     w = min(w, len(h))
     out = []
@@ -42,6 +43,23 @@ def test_match_guarantee():
         assert set(a) & set(b)
 
 
+def test_smaller_windows_choose_a_superset():
+    rng = random.Random(2)
+    text = "".join(rng.choice("abcdef ") for _ in range(600))
+    h = winnow._grams(winnow.codes(text), 12)
+    assert winnow.fitted(600, 12, 24) == (12, 24) and winnow.fitted(60, 12, 24) == (12, 4) and winnow.fitted(34, 12, 24)[0] == 11
+    chosen = [set(np.flatnonzero(np.isin(h, winnow._window_min(h, w)))) for w in (4, 9, 24)]
+    assert chosen[2] <= chosen[1] <= chosen[0]
+
+
+def test_match_guarantee_of_short_texts():
+    rng = random.Random(3)
+    for n in range(35, 400, 17):
+        short = "".join(rng.choice("abcdefgh ") for _ in range(n))
+        long = "".join(rng.choice("abcdefgh ") for _ in range(900))
+        assert set(winnow.winnow(short)[0]) & set(winnow.winnow(long + short + long)[0])
+
+
 def brute(rows):
     docs = sorted(((i, t or "") for i, t in rows), key=lambda r: r[0])
     out = []
