@@ -150,8 +150,8 @@ def fit_train_apply_test(spark, d):
     return got.select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_returnflag", F.round("l_quantity", 6).alias("l_quantity"))
 
 
-@query("impute_then_scale", f"with x as (select c_custkey, coalesce(b, (select avg(b) from {_C})) b from {_C}) select c_custkey, round((b - (select avg(b) from x)) / (select stddev_pop(b) from x), 6) as b from x")
+@query("impute_then_scale", f"with x as (select c_custkey, coalesce(b, (select avg(b) from {_C})) b from {_C}) select c_custkey, coalesce(nullif(round((b - (select avg(b) from x)) / (select stddev_pop(b) from x), 6), 0), 0.0::double) as b from x")
 def impute_then_scale(spark, d):
     """A chain: the scaler's statistics see imputed values."""
     c = _balances(spark, d)
-    return ColumnMap({"b": [Imputer("mean"), Scaler()]}).fit_transform(c).withColumn("b", F.round("b", 6))
+    return ColumnMap({"b": [Imputer("mean"), Scaler()]}).fit_transform(c).withColumn("b", F.expr("coalesce(nullif(round(b, 6), 0D), 0D)"))  # no negative zero

@@ -51,7 +51,11 @@ def fit(kind: str, df: DataFrame, features: Sequence[str], label: str, seed: int
         est = DecisionTreeClassifier(seed=seed, maxDepth=options.get("max_depth", 5) or 5)
     else:
         est = LogisticRegression(maxIter=options.get("max_iter", 30))
-    return Fitted(est.fit(rows), features, label)
+    model = est.fit(rows)
+    if getattr(model, "hasSummary", False):
+        # the summary holds the session, which cannot be sent to executors once an Observation has been used
+        model._java_obj.setSummary(df.sparkSession.sparkContext._jvm.scala.Option.apply(None))
+    return Fitted(model, features, label)
 
 
 def fit_score(kind: str, train: DataFrame, test: DataFrame, features: Sequence[str], label: str, seed: int = 0, **options) -> float:
