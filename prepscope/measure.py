@@ -94,7 +94,7 @@ def plan_cost(df: DataFrame) -> dict[str, int]:
         "nested_loops": full.count("NestedLoopJoin") + full.count("CartesianProduct"),
         "single_partition": full.count("SinglePartition"),
         "python": sum(full.count(x) for x in ("MapInPandas", "MapInArrow", "ArrowEvalPython", "BatchEvalPython")),
-        "size_bytes": int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().longValue()),
+        "size_bytes": int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())),
     }
 
 
