@@ -44,6 +44,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def parts_for(df: DataFrame, mb: int = 128) -> int:
+    """Partitions to deal rows with their texts to: the session's number, or more if the input's size asks for them.
+
+    Spark's estimate is of use for tables in files; what it does not know it takes for larger than any table (a petabyte and more is not believed).
+    """
+    parts = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return max(parts, -(-size // (mb << 20))) if size < 1 << 50 else parts
+
+
 def worker_cache() -> dict[Any, Any]:
     """A dictionary that lives as long as the Python worker, for tables that are dear to build."""
     return sys.__dict__.setdefault("_prepscope_worker_cache", {})

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import staged
+from .common import parts_for, staged
 
 CHUNK = 1 << 18
 VERSION = b"WARC/1.1"
@@ -90,8 +90,7 @@ def decide(pages: DataFrame, least: int = 0, id_col: str = "page_id", url_col: s
 
 def write_archives(pages: DataFrame, least: int = 0, chunk: int = CHUNK, date: str = "2024-01-01T00:00:00Z", archives: int | None = None, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """Write the chunk table into the shared folder and return it: (archive, record, chunk_no, last, data, digest)."""
-    spark = pages.sparkSession
-    archives = archives or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    archives = archives or parts_for(pages)
     decided = decide(pages, least, id_col, url_col, html_col)
     n = F.when(F.col("kind") == "revisit", 1).otherwise(F.greatest(F.lit(1), F.ceil(F.col("n") / chunk))).cast("int")
     cut = decided.withColumn("chunks", n).select("*", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk_no"))
@@ -176,8 +175,7 @@ def read_archives(chunks: DataFrame) -> DataFrame:
                     parser = RecordParser()
             yield pa.RecordBatch.from_arrays([pa.array([g[k] for g in got], t) for k, t in zip(fields, schema.types)], schema=schema)
 
-    spark = chunks.sparkSession
-    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    n = parts_for(chunks)
     out = "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long"
     # a record of one chunk is read where it lies; only those of several chunks are brought together
     single = chunks.where((F.col("chunk_no") == 0) & F.col("last")).select("last", "data")

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import staged
+from .common import parts_for
 
 K, WINDOW = 12, 24
 _BASE = 0x9E3779B97F4A7C15
@@ -131,7 +131,7 @@ def with_follower(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """
     spark = docs.sparkSession
     src = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    parts = parts_for(docs)
     marks, fine = range_marks(src, parts)
     placed = src.withColumn("part", F.when(F.col("id").isNull(), 0).otherwise(_place(marks, fine)).cast("int"))
     first = placed.groupBy("part").agg(F.min(F.struct(F.col("id").isNotNull().alias("n"), "id", F.xxhash64("text").alias("h"))).alias("f")).orderBy("part").collect()  # one row a part
