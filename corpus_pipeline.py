@@ -44,10 +44,12 @@ def delete_copied_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near duplicates, the document with the smallest id stays."""
     groups = simhash.near_duplicates(docs)
-    stay = groups.where(F.col("component_id").isNull() | (F.col("doc_id") == F.col("component_id"))).select(F.col("doc_id").alias("_stay")).distinct()
-    kept = docs.join(stay, F.col("doc_id").eqNullSafe(F.col("_stay")), "left_semi")
-    nth = F.row_number().over(Window.partitionBy("doc_id", F.xxhash64("text")).orderBy(F.lit(1)))
-    return kept.withColumn("_nth", nth).where("_nth = 1").select(*docs.columns)
+    low = groups.where(F.col("component_id").isNull() | (F.col("doc_id") == F.col("component_id")))
+    # null ids as a key of their own, so that one deal by id serves the join and the numbering
+    stay = low.select(F.coalesce("doc_id", F.lit(0)).alias("_id"), F.col("doc_id").isNull().alias("_void")).distinct()
+    keyed = docs.withColumn("_id", F.coalesce("doc_id", F.lit(0))).withColumn("_void", F.col("doc_id").isNull())
+    nth = F.row_number().over(Window.partitionBy("_id", "_void", F.xxhash64("text")).orderBy(F.lit(1)))
+    return keyed.join(stay, ["_id", "_void"], "left_semi").withColumn("_nth", nth).where("_nth = 1").select(*docs.columns)
 
 
 def pack_bins(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
