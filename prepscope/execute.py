@@ -134,6 +134,7 @@ class Runner:
         own = {c: self.pipe.found[c].source for c in columns}
         seen = [(s, [c for c in columns if own[c] in s.tids or c in s.carried]) for s in chosen]
         order = [s.name for s, cs in seen if cs]
+        self.tracked = {s.name: cs for s, cs in seen if cs}
         parts: list[DataFrame] = []
         if self.mode == "fused":
             for src in {where[c].id: where[c] for c in columns}.values():
@@ -170,7 +171,7 @@ class Runner:
     def compared(self, frame: TrackedFrame, columns: Sequence[str], baseline: str = "source", steps: str = "row_changing", keep: str = "original") -> DataFrame:
         """Every inspected step against the source, or the step before."""
         hist, order = self.histograms(frame, columns, steps)
-        return ratios.compare_steps(hist, "source", baseline, order, keep)
+        return ratios.compare_steps(sources.stage(hist, "histograms"), "source", baseline, order, keep, self.tracked)
 
     def run(self, frame: TrackedFrame, checks: Sequence[Any] = (), columns: Sequence[str] = (), steps: str = "row_changing") -> RunResult:
         """Inspect, then check.  The driver receives steps x values rows, once."""
@@ -180,7 +181,7 @@ class Runner:
             hist, order = self.histograms(frame, columns, steps)
             rows = [r.asDict() for r in hist.collect()]
             result.histograms = rows
-            result.compared = compare_rows(rows, order)
+            result.compared = compare_rows(rows, order, self.tracked)
             by_name = {s.name: s for s in self.pipe.steps}
             for r in result.compared:
                 result.dag.inspections.setdefault(by_name[r["step"]].id, {}).setdefault("ratios", []).append(r)
@@ -196,15 +197,15 @@ class Runner:
         return result
 
 
-def compare_rows(rows: list[dict], order: Sequence[str]) -> list[dict]:
-    """The compact table's comparison on the driver."""
+def compare_rows(rows: list[dict], order: Sequence[str], tracked: dict[str, list[str]]) -> list[dict]:
+    """The compact table's comparison on the driver; columns are compared where they can be seen."""
     table: dict[tuple, dict] = {}
     for r in rows:
         cell = table.setdefault((r["step"], r["column"]), {})
         cell[r["value"]] = cell.get(r["value"], 0) + r["cnt"]
     out = []
     for s in order:
-        for c in dict.fromkeys(k[1] for k in table):
+        for c in tracked[s]:
             before = table.get(("source", c), {})
             after = table.get((s, c), {})
             n, m = sum(before.values()), sum(after.values())

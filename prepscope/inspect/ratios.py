@@ -68,23 +68,41 @@ def compare(before: DataFrame, after: DataFrame, sign: str = "after_minus_before
     on = (F.col("column") == F.col("__c")) & F.col("value").eqNullSafe(F.col("__v"))
     both = b.join(a, on, "full")
     both = both.select(F.coalesce("column", "__c").alias("column"), F.when(F.col("column").isNotNull(), F.col("value")).otherwise(F.col("__v")).alias("value"), F.coalesce("cb", F.lit(0)).cast("long").alias("cnt_before"), F.coalesce("ca", F.lit(0)).cast("long").alias("cnt_after"), F.col("column").isNotNull().alias("__old"))
-    part = Window.partitionBy("column")
-    for side in ("before", "after"):
-        total = F.sum(f"cnt_{side}").over(part)
-        both = both.withColumn(f"ratio_{side}", F.when(total > 0, F.col(f"cnt_{side}").cast("double") / F.nullif(total, F.lit(0))).otherwise(F.lit(0.0)))
-    change = F.col("ratio_after") - F.col("ratio_before")
-    both = both.withColumn("change", change if sign == "after_minus_before" else -change)
-    return (both if keep == "all" else both.where("__old")).drop("__old")
+    return _changes(both, ["column"], 1 if sign == "after_minus_before" else -1, keep)
 
 
-def compare_steps(hist: DataFrame, source: str, baseline: str = "source", order: Sequence[str] = (), keep: str = "original") -> DataFrame:
+def compare_steps(hist: DataFrame, source: str, baseline: str = "source", order: Sequence[str] = (), keep: str = "original", tracked: Mapping[str, Sequence[str]] | None = None) -> DataFrame:
     """Every step of a histogram table against the source step, or the step before it: adds column ``step`` to ``compare``.
 
-    The table holds steps x values rows; ``order`` lists the steps.
+    The table holds steps x values rows and is read twice, so give one that is staged or cheap.  ``order`` lists the steps.
+    ``tracked`` names the columns that can be seen at each step; a column is not compared at steps where it cannot, and the step before is the last
+    one where it could.  Without it, every column counts as seen at every step.
     """
-    out = []
-    for n, s in enumerate(order):
-        base = source if baseline == "source" or n == 0 else order[n - 1]
-        pair = compare(hist.where(F.col("step") == base), hist.where(F.col("step") == s), keep=keep)
-        out.append(pair.select(F.lit(s).alias("step"), "*"))
-    return reduce(DataFrame.unionAll, out)
+    pairs: list[tuple[str | None, str, str]] = []
+    columns = list(dict.fromkeys(c for cs in tracked.values() for c in cs)) if tracked is not None else [None]
+    for c in columns:
+        base = source
+        for s in order:
+            if tracked is None or c in tracked.get(s, ()):
+                pairs.append((c, base, s))
+                base = s if baseline == "previous" else source
+    spark = hist.sparkSession
+    links = F.broadcast(spark.createDataFrame(pairs, "__pc string, __base string, __step string"))  # steps x columns rows
+    mine = F.col("__pc").isNull() | (F.col("__pc") == F.col("column"))
+    b = hist.join(links, (F.col("step") == F.col("__base")) & mine).groupBy("__step", "column", "value").agg(F.sum("cnt").alias("cb"))
+    a = hist.join(links, (F.col("step") == F.col("__step")) & mine).groupBy("__step", "column", "value").agg(F.sum("cnt").alias("ca"))
+    a = a.select(F.col("__step").alias("__s"), F.col("column").alias("__c"), F.col("value").alias("__v"), "ca")
+    both = b.join(a, (F.col("__step") == F.col("__s")) & (F.col("column") == F.col("__c")) & F.col("value").eqNullSafe(F.col("__v")), "full")
+    old = F.col("column").isNotNull()
+    both = both.select(F.coalesce("__step", "__s").alias("step"), F.coalesce("column", "__c").alias("column"), F.when(old, F.col("value")).otherwise(F.col("__v")).alias("value"), F.coalesce("cb", F.lit(0)).cast("long").alias("cnt_before"), F.coalesce("ca", F.lit(0)).cast("long").alias("cnt_after"), old.alias("__old"))
+    return _changes(both, ["step", "column"], 1, keep)
+
+
+def _changes(both: DataFrame, part: Sequence[str], sign: int, keep: str) -> DataFrame:
+    w = Window.partitionBy(*part)
+    for side in ("before", "after"):
+        total = F.sum(f"cnt_{side}").over(w)
+        both = both.withColumn(f"ratio_{side}", F.when(total > 0, F.col(f"cnt_{side}").cast("double") / F.nullif(total, F.lit(0))).otherwise(F.lit(0.0)))
+    change = F.col("ratio_after") - F.col("ratio_before")
+    both = both.withColumn("change", change if sign > 0 else -change)
+    return (both if keep == "all" else both.where("__old")).drop("__old")

@@ -192,3 +192,21 @@ def test_observed_counts_ride_along(spark):
     df, seen = fused.observed(spark.createDataFrame([("a",), (None,), ("a",)], "s string"), {"s": ["a", None]}, "t_obs")
     df.write.format("noop").mode("overwrite").save()
     assert seen.get == {"s=a": 2, "s=None": 1}
+
+
+@pytest.mark.parametrize("baseline", ["source", "previous"])
+def test_columns_are_compared_only_where_they_can_be_seen(spark, baseline):
+    pipe = Pipeline(spark, ["s", "t"])
+    a = pipe.from_rows([(1, "x"), (2, "y")], "i int, s string", "a", ["i"])
+    b = pipe.from_rows([(1, 7, "p"), (2, 8, "q"), (3, 9, "q")], "j int, v int, t string", "b", ["j"])
+    b = b[b["v"] > 7]  # before the merge, column s is nowhere in sight
+    both = a.merge(b, left_on="i", right_on="j")
+    both = both[both["v"] < 8]
+    got = Runner(pipe).compared(both, ["s", "t"], baseline).collect()
+    steps = {(r.step.split("_")[1], r.step[1:4], r.column) for r in got}
+    assert {c for op, n, c in steps if n == "002"} == {"t"}
+    last = {(r.column, r.value): (r.cnt_before, r.cnt_after, r.change) for r in got if r.step.startswith("q004")}
+    assert set(last) == ({("s", "x"), ("s", "y"), ("t", "p"), ("t", "q")} if baseline == "source" else {("s", "y"), ("t", "q")})
+    assert all(after == 0 and change < 0 for _, after, change in last.values())  # nothing is left
+    r = Runner(pipe).run(both, columns=["s", "t"])
+    assert {x["column"] for x in r.compared if x["step"].startswith("q002")} == {"t"}
