@@ -116,12 +116,12 @@ def ratio_change_previous(spark, d):
 
 @query("ratio_grouping_sets", union(*(f"select 'all' as step, '{c}' as \"column\", cast({c} as varchar) as value, count(*) as cnt from lineitem group by {c}" for c in pipelines.TRIP_COLUMNS)))
 def ratio_grouping_sets(spark, d):
-    return ratios.histogram_by_sets(views.table(spark, d, "lineitem"), pipelines.TRIP_COLUMNS, "all")
+    return ratios.histogram(views.table(spark, d, "lineitem"), pipelines.TRIP_COLUMNS, "all")
 
 
 @query("ratio_unpivot", union(*(f"select 'all' as step, '{c}' as \"column\", cast({c} as varchar) as value, count(*) as cnt from lineitem group by {c}" for c in pipelines.TRIP_COLUMNS)))
 def ratio_unpivot(spark, d):
-    return ratios.histogram(views.table(spark, d, "lineitem"), pipelines.TRIP_COLUMNS, "all")
+    return ratios.histogram_by_unpivot(views.table(spark, d, "lineitem"), pipelines.TRIP_COLUMNS, "all")
 
 
 @query("ratio_totals", "select 'all' as step, 'event_type' as \"column\", event_type as value, count(*)::bigint as cnt, (sum(count(*)) over ())::bigint as total, count(*)::double / (sum(count(*)) over ())::double as ratio from events group by event_type")

@@ -19,26 +19,31 @@ def _named(cols: Sequence[str] | Mapping[str, Column | str]) -> dict[str, Column
 
 
 def histogram(df: DataFrame, cols: Sequence[str] | Mapping[str, Column | str], step: str = "", weight: Column | None = None) -> DataFrame:
-    """(step, column, value, cnt) of all columns in one pass: rows are unpivoted before the partial aggregate.
+    """(step, column, value, cnt) of all columns in one pass over the rows.
 
+    Grouping sets of one column each: rows are expanded inside code generation, keep their types until they are counted, and only counts are cast to text.
     ``cols`` may map the reported name to the column that carries it.  ``weight`` counts a row so many times.
     """
+    named = _named(cols)
+    names = list(named)
+    flat = df.select(*(c.alias(f"__v{n}") for n, c in enumerate(named.values())), (F.lit(1) if weight is None else weight).alias("__w"))
+    cnt = (F.count("*") if weight is None else F.sum("__w")).cast("long").alias("cnt")
+    if len(names) == 1:
+        return flat.groupBy("__v0").agg(cnt).select(F.lit(step).alias("step"), F.lit(names[0]).alias("column"), F.col("__v0").cast("string").alias("value"), "cnt")
+    keys = [F.col(f"__v{n}") for n in range(len(names))]
+    got = flat.groupingSets([[k] for k in keys], *keys).agg(cnt, F.grouping_id().alias("gid"))
+    full = (1 << len(names)) - 1
+
+    def pick(of):
+        return reduce(lambda acc, n: F.when(F.col("gid") == full - (1 << (len(names) - 1 - n)), of(n)).otherwise(acc), range(len(names)), F.lit(None).cast("string"))
+
+    return got.select(F.lit(step).alias("step"), pick(lambda n: F.lit(names[n])).alias("column"), pick(lambda n: keys[n].cast("string")).alias("value"), "cnt")
+
+
+def histogram_by_unpivot(df: DataFrame, cols: Sequence[str] | Mapping[str, Column | str], step: str = "") -> DataFrame:
+    """The same by exploding each row into (column, value) pairs of text; works for any number of columns, at a higher cost per row."""
     each = F.explode(F.array(*(F.struct(F.lit(n).alias("column"), c.cast("string").alias("value")) for n, c in _named(cols).items())))
-    count = F.count("*") if weight is None else F.sum("__w")
-    rows = df.select(each.alias("x"), (F.lit(1) if weight is None else weight).alias("__w"))
-    return rows.groupBy("x.column", "x.value").agg(count.cast("long").alias("cnt")).select(F.lit(step).alias("step"), "column", "value", "cnt")
-
-
-def histogram_by_sets(df: DataFrame, cols: Sequence[str], step: str = "") -> DataFrame:
-    """The same by GROUPING SETS; grouping_id tells a null value from a column that was rolled up."""
-    named = [F.col(f"`{c}`").cast("string").alias(f"__v{n}") for n, c in enumerate(cols)]
-    flat = df.select(*named)
-    keys = [F.col(f"__v{n}") for n in range(len(cols))]
-    got = flat.groupingSets([[k] for k in keys], *keys).agg(F.count("*").alias("cnt"), F.grouping_id().alias("gid"))
-    full = (1 << len(cols)) - 1
-    which = reduce(lambda acc, n: F.when(F.col("gid") == full - (1 << (len(cols) - 1 - n)), F.lit(cols[n])).otherwise(acc), range(len(cols)), F.lit(None))
-    value = reduce(lambda acc, n: F.when(F.col("gid") == full - (1 << (len(cols) - 1 - n)), keys[n]).otherwise(acc), range(len(cols)), F.lit(None))
-    return got.select(F.lit(step).alias("step"), which.alias("column"), value.alias("value"), "cnt")
+    return df.select(each.alias("x")).groupBy("x.column", "x.value").agg(F.count("*").alias("cnt")).select(F.lit(step).alias("step"), "column", "value", "cnt")
 
 
 def distinct_histogram(df: DataFrame, tid: str, cols: Sequence[str] | Mapping[str, Column | str], step: str = "") -> DataFrame:
