@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from prepscope.llm import langid, lines, packing, simhash, toxicity
+from prepscope.llm import langid, lines, minhash, packing, toxicity
 from prepscope.llm.common import annotated, crc_remainder, staged, table
 
 #: Texts whose dominant language is less sure than this are rejected; so is every text without letters.
@@ -42,8 +42,8 @@ def delete_copied_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near duplicates, the document with the smallest id stays."""
-    groups = simhash.near_duplicates(docs)
+    """Of each group of near copies (five-word shingles, similarity 0.8 or more), the document with the smallest id stays."""
+    groups = staged(minhash.near_copies(docs), "near-copies")
     low = groups.where(F.col("component_id").isNull() | (F.col("doc_id") == F.col("component_id")))
     # null ids as a key of their own, so that one deal by id serves the join and the numbering
     stay = low.select(F.coalesce("doc_id", F.lit(0)).alias("_id"), F.col("doc_id").isNull().alias("_void")).distinct()
