@@ -53,8 +53,10 @@ def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -
 
 
 def pack_bins(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The bin and the place of each piece of each document."""
-    return packing.pack(docs)
+    """The bin and the place of each piece of each document, by its tokens."""
+    from prepscope import _tokenizer_assets
+
+    return packing.pack_encoded(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
 STAGES = [

@@ -19,7 +19,7 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cached, map_rows
+from .common import annotated, cached, map_rows
 
 PIECE = 1 << 16
 _CUT = re.compile(r"(?<=\S)[ \n]")
@@ -73,6 +73,16 @@ def encode_table(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id
     return map_rows(docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")), ["_id", "_text"], f"_id {kind}, ids array<int>", fn).withColumnRenamed("_id", id_col)
 
 
+def count_table(docs: DataFrame, path: str, pattern: str, text_col: str = "text") -> DataFrame:
+    """All columns but the text, and n_tokens."""
+
+    def fn(texts):
+        enc = encoding(path, pattern)
+        return {"n_tokens": [len(encode(enc, x)) for x in texts]}
+
+    return annotated(docs, text_col, "n_tokens long", fn).drop(text_col)
+
+
 def decode_table(ids: DataFrame, path: str, pattern: str, id_col: str = "doc_id") -> DataFrame:
     """(id_col, data binary): the bytes of each row's ids; null ids give null."""
     kind = ids.schema[id_col].dataType.simpleString()

@@ -6,7 +6,8 @@ bin that has room, found by bisection, and if that one conflicts the search goes
 opened.  A bin carries one bitmap of its sources and one of its duplicate clusters; a document conflicts with a bin that has
 its source or its cluster.  A document longer than a bin is cut: whole bins' worth of it fill bins of their own, the rest is packed.
 
-Lengths are tokens as estimated by ``length`` (default: a quarter of the UTF-8 bytes, rounded up).  Texts do not travel.
+Lengths are tokens as given by ``length`` (default: an estimate, a quarter of the UTF-8 bytes, rounded up); ``pack_encoded`` takes
+those of an encoder.  Texts do not travel.
 
 Defined results: null and empty texts have length 0 and no bin (bin_id null).  A null source or cluster conflicts with nothing.
 Repeated rows each get a row.  An empty table gives an empty result.
@@ -21,6 +22,9 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .bpe import count_table
+from .common import staged
+
 CAPACITY = 8192
 SHARD = 4096
 
@@ -129,3 +133,10 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, shard: int = SHARD, id_col:
 
     cluster_type = src.schema["cluster"].dataType.simpleString()
     return ordered.select("shard", "_id", "size", "source", "cluster").mapInArrow(run, f"_id {kind}, piece int, bin_id long, bin_offset long, n_tokens long, source string, cluster {cluster_type}").withColumnRenamed("_id", id_col)
+
+
+def pack_encoded(docs: DataFrame, path: str, pattern: str, capacity: int = CAPACITY, shard: int = SHARD, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+    """``pack`` with the true number of tokens of each text under the encoder of a rank file."""
+    src = docs.select(F.col(id_col), F.col(source_col).alias("_source"), F.xxhash64(text_col).alias("_cluster"), F.col(text_col).alias("_text"))
+    counted = staged(count_table(src, path, pattern, "_text"), "packing-lengths")  # read twice below, encoded once
+    return pack(counted, capacity, shard, id_col, source_col="_source", length=F.col("n_tokens"), cluster=F.col("_cluster"))

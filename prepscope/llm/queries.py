@@ -30,7 +30,9 @@ def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_best_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack(table(spark, sf_dir, "documents"))
+    from prepscope import _tokenizer_assets
+
+    return packing.pack_encoded(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
