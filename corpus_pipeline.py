@@ -14,6 +14,9 @@ from prepscope.llm.common import annotated, crc_remainder, staged, table
 
 #: Texts whose dominant language is less sure than this are rejected; so is every text without letters.
 LEAST_LANGUAGE_SCORE = 0.3
+#: So are texts that no learned language explains better than chance by this many nats a gram: on held-out documents of sf0.1 and sf0.01
+#: the least is 3.3, the most that random letters reached is 0.9.
+LEAST_EVIDENCE = 2.0
 
 
 def reject_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -28,11 +31,12 @@ def reject_unknown_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -
     model = langid.fit(docs, crc_remainder("doc_id", 4) != 2)
 
     def label(texts):
-        got = [langid.predict(model, t) for t in texts]
-        return {"_language": [g[0] for g in got], "_sure": [g[1] for g in got]}
+        got = [langid.recognise(model, t) for t in texts]
+        return {"_language": [g[0] for g in got], "_sure": [g[1] for g in got], "_evidence": [g[2] for g in got]}
 
-    labelled = annotated(docs, "text", "_language string, _sure double", label)
-    return labelled.where((F.col("_language") != "und") & (F.col("_sure") >= LEAST_LANGUAGE_SCORE)).select(*docs.columns)
+    labelled = annotated(docs, "text", "_language string, _sure double, _evidence double", label)
+    known = (F.col("_language") != "und") & (F.col("_sure") >= LEAST_LANGUAGE_SCORE) & (F.col("_evidence") >= LEAST_EVIDENCE)
+    return labelled.where(known).select(*docs.columns)
 
 
 def delete_copied_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

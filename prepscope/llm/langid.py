@@ -26,6 +26,8 @@ from .common import cached, staged
 BUCKETS = 1 << 16
 PENALTY = 12.0
 PER_LANG = 1000
+#: What a gram that was never seen counts against a text, in nats.
+UNSEEN = float(np.log((1e6 + 0.5 * BUCKETS) / 0.5 / BUCKETS))
 
 # First and last code points of the scripts that narrow the candidates.
 SCRIPTS = [
@@ -176,11 +178,27 @@ def _viterbi(s: np.ndarray, penalty: float) -> np.ndarray:
 
 def predict(model: Model, text: str | None, penalty: float = PENALTY, spans: bool = False):
     """(language, score, spans of (start, end, language) in code points of the lower-cased text)."""
+    return _judge(model, text, penalty, spans)[:3]
+
+
+def recognise(model: Model, text: str | None, penalty: float = PENALTY) -> tuple[str, float, float]:
+    """(language, score, evidence): how much better the languages of the best path explain the text than chance does.
+
+    Evidence is in nats a gram: the mean log share of the text's grams, against equal shares of all buckets.  It is negative where
+    most grams are none of any learned language.  Words in a script that no learned language uses count as unseen throughout.
+    """
+    lang, score, _, evidence = _judge(model, text, penalty, False)
+    return lang, score, evidence
+
+
+def _judge(model: Model, text: str | None, penalty: float, spans: bool):
     w = Words(text)
     if not w.any_letter or not model.langs:
-        return "und", 0.0, []
+        return "und", 0.0, [], -UNSEEN
     s = model.scores(w)
     path = best_path(s, penalty)
+    own = np.where(model.scripts[w.script].any(1), s[np.arange(len(s)), path] + w.length * np.log(BUCKETS), -UNSEEN * w.length)
+    evidence = float(np.maximum(own, -UNSEEN * w.length).sum() / w.length.sum())
     letters = np.bincount(path, weights=w.length, minlength=len(model.langs))
     lead = int(np.argmax(letters))
     total = s[path == lead].sum(0)
@@ -192,7 +210,7 @@ def predict(model: Model, text: str | None, penalty: float = PENALTY, spans: boo
         cut = np.flatnonzero(np.r_[True, path[1:] != path[:-1]])
         for a, b in zip(cut, np.r_[cut[1:], len(path)]):
             found.append((int(w.start[a]), int(w.end[b - 1]), model.langs[path[a]]))
-    return model.langs[lead], min(1.0, max(0.0, score)), found
+    return model.langs[lead], min(1.0, max(0.0, score)), found, evidence
 
 
 def fit(docs: DataFrame, learn: Column, per_lang: int = PER_LANG, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> Model:
