@@ -2,13 +2,14 @@
 
 Hashes of all character k-grams (a polynomial in the code points, built by doubling, then mixed) pass through
 windows of ``window`` consecutive k-grams; of each window the smallest hash is chosen, the rightmost of equals, and kept with
-its position.  Any passage of at least ``window + k - 1`` characters that two texts share leaves a common chosen hash.
+its position.  Gram and window lengths are the same for texts of all lengths.
 
-Short texts would have too few hashes to be compared by: a text with fewer than 16 windows' worth of grams takes smaller windows (they choose
-all that larger ones would, and more, so the guarantee holds), and a text that is too short for the guarantee takes shorter grams.
+Guarantee: any passage of at least ``window + k - 1`` characters that two texts share leaves a common chosen hash in both, wherever it stands in them.
+A text shorter than that has one window, so that of a shorter common passage nothing is promised; a text shorter than ``k`` is one gram of its own.
 
-Defined results: null text counts as empty; an empty text has the empty fingerprint; one with fewer grams than a window has one window.  Likeness is the share of common hashes among all
-different hashes of both (two empty ones: 1).  Texts are read whole.
+Defined results: null text counts as empty; an empty text has the empty fingerprint.  Likeness is the share of common hashes among all
+different hashes of both (two empty ones: 1).  Texts are read whole.  Rows that repeat an id stand in order of their texts' hashes.  Null ids come first.
+Ids must be whole numbers, as the next document is the one with the next id.  Other columns are ignored, whatever their names.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ from pyspark.sql import functions as F
 
 from .common import parts_for
 
-K, WINDOW = 12, 24
+K, WINDOW = 10, 10
 _BASE = 0x9E3779B97F4A7C15
 _MASK = (1 << 64) - 1
 
@@ -66,19 +67,11 @@ def _window_min(x: np.ndarray, w: int) -> np.ndarray:
     return x if length == w else np.minimum(x[: len(x) - (w - length)], x[w - length :])
 
 
-def fitted(n: int, k: int, window: int) -> tuple[int, int]:
-    """Gram and window lengths for a text of n characters."""
-    if n < window + k - 1:
-        k = min(k, max(min(n, 3), n // 3))
-    return k, max(1, min(window, max(4, (n - k + 1) // 16)))
-
-
 def winnow(text: str | None, k: int = K, window: int = WINDOW) -> tuple[np.ndarray, np.ndarray]:
     """(32-bit hashes, positions) of the chosen k-grams, in text order."""
     c = codes(text)
     if not len(c):
         return np.empty(0, dtype=np.uint32), np.empty(0, dtype=np.int64)
-    k, window = fitted(len(c), k, window)
     h = _grams(c, k) >> np.uint64(32)
     at = np.arange(len(h), dtype=np.uint64)
     # of equal hashes the one further right has the smaller key
@@ -174,27 +167,29 @@ def _place(marks: list[float], fine: int):
 
 
 def edit_check(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = K, window: int = WINDOW) -> DataFrame:
-    """(id_col, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next) for every row."""
+    """(id_col, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next, positions, edited_positions) for every row.
+
+    The n-th position (in code points) is that of the n-th hash of the fingerprint.
+    """
     kind = docs.schema[id_col].dataType.simpleString()
-    names = ["_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"]
+    names = ["_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next", "positions", "edited_positions"]
+    types = [pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64(), pa.list_(pa.int64()), pa.list_(pa.int64())]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = None  # (part, id, text, hashes) that waits for its follower
-
-        def rows(batch):
-            yield from zip(*(batch.column(i).to_pylist() for i in range(4)))
+        held = None  # (part, id, text, fingerprint) that waits for its follower
 
         for batch in batches:
             out: list[list] = [[] for _ in names]
-            for part, i, role, text in rows(batch):
-                hashes = winnow(text, k, window)[0]
+            for part, i, role, text in zip(*(c.to_pylist() for c in batch.columns)):
+                own = winnow(text, k, window)
                 if held is not None and held[0] == part:
-                    new = edited(held[2], text)
-                    h = winnow(new, k, window)[0]
-                    for column, x in zip(out, (held[1], len(held[2]), hashlib.sha256(new.encode("utf-8", "surrogatepass")).hexdigest(), as_text(held[3]), as_text(h), likeness(held[3], h), likeness(held[3], hashes))):
+                    new, (h, at) = edited(held[2], text), held[3]
+                    g, to = winnow(new, k, window)
+                    for column, x in zip(out, (held[1], len(held[2]), hashlib.sha256(new.encode("utf-8", "surrogatepass")).hexdigest(), as_text(h), as_text(g), likeness(h, g), likeness(h, own[0]), at, to)):
                         column.append(x)
-                held = None if role else (part, i, text, hashes)
-            yield pa.RecordBatch.from_arrays([pa.array(out[0], batch.column(1).type), pa.array(out[1], pa.int64()), *(pa.array(x, pa.string()) for x in out[2:5]), *(pa.array(x, pa.float64()) for x in out[5:])], names=names)
+                held = None if role else (part, i, text, own)
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], batch.column(1).type), *(pa.array(x, t) for x, t in zip(out[1:], types))], names=names)
 
     rows = with_follower(docs, id_col, text_col).select("part", "id", "role", "text")
-    return rows.mapInArrow(run, f"_id {kind}, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double").withColumnRenamed("_id", id_col)
+    fields = "n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, positions array<long>, edited_positions array<long>"
+    return rows.mapInArrow(run, f"_id {kind}, {fields}").withColumnRenamed("_id", id_col)

@@ -14,8 +14,7 @@ def brute_positions(text, k, w):
     n = len(text)
     if not n:
         return []
-    k, w = winnow.fitted(n, k, w)
-    assert 1 <= k <= n and 1 <= w
+    k = min(k, n)
     h = [int(winnow._grams(winnow.codes(text[i : i + k]), k)[0] >> np.uint64(32)) for i in range(n - k + 1)]
     w = min(w, len(h))
     out = []
@@ -43,21 +42,29 @@ def test_match_guarantee():
         assert set(a) & set(b)
 
 
-def test_smaller_windows_choose_a_superset():
-    rng = random.Random(2)
-    text = "".join(rng.choice("abcdef ") for _ in range(600))
-    h = winnow._grams(winnow.codes(text), 12)
-    assert winnow.fitted(600, 12, 24) == (12, 24) and winnow.fitted(60, 12, 24) == (12, 4) and winnow.fitted(34, 12, 24)[0] == 11
-    chosen = [set(np.flatnonzero(np.isin(h, winnow._window_min(h, w)))) for w in (4, 9, 24)]
-    assert chosen[2] <= chosen[1] <= chosen[0]
-
-
-def test_match_guarantee_of_short_texts():
+def test_guarantee_holds_at_all_lengths():
     rng = random.Random(3)
-    for n in range(35, 400, 17):
-        short = "".join(rng.choice("abcdefgh ") for _ in range(n))
-        long = "".join(rng.choice("abcdefgh ") for _ in range(900))
-        assert set(winnow.winnow(short)[0]) & set(winnow.winnow(long + short + long)[0])
+    word = lambda n: "".join(rng.choice("abcdefgh ") for _ in range(n))
+    least = winnow.K + winnow.WINDOW - 1
+    for n in [*range(least, 60), *range(60, 500, 37)]:
+        short, more = word(n), word(rng.randint(1, 9))
+        for other in (word(300) + short + word(300), short + more, more + short):
+            assert set(winnow.winnow(short)[0]) & set(winnow.winnow(other)[0])
+
+
+def test_short_texts_of_unequal_length_by_definition():
+    rng = random.Random(4)
+    for a in range(1, 41):
+        for b in range(1, 41):
+            base = "".join(rng.choice("abcdefgh ") for _ in range(max(a, b)))
+            x, y = base[:a], base[:b]
+            hx, hy = ({h for h, _ in brute_positions(t, winnow.K, winnow.WINDOW)} for t in (x, y))
+            assert winnow.likeness(winnow.winnow(x)[0], winnow.winnow(y)[0]) == len(hx & hy) / len(hx | hy)
+            if min(a, b) >= winnow.K + winnow.WINDOW - 1:
+                assert hx & hy
+    # a letter more does not change the grams of what is shared
+    text = "the quick brown fox jumps over it"
+    assert winnow.likeness(winnow.winnow(text)[0], winnow.winnow(text[:-3])[0]) > 0.5
 
 
 def brute(rows):
@@ -67,8 +74,8 @@ def brute(rows):
         nxt = docs[(n + 1) % len(docs)][1]
         cut = len(t) // 4
         new = t[: len(t) - cut] + nxt[:cut]
-        a, b, c = (winnow.winnow(x)[0] for x in (t, new, nxt))
-        out.append((i, len(t), hashlib.sha256(new.encode()).hexdigest(), winnow.as_text(a), winnow.as_text(b), winnow.likeness(a, b), winnow.likeness(a, c)))
+        (a, p), (b, q), (c, _) = (winnow.winnow(x) for x in (t, new, nxt))
+        out.append((i, len(t), hashlib.sha256(new.encode()).hexdigest(), winnow.as_text(a), winnow.as_text(b), winnow.likeness(a, b), winnow.likeness(a, c), p.tolist(), q.tolist()))
     return out
 
 
@@ -77,7 +84,7 @@ def test_table_equals_brute_force(spark, n):
     rng = random.Random(n)
     rows = [(rng.randrange(-(10**12), 10**12) if i % 3 else i, rng.choice([None, "", "short", "é" * rng.randrange(200), "".join(rng.choice("ab cd\n😀") for _ in range(rng.randrange(900)))])) for i in range(n)]
     rows = list({i: (i, t) for i, t in rows}.values())
-    df = spark.createDataFrame([(i, t, "x") for i, t in rows], "doc_id long, text string, part string").repartition(3)
+    df = spark.createDataFrame([(i, t, "x", 1) for i, t in rows], "doc_id long, text string, part string, role int").repartition(3)
     assert sorted(tuple(r) for r in winnow.edit_check(df).collect()) == sorted(brute(rows))
 
 
