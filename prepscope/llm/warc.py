@@ -1,17 +1,17 @@
 """WARC archives as a table of chunks.
 
-An archive is a table (archive, record_id, chunk_no, last, data, digest): the ``data`` of a record's chunks, in order, is one complete WARC
-record; an archive's records in order of their ids are a complete WARC file.  No chunk holds more than ``chunk`` payload bytes, so an
-oversized payload is never one value after it has been cut; ``digest`` is the SHA-1 of the payload up to and including the
-chunk, so that each chunk can be verified, and a reader can stop or start anywhere.  Reading streams the chunks of each record through
-a parser that keeps headers and a running digest only.
+An archive is a table (archive, record, chunk_no, last, data, digest): the ``data`` of a record's chunks, in order, is one complete WARC
+record; an archive's records in order of their ids are a complete WARC file.  Payloads are cut as they are scanned, before anything else is done with them: they are
+hashed and cut slice by slice out of the scanned batch, and only chunks of at most ``chunk`` payload bytes are dealt, sorted, joined and written.
+``digest`` is the SHA-1 of the payload up to and including the chunk; reading streams the chunks of each record through
+a parser that keeps headers and a running digest only, and checks that digest at every chunk, so that damage is found where it begins.
 
 Of records with equal payloads (SHA-1 and length) of at least ``least`` bytes, that with the smallest page_id is a response and
-the others revisit it.  Counting is pre-aggregated; payloads that a very large share of the records have are matched by a broadcast table
-of bounded size, the rest by a join.
+the others revisit it.  Which is which is decided on a table without payloads.  Counting is pre-aggregated; payloads that a very large share of the records have
+are matched by a broadcast table of bounded size, the rest by a join.
 
 Defined results: null html counts as an empty payload; a null url is an empty target.  Of rows that repeat a page_id the first (by url and payload digest) is
-the smaller one; its page_id is referred to.  Null page_ids stand after all others.  An empty table gives empty archives; other columns are ignored.
+the smaller one; its page_id is referred to.  Null page_ids stand after all others.  An empty table gives empty archives; other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -31,6 +31,8 @@ CHUNK = 1 << 18
 VERSION = b"WARC/1.1"
 #: A payload that more than one in so many records have is matched by broadcast; so there are at most as many of them.
 HOT_SHARE = 1000
+#: Payload bytes of an Arrow batch of chunks, about.
+BATCH = 1 << 24
 
 
 def base32(sha1: bytes) -> str:
@@ -63,62 +65,116 @@ def record_head(kind: str, page_id, copy: int, url: str, payload_bytes: int, pay
 TAIL = b"\r\n\r\n"
 
 
+def _slices(view, step: int) -> Iterator[bytes]:
+    """Parts of at most ``step`` bytes of a buffer, copied one at a time; of an empty buffer one empty part."""
+    for at in range(0, max(1, len(view)), step):
+        yield bytes(view[at : at + step])
+
+
+def _buffer(column: pa.Array, i: int):
+    """The bytes of a text as they lie in the batch."""
+    x = column[i].as_buffer()
+    return memoryview(b"" if x is None else x)
+
+
+def _sha1(view) -> bytes:
+    h = hashlib.sha1()
+    for part in _slices(view, 1 << 20):
+        h.update(part)
+    return h.digest()
+
+
+def _source(pages: DataFrame, id_col: str, url_col: str, html_col: str) -> DataFrame:
+    return pages.select(F.col(id_col).cast("long").alias("page_id"), F.coalesce(F.col(url_col), F.lit("")).alias("url"), F.col(html_col).alias("html"))
+
+
+def digests(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
+    """(page_id, url, sha1 binary, n): of each payload, read in slices."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            html = batch.column(2)
+            views = (_buffer(html, i) for i in range(len(html)))
+            got = [(_sha1(v), len(v)) for v in views]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([g[0] for g in got], pa.binary()), pa.array([g[1] for g in got], pa.int64())], names=["page_id", "url", "sha1", "n"])
+
+    return _source(pages, id_col, url_col, html_col).mapInArrow(run, "page_id long, url string, sha1 binary, n long")
+
+
 def decide(pages: DataFrame, least: int = 0, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
-    """(page_id, copy, url, payload, sha1, n, kind, refers): what each record will be.  Payloads travel once, by page_id."""
-    src = pages.select(F.col(id_col).alias("page_id"), F.coalesce(F.col(url_col), F.lit("")).alias("url"), F.encode(F.coalesce(F.col(html_col), F.lit("")), "UTF-8").alias("payload"))
-    src = src.withColumn("sha1", F.sha1("payload")).withColumn("n", F.octet_length("payload").cast("long"))
-    # null ids as a key of their own, so that one deal by id serves the numbering and the join
-    src = src.withColumn("k", F.coalesce("page_id", F.lit(0))).withColumn("void", F.col("page_id").isNull())
+    """(k, void, url, sha1, n, copy, kind, refers): what each record will be; k and void stand for the page_id.  No payload travels."""
+    # null ids as a key of their own
+    src = digests(pages, id_col, url_col, html_col).withColumn("k", F.coalesce("page_id", F.lit(0))).withColumn("void", F.col("page_id").isNull()).drop("page_id")
     copy = F.row_number().over(Window.partitionBy("k", "void").orderBy("url", "sha1")).alias("copy")
-    small = staged(src.select("k", "void", "url", "sha1", "n").select("k", "void", "sha1", "n", copy), "warc-digests")
+    small = staged(src.select("k", "void", "url", "sha1", "n", copy), "warc-digests")
     first = staged(small.groupBy("sha1", "n").agg(F.count("*").alias("c"), F.min(F.struct("void", "k", "copy")).alias("first")), "warc-first")
     total = first.agg(F.sum("c")).first()[0] or 0
     shared = first.where((F.col("c") > 1) & (F.col("n") >= least)).select("sha1", "n", "c", "first")
     limit = max(1, total // HOT_SHARE)
-    hot = F.broadcast(shared.where(F.col("c") > limit).drop("c"))  # at most HOT_SHARE rows
-    rest = shared.where(F.col("c") <= limit).drop("c")
     key = ["sha1", "n"]
-    columns = ["k", "void", "copy", "first"]
-    found = small.join(hot, key).select(*columns).unionAll(small.join(hot, key, "left_anti").join(rest, key).select(*columns))
-    again = found.where(F.struct("void", "k", "copy") != F.col("first")).select("k", "void", F.col("copy").alias("c"), F.when(~F.col("first.void"), F.col("first.k")).alias("refers"), F.lit("revisit").alias("kind"))
-    numbered = src.select("k", "void", "page_id", "url", "payload", "sha1", "n", copy)
-    r = again.select(F.col("k").alias("rk"), F.col("void").alias("rv"), "c", "refers", "kind")
-    # the copy is compared as a remainder, not as a join key: rows stay where the numbering has dealt them
-    out = numbered.join(r, F.expr("k = rk AND void = rv AND copy - c = 0"), "left")
-    return out.select("page_id", "copy", "url", "payload", "sha1", "n", F.coalesce("kind", F.lit("response")).alias("kind"), "refers")
+    hot = F.broadcast(shared.where(F.col("c") > limit).drop("c").withColumnRenamed("first", "common"))  # at most HOT_SHARE rows
+    rest = shared.where(F.col("c") <= limit).drop("c")
+    marked = small.join(hot, key, "left")
+    columns = ["k", "void", "url", "sha1", "n", "copy", "first"]
+    found = marked.where("common is not null").withColumnRenamed("common", "first").select(*columns).unionAll(marked.where("common is null").join(rest, key, "left").select(*columns))
+    again = F.col("first").isNotNull() & (F.struct("void", "k", "copy") != F.col("first"))
+    return found.select("k", "void", "url", "sha1", "n", "copy", F.when(again, "revisit").otherwise("response").alias("kind"), F.when(again & ~F.col("first.void"), F.col("first.k")).alias("refers"))
+
+
+def pieces(pages: DataFrame, chunk: int, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
+    """(k, void, url, sha1, chunk_no, last, body, digest): every payload, cut out of the scanned batch."""
+    names = ["k", "void", "url", "sha1", "chunk_no", "last", "body", "digest"]
+    types = [pa.int64(), pa.bool_(), pa.string(), pa.binary(), pa.int32(), pa.bool_(), pa.binary(), pa.binary()]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out: list[list] = [[] for _ in names]
+            size = 0
+            html = batch.column(2)
+            for i in range(batch.num_rows):
+                page_id, url, view = batch.column(0)[i].as_py(), batch.column(1)[i].as_py(), _buffer(html, i)
+                whole, running, parts = _sha1(view), hashlib.sha1(), max(1, -(-len(view) // chunk))
+                for no, body in enumerate(_slices(view, chunk)):
+                    running.update(body)
+                    for column, x in zip(out, (page_id or 0, page_id is None, url, whole, no, no == parts - 1, body, running.digest())):
+                        column.append(x)
+                    size += len(body)
+                    if size >= BATCH:
+                        yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(out, types)], names=names)
+                        out, size = [[] for _ in names], 0
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(out, types)], names=names)
+
+    return _source(pages, id_col, url_col, html_col).mapInArrow(run, "k long, void boolean, url string, sha1 binary, chunk_no int, last boolean, body binary, digest binary")
 
 
 def write_archives(pages: DataFrame, least: int = 0, chunk: int = CHUNK, date: str = "2024-01-01T00:00:00Z", archives: int | None = None, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """Write the chunk table into the shared folder and return it: (archive, record, chunk_no, last, data, digest)."""
     archives = archives or parts_for(pages)
-    decided = decide(pages, least, id_col, url_col, html_col)
-    n = F.when(F.col("kind") == "revisit", 1).otherwise(F.greatest(F.lit(1), F.ceil(F.col("n") / chunk))).cast("int")
-    cut = decided.withColumn("chunks", n).select("*", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk_no"))
-    body = F.when(F.col("kind") == "revisit", F.lit(b"")).otherwise(F.substring(F.col("payload"), F.col("chunk_no") * chunk + 1, F.lit(chunk)))
-    rows = cut.select("page_id", "copy", "url", F.unhex("sha1").alias("sha1"), "n", "kind", "refers", "chunk_no", "chunks", body.alias("body"))
+    plan = staged(decide(pages, least, id_col, url_col, html_col), "warc-plan")
+    record = ["k", "void", "url", "sha1"]
+    # rows that are equal in all stand for one payload, of which the plan says how often it is written; dealt once, by record
+    cut = pieces(pages, chunk, id_col, url_col, html_col).repartition(*record)
+    nth = F.row_number().over(Window.partitionBy(*record, "chunk_no").orderBy(F.lit(1)))
+    single = cut.withColumn("nth", nth).where("nth = 1").drop("nth")
+    columns = ["k", "void", "copy", "url", "sha1", "n", "kind", "refers", "chunk_no", "last", "body", "digest"]
+    full = single.join(plan.where("kind = 'response'"), record).select(*columns)
+    short = plan.where("kind = 'revisit'").select("*", F.lit(0).alias("chunk_no"), F.lit(True).alias("last"), F.lit(b"").alias("body"), F.col("sha1").alias("digest")).select(*columns)
     names = ["archive", "record", "chunk_no", "last", "data", "digest"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        running = hashlib.sha1()
         for batch in batches:
-            out: list[list] = [[] for _ in names]
-            for page_id, copy, url, sha1, size, kind, refers, no, chunks, part in zip(*(c.to_pylist() for c in batch.columns)):
-                if no == 0:  # the chunks of a record come in a row, from one input row
-                    running = hashlib.sha1()
-                running.update(part)
-                data = part
-                if no == 0:
-                    data = record_head(kind, page_id, copy, url, size, sha1, refers, date) + data
-                if no == chunks - 1:
-                    data += TAIL
-                    if kind == "response" and running.digest() != sha1:
-                        raise ValueError(f"chunks of page {page_id} do not add up to its payload")
+            out: list[list] = [[] for _ in names[:2]]
+            data = []
+            for i, (k, void, copy, url, sha1, size, kind, refers, no, last) in enumerate(zip(*(c.to_pylist() for c in batch.columns[:10]))):
+                page_id = None if void else k
+                body = batch.column(10)[i].as_py()
+                data.append((record_head(kind, page_id, copy, url, size, sha1, refers, date) if no == 0 else b"") + body + (TAIL if last else b""))
                 urn = record_urn(page_id, copy)
-                for column, x in zip(out, (int(urn[-4:], 16) % archives, urn, no, no == chunks - 1, data, sha1 if kind == "revisit" else running.digest())):
-                    column.append(x)
-            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int32()), pa.array(out[1], pa.string()), pa.array(out[2], pa.int32()), pa.array(out[3], pa.bool_()), pa.array(out[4], pa.binary()), pa.array(out[5], pa.binary())], names=names)
+                out[0].append(int(urn[-4:], 16) % archives)
+                out[1].append(urn)
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int32()), pa.array(out[1], pa.string()), batch.column(8), batch.column(9), pa.array(data, pa.binary()), batch.column(11)], names=names)
 
-    return staged(rows.mapInArrow(run, "archive int, record string, chunk_no int, last boolean, data binary, digest binary"), "warc")
+    return staged(full.unionAll(short).mapInArrow(run, "archive int, record string, chunk_no int, last boolean, data binary, digest binary"), "warc")
 
 
 class RecordParser:
@@ -127,7 +183,8 @@ class RecordParser:
     def __init__(self):
         self.head, self.fields, self.left, self.sha1, self.payload, self.total = b"", None, 0, hashlib.sha1(), 0, 0
 
-    def feed(self, data: bytes) -> None:
+    def feed(self, data: bytes, digest: bytes) -> None:
+        """Take a chunk; ``digest`` is that of the payload up to its end."""
         if self.fields is None:
             self.head += data
             end = self.head.find(b"\r\n\r\n")
@@ -146,6 +203,8 @@ class RecordParser:
         self.left -= len(body)
         self.payload += len(body)
         self.sha1.update(body)
+        if self.fields["WARC-Type"] == "response" and self.sha1.digest() != digest:
+            raise ValueError(f"a chunk of {self.fields['WARC-Record-ID']} does not match its digest")
 
     def close(self) -> dict:
         if self.fields is None or self.left:
@@ -169,7 +228,7 @@ def read_archives(chunks: DataFrame) -> DataFrame:
         for batch in batches:
             got = []
             for i in range(batch.num_rows):
-                parser.feed(batch.column(1)[i].as_py())
+                parser.feed(batch.column(1)[i].as_py(), batch.column(2)[i].as_py())
                 if batch.column(0)[i].as_py():
                     got.append(parser.close())
                     parser = RecordParser()
@@ -178,8 +237,8 @@ def read_archives(chunks: DataFrame) -> DataFrame:
     n = parts_for(chunks)
     out = "page_id long, url string, payload_bytes long, payload_digest string, record_type string, refers_to long"
     # a record of one chunk is read where it lies; only those of several chunks are brought together
-    single = chunks.where((F.col("chunk_no") == 0) & F.col("last")).select("last", "data")
-    several = chunks.where(~((F.col("chunk_no") == 0) & F.col("last"))).repartition(n, "record").sortWithinPartitions("record", "chunk_no").select("last", "data")
+    single = chunks.where((F.col("chunk_no") == 0) & F.col("last")).select("last", "data", "digest")
+    several = chunks.where(~((F.col("chunk_no") == 0) & F.col("last"))).repartition(n, "record").sortWithinPartitions("record", "chunk_no").select("last", "data", "digest")
     return single.mapInArrow(run, out).unionAll(several.mapInArrow(run, out))
 
 

@@ -54,6 +54,30 @@ def test_damage_is_found(spark):
         warc.read_archives(bad).collect()
 
 
+def test_each_chunk_is_checked(spark):
+    df = spark.createDataFrame([(1, "u", "abcdef" * 10)], "page_id long, url string, html string")
+    chunks = warc.write_archives(df, chunk=20)
+    assert [r.digest for r in chunks.orderBy("chunk_no").collect()] == [hashlib.sha1(("abcdef" * 10).encode()[:n]).digest() for n in (20, 40, 60)]
+    bad = chunks.withColumn("digest", F.when(F.col("chunk_no") == 1, F.lit(b"z" * 20)).otherwise(F.col("digest")))
+    with pytest.raises(Exception, match="a chunk of .* does not match its digest"):
+        warc.read_archives(bad).collect()
+
+
+def test_payloads_are_cut_before_they_are_dealt(spark):
+    df = spark.createDataFrame([(1, "u", "abcdef" * 1000)], "page_id long, url string, html string")
+    assert max(len(r.body) for r in warc.pieces(df, 100).collect()) == 100
+    plan = warc.decide(df)
+    assert not {"html", "payload", "body"} & set(plan.columns)
+
+
+def test_repeated_rows_stay_apart(spark):
+    rows = [(1, "u", "x" * 50)] * 3 + [(1, "v", "x" * 50), (None, "u", "y"), (None, "u", "y")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    for least, responses in ((0, 2), (10, 3), (100, 6)):
+        got = warc.read_archives(warc.write_archives(df, least=least, chunk=16)).collect()
+        assert len(got) == 6 and sum(r.record_type == "response" for r in got) == responses
+
+
 def test_empty(spark):
     df = spark.createDataFrame([], "page_id long, url string, html string")
     assert warc.read_archives(warc.write_archives(df)).count() == 0
