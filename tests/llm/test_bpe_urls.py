@@ -74,9 +74,36 @@ def test_judge(spark):
     by = {u: got[i] for i, u in enumerate(URLS)}
     assert (by[URLS[0]].host, by[URLS[0]].path, by[URLS[0]].rule, by[URLS[0]].verdict) == ("www.example.net", "/en/a", "example.net/en/", "allow")
     assert by["http://net/"].verdict == "block" and by["http://net"].rule is None
-    assert by["http://a.com/casino"].verdict == "block" and by["http://a.com/casinos"].verdict == "allow"
+    assert by["http://a.com/casino"].verdict == "block" and by["http://a.com/casinos"].verdict == "block"
     assert by["http://a.com/Free/bets?free"].verdict == "block" and by["http://a.com/free/free"].verdict == "allow"
     assert (by[None].host, by[None].path, by[None].rule, by[None].verdict) == ("", "", None, "allow")
     assert by["http://x.com/éfree/bet"].soft_hits == 1
     assert urls.judge(df).count() == len(URLS) + 2
     assert urls.judge(df.where("false")).count() == 0
+
+
+def brute_points(url):
+    low = "".join(c.lower() if "A" <= c <= "Z" else c for c in url or "")
+    words = "".join(c if c.isalnum() else " " for c in low).split(" ")
+    vocabulary = urls.read_vocabulary(urls.VOCABULARY)
+    return {vocabulary[w][0]: vocabulary[w][1] for w in words if w in vocabulary}
+
+
+def test_points_equal_brute_force():
+    import random
+
+    rng = random.Random(6)
+    terms = list(urls.read_vocabulary(urls.VOCABULARY))
+    found = urls.automaton(urls.read_vocabulary(urls.VOCABULARY))
+    assert len({p for _, p in urls.read_vocabulary(urls.VOCABULARY).values()}) >= 4
+    for n in range(300):
+        url = "http://" + "".join(rng.choice([*rng.sample(terms, 3), "x", "é", "7", "-", "/", "_", ".", "S"]) for _ in range(rng.randrange(40_000 if n == 0 else 12)))
+        assert urls.hits(found, url) == brute_points(url)
+
+
+def test_verdicts_by_weight(spark):
+    rows = {"http://a.com/bet/bets": "allow", "http://a.com/bet/poker": "block", "http://a.com/win/free": "allow", "http://a.com/win/free/cheap": "block", "http://a.com/porn": "block", "http://a.com/unbet/pokerface": "allow"}
+    df = spark.createDataFrame(list(enumerate(rows)), "page_id long, url string")
+    assert {r.page_id: r.verdict for r in urls.judge(df).collect()} == dict(enumerate(rows.values()))
+    own = urls.judge(df, vocabulary="topic 10: unbet\ntopic 3: win").collect()
+    assert [r.points for r in sorted(own)] == [0, 0, 3, 3, 0, 10]
