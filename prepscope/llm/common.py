@@ -9,7 +9,7 @@ from collections.abc import Callable, Iterator
 from typing import Any
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -37,7 +37,37 @@ def staged(df: DataFrame, label: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/prepscope/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._prepscope_path = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete written tables that nothing reads any more; only for tables of ``staged`` whose last reader has been written itself."""
+    for df in tables:
+        path = getattr(df, "_prepscope_path", None)
+        if path is not None:
+            jvm = df.sparkSession._jvm
+            place = jvm.org.apache.hadoop.fs.Path(path)
+            place.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(place, True)
+
+
+#: Rows of a key that more than one row in HOT_SHARE has are dealt by a salt as well; there are at most HOT_SHARE such keys.
+HOT_SHARE, SALTS = 1000, 64
+
+
+def salted_join(rows: DataFrame, table: DataFrame, keys: list[str], spread: Column, count: str = "n") -> DataFrame:
+    """Inner join of rows with a staged table of one row a key, whose column ``count`` tells how many rows have the key.
+
+    Hot keys are broadcast to find their rows, and repeated once for each salt.  ``spread``: what the rows of a hot key are dealt by.
+    """
+    total = table.agg(F.sum(count)).first()[0] or 0
+    hot = F.col(count) > max(1, total // HOT_SHARE)
+    marks = F.broadcast(table.where(hot).select(*keys, F.lit(True).alias("_hot")))
+    salt = F.when(F.col("_hot"), F.pmod(spread, F.lit(SALTS))).otherwise(F.lit(0)).cast("int")
+    left = rows.join(marks, keys, "left").withColumn("_salt", salt).drop("_hot")
+    right = table.withColumn("_salt", F.explode(F.when(hot, F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))))
+    return left.join(right, [*keys, "_salt"]).drop("_salt", count)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -66,4 +66,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_exact_top_k": topk.ORACLE, "op8_warc": warc.ORACLE, "op9_url_filter": urls.oracle()}
+    return {"op1_exact_top_k": topk.ORACLE, "op2_line_dedup": lines.ORACLE, "op8_warc": warc.ORACLE, "op9_url_filter": urls.oracle()}
