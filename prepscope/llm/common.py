@@ -9,7 +9,7 @@ from collections.abc import Callable, Iterator
 from typing import Any
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -29,19 +29,29 @@ def shared_dir(spark: SparkSession) -> str:
     return root
 
 
-def staged(df: DataFrame, label: str) -> DataFrame:
+def staged(df: DataFrame, label: str, *facts: Column) -> DataFrame:
     """Write ``df`` as Parquet into the shared folder and return the written table.
 
     This cuts the lineage: a lost executor costs a re-read, never a recomputation.  An empty table keeps its schema.
+    ``facts``: aggregates that are taken as the rows are written, to be had from ``facts_of``.
     """
     spark = df.sparkSession
+    seen = Observation() if facts else None
+    if facts:
+        df = df.observe(seen, *(f.alias(f"f{n}") for n, f in enumerate(facts)))
     path = f"{shared_dir(spark)}/prepscope/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._prepscope_path = path
+    out._prepscope_facts = tuple(seen.get.get(f"f{n}") for n in range(len(facts))) if facts else ()
     return out
 
 
+def facts_of(df: DataFrame) -> tuple:
+    """What ``staged`` was asked to take; None stands for an aggregate of no rows."""
+    return df._prepscope_facts
+
+
 def discard(*tables: DataFrame) -> None:
     """Delete written tables that nothing reads any more; only for tables of ``staged`` whose last reader has been written itself."""
     for df in tables:
@@ -56,13 +66,17 @@ def discard(*tables: DataFrame) -> None:
 HOT_SHARE, SALTS = 1000, 64
 
 
-def salted_join(rows: DataFrame, table: DataFrame, keys: list[str], spread: Column, count: str = "n") -> DataFrame:
+def salted_join(rows: DataFrame, table: DataFrame, keys: list[str], spread: Column, count: str = "n", known: tuple[int, int] | None = None) -> DataFrame:
     """Inner join of rows with a staged table of one row a key, whose column ``count`` tells how many rows have the key.
 
     Hot keys are broadcast to find their rows, and repeated once for each salt.  ``spread``: what the rows of a hot key are dealt by.
+    ``known``: the sum and the maximum of the counts, if the caller has them.
     """
-    total = table.agg(F.sum(count)).first()[0] or 0
-    hot = F.col(count) > max(1, total // HOT_SHARE)
+    total, most = known or tuple(x or 0 for x in table.agg(F.sum(count), F.max(count)).first())
+    limit = max(1, total // HOT_SHARE)
+    if most <= limit:
+        return rows.join(table.drop(count), keys)
+    hot = F.col(count) > limit
     marks = F.broadcast(table.where(hot).select(*keys, F.lit(True).alias("_hot")))
     salt = F.when(F.col("_hot"), F.pmod(spread, F.lit(SALTS))).otherwise(F.lit(0)).cast("int")
     left = rows.join(marks, keys, "left").withColumn("_salt", salt).drop("_hot")

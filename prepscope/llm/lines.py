@@ -5,8 +5,9 @@ A line that occurs once ends every repeated run, so the sequences are the island
 
 Suffix array by prefix doubling, across all documents: the rank of a suffix by its first line is the place of that line's ID among all IDs.  From ranks by the
 first m lines come those by 2m: each suffix is joined with the suffix m lines on, the different pairs (rank, rank m on) are sorted by range,
-and a pair's place is the new rank; a suffix that ends before has nothing there, which sorts first.  It ends when no rank is split any more,
-or no island is longer.  Ranks follow the order of the suffixes; all levels are kept.
+and a pair's place is the new rank; a suffix that ends before has nothing there, which sorts first.  Ranks follow the order of the suffixes; all levels are kept.  It ends when
+no rank is split any more, or no island is longer, or all prefixes that are looked up below are ranked, whose longest the data tell: with lines of few words, or a
+large ``min_words``, that is as many lines as it takes.
 
 A run counts if it has ``min_words`` words or more.  The suffixes that share a counting prefix are neighbours in the array, a longest-common-prefix interval;
 the levels tell which these are: two prefixes of n lines are equal exactly if the ranks at level m, the largest power of two up to n, are equal for their first m and
@@ -28,7 +29,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import discard, salted_join, staged
+from .common import discard, facts_of, salted_join, staged
 
 MIN_WORDS = 50
 STATS = ("lines_in", "lines_deleted")
@@ -69,22 +70,22 @@ def islands(docs: DataFrame, id_col: str, text_col: str, min_words: int) -> Data
     return out
 
 
-def suffix_ranks(places: DataFrame) -> tuple[list[DataFrame], DataFrame]:
+def suffix_ranks(places: DataFrame, depth: int | None = None) -> tuple[list[DataFrame], DataFrame]:
     """Ranks by the first 1, 2, 4, ... lines: a list of written tables (p, rank, left), and the last of them, the suffix array itself.
 
-    ``places``: (p, rank, left).  Equal suffixes keep equal ranks.
+    ``places``: (p, rank, left).  Equal suffixes keep equal ranks.  ``depth``: the array need not be sorted by more lines than these.
     """
-    now = staged(places.select("p", "rank", "left"), "suffix-ranks")
+    now = places.select("p", "rank", "left")
+    total, longest, groups = now.agg(F.count("*"), F.max("left"), F.count_distinct("rank")).first()
     levels, m = [now], 1
-    longest, groups = now.agg(F.max("left"), F.count_distinct("rank")).first()
-    while m < (longest or 0):
+    while m < (longest or 0) and (depth is None or 2 * m <= depth):
         on = now.select((F.col("p") - m).alias("q"), F.col("rank").alias("second"))
         # the place m lines on belongs to the same island if more than m lines are left
-        both = staged(now.join(on, (F.col("p") == F.col("q")) & (F.col("left") > m), "left").select("p", "left", F.col("rank").alias("first"), F.coalesce("second", F.lit(0)).alias("second")), "suffix-pairs")
-        pairs = staged(_in_order(both.groupBy("first", "second").agg(F.count("*").alias("n")), "first", "second"), "suffix-order")
-        found = pairs.count()
-        now = staged(salted_join(both, pairs, ["first", "second"], F.col("p")).select("p", "rank", "left"), "suffix-ranks")
-        discard(both, pairs)
+        both = now.join(on, (F.col("p") == F.col("q")) & (F.col("left") > m), "left").select("p", "left", F.col("rank").alias("first"), F.coalesce("second", F.lit(0)).alias("second"))
+        pairs = staged(_in_order(both.groupBy("first", "second").agg(F.count("*").alias("n")), "first", "second"), "suffix-order", F.count(F.lit(1)), F.max("n"))
+        found, most = facts_of(pairs)
+        now = staged(salted_join(both, pairs, ["first", "second"], F.col("p"), known=(total, most or 0)).select("p", "rank", "left"), "suffix-ranks")
+        discard(pairs)
         levels.append(now)
         m *= 2
         if found == groups:  # no rank was split
@@ -121,9 +122,11 @@ def _named(runs: DataFrame, levels: list[DataFrame]) -> DataFrame:
 def copied_runs(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS) -> DataFrame:
     """(id, h, runs array<struct<i, e>>): per document with text hash h, the stretches of lines, ends included, that are later copies."""
     places = islands(docs, id_col, text_col, min_words)
-    levels, _ = suffix_ranks(places)
-    runs = staged(_named(_tight_runs(places, min_words), levels), "line-runs")
-    discard(*levels, places)
+    tight = staged(_tight_runs(places, min_words), "line-tight", F.max("n"))
+    # no prefix that is looked up is longer than the longest tightest run
+    levels, _ = suffix_ranks(places, facts_of(tight)[0] or 1)
+    runs = staged(_named(tight, levels), "line-runs")
+    discard(*levels, tight, places)
     place = F.struct("id", "h", "k")
     interval = ["n", "x", "y"]
     first = staged(runs.groupBy(*interval).agg(F.min(place).alias("first"), F.count("*").alias("size")).where("size > 1").withColumnRenamed("size", "count"), "line-intervals")
