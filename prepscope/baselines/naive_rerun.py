@@ -11,10 +11,14 @@ from ..operators.frame import TrackedFrame
 
 def inspect(frame: TrackedFrame, columns: Sequence[str]) -> tuple[list[dict], int]:
     """Histogram rows, and the number of queries it took."""
-    out, queries = [], 0
-    for s in Runner(frame.pipe).row_changing(frame.step):
+    run, out, queries = Runner(frame.pipe, "fused", False), [], 0
+    for c in columns:
+        out += [r.asDict() for r in ratios.histogram(frame.pipe.origin[frame.pipe.found[c].source].df, [c], "source").collect()]
+        queries += 1
+    for s in run.row_changing(frame.step):
         for c in columns:
-            if c in s.carried and s.op != "groupby":
-                out += [r.asDict() for r in ratios.histogram(s.df, {c: s.carried[c]}, s.name).collect()]
+            if c in s.carried:
+                (part,) = run._by_step(s, [c])
+                out += [r.asDict() for r in part.collect()]
                 queries += 1
     return out, queries

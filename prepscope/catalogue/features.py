@@ -53,11 +53,11 @@ def onehot(spark, d):
     return OneHot().fit(o, ["o_orderstatus"]).transform(o).select("o_orderkey", _text("o_orderstatus"))
 
 
-@query("onehot_unknown", f"{_H}, k as (select list(distinct o_orderpriority order by o_orderpriority) c from histories where o_orderkey <= 200 and o_orderpriority <> '1-URGENT') select o_orderkey, array_to_string(list_transform((select c from k), lambda v: coalesce(v = o_orderpriority, false)::int), ',') as o_orderpriority from histories")
+@query("onehot_unknown", f"{_H}, k as (select list(distinct o_orderpriority order by o_orderpriority) c from histories where o_totalprice < 300000 and o_orderpriority <> '1-URGENT') select o_orderkey, array_to_string(list_transform((select c from k), lambda v: coalesce(v = o_orderpriority, false)::int), ',') as o_orderpriority from histories")
 def onehot_unknown(spark, d):
     """Unknown categories and nulls give zeros."""
-    h = views.histories(spark, d).select("o_orderkey", "o_orderpriority")
-    m = OneHot().fit(h.where("o_orderkey <= 200 and o_orderpriority <> '1-URGENT'"), ["o_orderpriority"])
+    h = views.histories(spark, d).select("o_orderkey", "o_orderpriority", "o_totalprice")
+    m = OneHot().fit(h.where("o_totalprice < 300000 and o_orderpriority <> '1-URGENT'"), ["o_orderpriority"])
     return m.transform(h).select("o_orderkey", _text("o_orderpriority"))
 
 

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .. import sources
@@ -72,6 +75,70 @@ def lineitem_ratio_unnest(spark, d):
     return ratios.compare(ratios.histogram(f.df, ["l_linestatus"]), restore.by_unnest(agg.step.df, "__tid_lines", f.step.df, "__tid_lines", ["l_linestatus"]))
 
 
+@query("lineitem_ratio_bucketed", _LINE)
+def lineitem_ratio_bucketed(spark, d):
+    """Both sides in buckets of the identifier: the join itself shuffles nothing."""
+    pipe, f, kept = _lines(spark, d, restore="join")
+    after = restore.by_buckets(kept[["l_quantity"]].step.df, "__tid_lines", f.step.df, "__tid_lines", ["l_linestatus"], buckets=8)
+    return ratios.compare(ratios.histogram(f.df, ["l_linestatus"]), after)
+
+
+def _outer(spark, d, **options):
+    """Suppliers' parts, two-column keys, and lines that lack most of them."""
+    pipe = Pipeline(spark, ["l_returnflag", "s_nationkey"], **options)
+    s = pipe.source(views.table(spark, d, "supplier").select("s_suppkey", "s_nationkey", "s_acctbal"), "pliers", ["s_suppkey"])
+    li = pipe.source(views.table(spark, d, "lineitem").where("l_quantity > 45").select("l_orderkey", "l_linenumber", "l_partkey", F.col("l_suppkey").alias("s_suppkey"), "l_returnflag"), "suppliers", pipelines.LINE_KEY[:3] + ["s_suppkey"])
+    return pipe, s[s["s_acctbal"] > 0].merge(li, "left", on="s_suppkey")
+
+
+_OUTER_SRC = "select l_returnflag from lineitem where l_quantity > 45"
+_OUTER_HIT = "select l_returnflag from lineitem join supplier on s_suppkey = l_suppkey where l_quantity > 45 and s_acctbal > 0"
+_OUTER_S = "(select s_nationkey from supplier left join (select l_suppkey from lineitem where l_quantity > 45) on s_suppkey = l_suppkey where s_acctbal > 0)"
+_OUTER = union(
+    ratio_rows("l_returnflag", counts("l_returnflag", f"({_OUTER_SRC})"), counts("l_returnflag", f"({_OUTER_HIT})"), "q003_merge"),
+    *(ratio_rows("s_nationkey", counts("s_nationkey", "supplier"), counts("s_nationkey", r), n) for r, n in (("(select s_nationkey from supplier where s_acctbal > 0)", "q002_select"), (_OUTER_S, "q003_merge"))),
+)
+
+for _mode, _mat in (("fused", "auto"), ("fused", False), ("cte", False), ("view", True)):
+
+    def _make_outer(mode, mat):
+        def run(spark, d):
+            """Unmatched rows of an outer merge have no source row on the other side, whatever kind of key that has, and whatever the sources are called."""
+            pipe, f = _outer(spark, d)
+            return Runner(pipe, mode, mat).compared(f, ["l_returnflag", "s_nationkey"])
+
+        return run
+
+    query(f"outer_composite_{_mode}{'_plain' if (_mode, _mat) == ('fused', False) else ''}", _OUTER)(_make_outer(_mode, _mat))
+
+
+@query("two_pipelines", "select 'a' as pipe, c_custkey as k from customer where c_acctbal > 0 union all select 'b', s_suppkey from supplier where s_acctbal > 0")
+def two_pipelines(spark, d):
+    """Two runners that stage steps of the same names in one session, turn by turn."""
+    built = []
+    for name, table, key, balance in (("a", "customer", "c_custkey", "c_acctbal"), ("b", "supplier", "s_suppkey", "s_acctbal")):
+        pipe = Pipeline(spark)
+        f = pipe.source(views.table(spark, d, table), "src", [key])
+        f = f[f[balance] > 0]
+        built.append((name, Runner(pipe, "view", True, barrier=True), f[[key]].rename({key: "k"})))
+    for _, run, f in built:
+        run.prepare([f.step])
+    return reduce(DataFrame.unionAll, [run.final(f).select(F.lit(name).alias("pipe"), F.col("k").cast("long")) for name, run, f in built])
+
+
+_FILTERS = [f"l_quantity > {n}" for n in range(1, 9)]
+
+
+@query("filter_chain_runner", union(*(ratio_rows("l_returnflag", counts("l_returnflag", "lineitem"), counts("l_returnflag", "lineitem", f), f"q{n:03d}_select") for n, f in enumerate(_FILTERS, 1))))
+def filter_chain_runner(spark, d):
+    """Eight filters in a row, inspected in one scan."""
+    pipe = Pipeline(spark, ["l_returnflag"])
+    f = pipe.source(views.table(spark, d, "lineitem"), "lines", pipelines.LINE_KEY)
+    for text in _FILTERS:
+        f = f.query(text)
+    return Runner(pipe).compared(f, ["l_returnflag"])
+
+
 @query("ratio_count_vector", _LINE)
 def ratio_count_vector(spark, d):
     pipe, f, kept = _lines(spark, d)
@@ -104,14 +171,12 @@ def _chain(spark, d):
 
 @query("ratio_change_source", _chain_sql(False))
 def ratio_change_source(spark, d):
-    hist = sources.stage(_chain(spark, d), "chain")
-    return ratios.compare_steps(hist, "source", "source", ["f0", "f1", "f2"])
+    return ratios.compare_steps(_chain(spark, d), "source", "source", ["f0", "f1", "f2"])
 
 
 @query("ratio_change_previous", _chain_sql(True))
 def ratio_change_previous(spark, d):
-    hist = sources.stage(_chain(spark, d), "chain")
-    return ratios.compare_steps(hist, "source", "previous", ["f0", "f1", "f2"])
+    return ratios.compare_steps(_chain(spark, d), "source", "previous", ["f0", "f1", "f2"])
 
 
 @query("ratio_grouping_sets", union(*(f"select 'all' as step, '{c}' as \"column\", cast({c} as varchar) as value, count(*) as cnt from lineitem group by {c}" for c in pipelines.TRIP_COLUMNS)))

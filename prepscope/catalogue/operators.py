@@ -18,15 +18,15 @@ def _frame(spark, d, name, key, columns=None, **options):
 
 
 def _two(spark, d, **options):
-    """A hundred customers' worth of rows on either side, with keys that the other lacks."""
+    """Customers outside one segment, and large orders: either side has keys that the other lacks."""
     pipe = Pipeline(spark, **options)
-    a = pipe.source(views.table(spark, d, "customer").where("c_custkey <= 60").select("c_custkey", "c_mktsegment", F.col("c_acctbal").alias("v")), "a", ["c_custkey"])
-    b = pipe.source(views.table(spark, d, "orders").where("o_custkey between 40 and 90 and o_orderkey <= 3000").select(F.col("o_custkey").alias("c_custkey"), "o_orderkey", F.col("o_totalprice").alias("v")), "b", ["o_orderkey"])
+    a = pipe.source(views.table(spark, d, "customer").where("c_mktsegment <> 'BUILDING'").select("c_custkey", "c_mktsegment", F.col("c_acctbal").alias("v")), "a", ["c_custkey"])
+    b = pipe.source(views.table(spark, d, "orders").where("o_totalprice > 450000").select(F.col("o_custkey").alias("c_custkey"), "o_orderkey", F.col("o_totalprice").alias("v")), "b", ["o_orderkey"])
     return a, b
 
 
-_A = "(select c_custkey, c_mktsegment, c_acctbal v from customer where c_custkey <= 60)"
-_B = "(select o_custkey c_custkey, o_orderkey, o_totalprice v from orders where o_custkey between 40 and 90 and o_orderkey <= 3000)"
+_A = "(select c_custkey, c_mktsegment, c_acctbal v from customer where c_mktsegment <> 'BUILDING')"
+_B = "(select o_custkey c_custkey, o_orderkey, o_totalprice v from orders where o_totalprice > 450000)"
 
 
 def _merge_sql(how: str) -> str:
@@ -52,23 +52,34 @@ def merge_cross(spark, d):
     return r[["r_name"]].merge(n[["n_name"]], "cross").df
 
 
-_H100 = "(select o_orderkey, nullif(o_orderpriority, '4-NOT SPECIFIED') p from orders where o_orderkey in (select o_orderkey from orders order by o_orderkey limit 100))"
+_HP = "(select o_orderkey, nullif(o_orderpriority, '4-NOT SPECIFIED') p from orders)"
 
 
-@query("merge_null_match", f"select a.o_orderkey as o_orderkey_x, a.p, b.o_orderkey as o_orderkey_y from {_H100} a join {_H100} b on a.p is not distinct from b.p")
-def merge_null_match(spark, d):
+def _with_group_sizes(spark, d, null_match):
+    """Every order with the number of orders of its priority; no priority is a key like any other, and a hot one."""
     pipe = Pipeline(spark)
-    h = views.histories(spark, d).orderBy("o_orderkey").limit(100).select("o_orderkey", F.col("o_orderpriority").alias("p"))
-    f = pipe.source(h, "h", ["o_orderkey"])
-    return f.merge(f, on="p").df
+    f = pipe.source(views.histories(spark, d).select("o_orderkey", F.col("o_orderpriority").alias("p")), "h", ["o_orderkey"])
+    return f.merge(f.groupby("p").agg(n=("o_orderkey", "size")), on="p", null_match=null_match, hint="broadcast").df
+
+
+@query("merge_null_match", f"select o_orderkey, a.p, n from {_HP} a join (select p, count(*) n from {_HP} group by p) b on a.p is not distinct from b.p")
+def merge_null_match(spark, d):
+    return _with_group_sizes(spark, d, True)
 
 
-@query("merge_null_plain", f"select a.o_orderkey as o_orderkey_x, a.p, b.o_orderkey as o_orderkey_y from {_H100} a join {_H100} b on a.p = b.p")
+@query("merge_null_plain", f"select o_orderkey, a.p, n from {_HP} a join (select p, count(*) n from {_HP} group by p) b on a.p = b.p")
 def merge_null_plain(spark, d):
-    pipe = Pipeline(spark)
-    h = views.histories(spark, d).orderBy("o_orderkey").limit(100).select("o_orderkey", F.col("o_orderpriority").alias("p"))
-    f = pipe.source(h, "h", ["o_orderkey"])
-    return f.merge(f, on="p", null_match=False).df
+    return _with_group_sizes(spark, d, False)
+
+
+@query("merge_self", "select a.s_suppkey as s_suppkey_x, a.s_nationkey, b.s_suppkey as s_suppkey_y from supplier a join supplier b on a.s_nationkey = b.s_nationkey and a.s_acctbal > 5000 and b.s_acctbal <= 5000")
+def merge_self(spark, d):
+    """Two selections of one source: its identifier is there twice."""
+    f = _frame(spark, d, "supplier", ["s_suppkey"], ["s_suppkey", "s_nationkey", "s_acctbal"])
+    rich, poor = (f[m][["s_suppkey", "s_nationkey"]] for m in (f["s_acctbal"] > 5000, f["s_acctbal"] <= 5000))
+    both = rich.merge(poor, on="s_nationkey")
+    assert set(both.step.tids) == {"supplier", "supplier#2"}
+    return both.df
 
 
 @query("project", "select o_orderkey, o_orderstatus from orders")
@@ -211,13 +222,20 @@ def replace_dict_frame(spark, d):
     return _frame(spark, d, "customer", ["c_custkey"], ["c_custkey", "c_mktsegment"]).replace({"BUILDING": "B", "MACHINERY": "M"}).df
 
 
-@query("rowwise_assign", "select o.o_orderkey, l.l_quantity from (select o_orderkey, row_number() over (order by o_orderkey) n from orders where o_orderkey <= 5000) o join (select c_acctbal l_quantity, row_number() over (order by c_custkey) n from customer) l using (n)")
+@query("rowwise_assign", "select o.o_orderkey, l.l_quantity from (select o_orderkey, row_number() over () n from orders) o join (select c_acctbal l_quantity, row_number() over () n from customer) l using (n)")
 def rowwise_assign(spark, d):
-    """The n-th order with the n-th customer, both in order of their keys."""
+    """The n-th order of the file with the n-th customer of the file; rows without a partner go."""
     pipe = Pipeline(spark)
-    o = pipe.source(views.table(spark, d, "orders").where("o_orderkey <= 5000").select("o_orderkey"), "orders", ["o_orderkey"])
-    c = pipe.source(views.table(spark, d, "customer").select("c_custkey", "c_acctbal"), "customer", ["c_custkey"])
-    return o.assign(l_quantity=c["c_acctbal"]).df
+    o, c = pipe.read_parquet(f"{d}/orders.parquet", "orders"), pipe.read_parquet(f"{d}/customer.parquet", "customer")
+    return o[["o_orderkey"]].assign(l_quantity=c["c_acctbal"]).df
+
+
+@query("rowwise_assign_library", "select o.o_orderkey, l.l_quantity from (select o_orderkey, row_number() over () n from orders) o left join (select c_acctbal l_quantity, row_number() over () n from customer) l using (n)")
+def rowwise_assign_library(spark, d):
+    """The same, where rows without a partner keep a null."""
+    pipe = Pipeline(spark, semantics="library")
+    o, c = pipe.read_parquet(f"{d}/orders.parquet", "orders"), pipe.read_parquet(f"{d}/customer.parquet", "customer")
+    return o[["o_orderkey"]].assign(l_quantity=c["c_acctbal"]).df
 
 
 @query("rowwise_multiply", "select o_totalprice * c_acctbal as x from (select o_totalprice, row_number() over (order by o_orderkey) n from orders) join (select c_acctbal, row_number() over (order by c_custkey) n from customer) using (n)")
@@ -243,6 +261,155 @@ def drop_duplicates(spark, d):
     return f.drop_duplicates(["text"])[["doc_id", "n_chars"]].df
 
 
+@query("assign_older", "select c_custkey, c_acctbal * 10 as c_acctbal, c_acctbal + 1 as b, c_acctbal * 10 + c_acctbal as s from customer where c_acctbal > 0")
+def assign_older(spark, d):
+    """Columns taken before an assignment keep the values they had."""
+    f = _frame(spark, d, "customer", ["c_custkey"], ["c_custkey", "c_acctbal"])
+    old, positive = f["c_acctbal"], f["c_acctbal"] > 0
+    f = f.assign(c_acctbal=f["c_acctbal"] * 10)
+    f = f.assign(b=old + 1)
+    f = f.assign(s=f["c_acctbal"] + old)
+    return f[positive].df
+
+
+@query("rank_methods", """select c_custkey, row_number() over (partition by c_mktsegment order by c_nationkey, c_custkey) as rn, rank() over w as rk, dense_rank() over w as dr,
+    percent_rank() over w as pr, cume_dist() over w as cd, ntile(5) over (partition by c_mktsegment order by c_nationkey, c_custkey) as nt from customer window w as (partition by c_mktsegment order by c_nationkey)""")
+def rank_methods(spark, d):
+    f = _frame(spark, d, "customer", ["c_custkey"], ["c_custkey", "c_mktsegment", "c_nationkey"])
+    for name, method in (("rn", "row_number"), ("rk", "rank"), ("dr", "dense_rank"), ("pr", "percent_rank"), ("cd", "cume_dist"), ("nt", "ntile")):
+        f = f.rank(name, "c_nationkey", "c_mktsegment", method, n=5)
+    out = f[["c_custkey", "rn", "rk", "dr", "pr", "cd", "nt"]].df
+    return out.withColumns({c: F.col(c).cast("long") for c in ("rn", "rk", "dr", "nt")})
+
+
+@query("ffill", "select o_orderkey, last_value(nullif(o_orderpriority, '4-NOT SPECIFIED') ignore nulls) over (partition by o_custkey order by o_orderkey rows between unbounded preceding and current row) as o_orderpriority from orders")
+def ffill(spark, d):
+    return _marked(spark, d).ffill("o_orderpriority", "o_orderkey", "o_custkey")[["o_orderkey", "o_orderpriority"]].df
+
+
+@query("shift", "select event_id, lag(event_type) over w as before, lead(event_type) over w as after from events window w as (partition by user_id order by event_id)")
+def shift(spark, d):
+    f = _frame(spark, d, "events", ["event_id"], ["event_id", "user_id", "event_type"])
+    return f.shift("before", "event_type", "event_id", "user_id").shift("after", "event_type", "event_id", "user_id", -1)[["event_id", "before", "after"]].df
+
+
+@query("kept_rows", "select c_custkey from customer where c_custkey in (select o_custkey from orders where o_totalprice > 450000)")
+def kept_rows(spark, d):
+    """Source rows that a merge has left, each once."""
+    pipe = Pipeline(spark)
+    c = pipe.source(views.table(spark, d, "customer"), "c", ["c_custkey"])[["c_custkey"]]
+    o = pipe.source(views.table(spark, d, "orders").where("o_totalprice > 450000").select("o_orderkey", F.col("o_custkey").alias("c_custkey")), "o", ["o_orderkey"])
+    return c.kept_rows(c.merge(o, on="c_custkey"), "c")
+
+
+@query("lost_rows", "select c_custkey from customer where c_custkey not in (select o_custkey from orders where o_totalprice > 450000)")
+def lost_rows(spark, d):
+    pipe = Pipeline(spark)
+    c = pipe.source(views.table(spark, d, "customer"), "c", ["c_custkey"])[["c_custkey"]]
+    o = pipe.source(views.table(spark, d, "orders").where("o_totalprice > 450000").select("o_orderkey", F.col("o_custkey").alias("c_custkey")), "o", ["o_orderkey"])
+    return c.lost_rows(c.merge(o, on="c_custkey"), "c")
+
+
+def _nations(spark, d):
+    pipe = Pipeline(spark)
+    c = pipe.source(views.table(spark, d, "customer"), "c", ["c_custkey"])[["c_nationkey"]].rename({"c_nationkey": "k"})
+    s = pipe.source(views.table(spark, d, "supplier").where("s_acctbal > 8000"), "s", ["s_suppkey"])[["s_nationkey"]].rename({"s_nationkey": "k"})
+    return c, s
+
+
+for _name, _word, _every in (("intersect", "intersect", False), ("intersect_all", "intersect all", True), ("subtract", "except", False), ("subtract_all", "except all", True)):
+
+    def _make_set(method, every):
+        def run(spark, d):
+            a, b = _nations(spark, d)
+            return getattr(a, method)(b, every)
+
+        return run
+
+    query(_name, f"select c_nationkey as k from customer {_word} select s_nationkey from supplier where s_acctbal > 8000")(_make_set(_name.split("_")[0], _every))
+
+
+@query("rollup", "select l_returnflag, l_linestatus, grouping_id(l_returnflag, l_linestatus)::bigint as gid, count(*) as n, min(l_quantity) as lo from lineitem group by rollup (l_returnflag, l_linestatus)")
+def rollup(spark, d):
+    f = _frame(spark, d, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"])
+    return f.rollup(["l_returnflag", "l_linestatus"], F.count("*").alias("n"), F.min("l_quantity").alias("lo"))
+
+
+@query("quantile_corr", "select l_returnflag, quantile_cont(l_quantity, 0.9) as q, round(corr(l_quantity, l_extendedprice), 6) as r, round(skewness_pop(l_quantity), 4) as sk from (select *, l_quantity from lineitem) group by 1".replace("skewness_pop(l_quantity)", "(avg(power(l_quantity, 3)) - 3 * avg(l_quantity) * avg(power(l_quantity, 2)) + 2 * power(avg(l_quantity), 3)) / power(stddev_pop(l_quantity), 3)"))
+def quantile_corr(spark, d):
+    f = _frame(spark, d, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"])
+    g = f.groupby("l_returnflag").agg(q=("l_quantity", "quantile", 0.9), r=("l_quantity", "corr", "l_extendedprice"), sk=("l_quantity", "skew"))
+    return g.df.select("l_returnflag", F.col("q").cast("double").alias("q"), F.round("r", 6).alias("r"), F.round("sk", 4).alias("sk"))
+
+
+@query("approximate_aggregates", "select l_returnflag, true as quantile_close, true as nunique_close from lineitem group by 1")
+def approximate_aggregates(spark, d):
+    """Sketches instead of exact values, within 1 % of the rows and 10 % of the number of values."""
+    f = _frame(spark, d, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"])
+    g = f.groupby("l_returnflag").agg(a=("l_extendedprice", "quantile", 0.5, "approx"), lo=("l_extendedprice", "quantile", 0.49), hi=("l_extendedprice", "quantile", 0.51), u=("l_partkey", "approx_nunique"), v=("l_partkey", "nunique"))
+    return g.df.select("l_returnflag", F.col("a").between(F.col("lo"), F.col("hi")).alias("quantile_close"), (F.abs(F.col("u") - F.col("v")) <= 0.1 * F.col("v")).alias("nunique_close"))
+
+
+@query("rlike", "select p_partkey from part where regexp_matches(p_type, '^[A-Z]+ .*(TIN|STEEL)$') or starts_with(p_brand, 'Brand#1') or contains(p_brand, '#23')")
+def rlike(spark, d):
+    f = _frame(spark, d, "part", ["p_partkey"])
+    return f[f["p_type"].rlike("^[A-Z]+ .*(TIN|STEEL)$") | f["p_brand"].startswith("Brand#1") | f["p_brand"].contains("#23")][["p_partkey"]].df
+
+
+@query("date_functions", "select o_orderkey, year(o_orderdate)::int as y, month(o_orderdate)::int as m, (dayofweek(o_orderdate) + 1)::int as w, date_diff('day', timestamp '1995-01-01', o_orderdate)::int as days, date_trunc('month', o_orderdate)::timestamp as start, o_orderdate + interval 10 day as due from orders")
+def date_functions(spark, d):
+    f = _frame(spark, d, "orders", ["o_orderkey"])
+    t = f["o_orderdate"]
+    g = f.assign(y=t.apply_sql("year"), m=t.apply_sql("month"), w=t.apply_sql("dayofweek"))
+    g = g.query("o_orderdate IS NOT NULL")[["o_orderkey", "o_orderdate", "y", "m", "w"]].df
+    return g.select("o_orderkey", "y", "m", "w", F.datediff("o_orderdate", F.lit("1995-01-01")).alias("days"), F.date_trunc("month", "o_orderdate").cast("timestamp_ntz").alias("start"), (F.col("o_orderdate") + F.expr("INTERVAL 10 DAYS")).alias("due"))
+
+
+@query("map_functions", """with a as (select c_nationkey, c_mktsegment v, count(*) n, count(*) filter (c_acctbal > 0) m from customer group by all)
+    select c_nationkey, array_to_string(list(v order by v), ',') as values, sum(n)::bigint as before, sum(m)::bigint as after, count(*) filter (m * 2 < n)::int as halved from a group by 1""")
+def map_functions(spark, d):
+    """Counts by value as maps: joined key by key, filtered, summed."""
+    c = views.table(spark, d, "customer").groupBy("c_nationkey", "c_mktsegment").agg(F.count("*").alias("n"), F.count_if(F.col("c_acctbal") > 0).alias("m"))
+    entries = lambda x: F.map_from_entries(F.array_sort(F.collect_list(F.struct("c_mktsegment", x))))
+    maps = c.groupBy("c_nationkey").agg(entries("n").alias("a"), entries("m").alias("b"))
+    change = F.map_zip_with("a", "b", lambda k, x, y: F.struct(x.alias("x"), F.coalesce(y, F.lit(0)).alias("y")))
+    total = lambda m: F.aggregate(F.map_values(m), F.lit(0).cast("long"), lambda s, x: s + x)
+    return maps.select("c_nationkey", F.array_join(F.map_keys("a"), ",").alias("values"), total("a").alias("before"), total("b").alias("after"), F.size(F.map_filter(change, lambda k, v: v["y"] * 2 < v["x"])).alias("halved"))
+
+
+@query("string_math_url", r"""select page_id, lower(regexp_extract(url, '://([^/?#]+)', 1)) as host, regexp_extract(url, '^([a-z]+):', 1) as scheme, length(html)::int as n, upper(left(url, 4)) as head, replace(url, 'example', 'x') as short,
+    round(ln(1 + length(html)), 6) as l, round(sqrt(length(html)), 6) as q, (page_id % 7)::bigint as m, lpad(page_id::varchar, 8, '0') as padded from pages""")
+def string_math_url(spark, d):
+    p = views.table(spark, d, "pages")
+    n = F.length("html")
+    return p.select("page_id", F.lower(F.parse_url("url", F.lit("HOST"))).alias("host"), F.parse_url("url", F.lit("PROTOCOL")).alias("scheme"), n.alias("n"), F.upper(F.substring("url", 1, 4)).alias("head"), F.replace("url", F.lit("example"), F.lit("x")).alias("short"), F.round(F.log1p(n), 6).alias("l"), F.round(F.sqrt(n), 6).alias("q"), F.pmod("page_id", F.lit(7)).alias("m"), F.lpad(F.col("page_id").cast("string"), 8, "0").alias("padded"))
+
+
+@query("map_py", "select c_custkey, round(c_acctbal * 0.5 + c_nationkey, 6) as x from customer")
+def map_py(spark, d):
+    """A column by a vectorised Python function of columns."""
+
+    def half(c_acctbal, c_nationkey):
+        return c_acctbal * 0.5 + c_nationkey
+
+    f = _frame(spark, d, "customer", ["c_custkey"], ["c_custkey", "c_acctbal", "c_nationkey"])
+    return f.map_py("x", half, "double")[["c_custkey", "x"]].df.withColumn("x", F.round("x", 6))
+
+
+@query("publish", "select c_mktsegment, count(*) as n from customer where c_acctbal > 0 group by 1")
+def publish(spark, d):
+    """A frame as a view that SQL users can query."""
+    f = _frame(spark, d, "customer", ["c_custkey"])
+    f[f["c_acctbal"] > 0].publish("prepscope_published")
+    return spark.sql("SELECT c_mktsegment, count(*) AS n FROM prepscope_published GROUP BY c_mktsegment")
+
+
+@query("rename_sample", "select r_regionkey as k, r_name from region")
+def rename_sample(spark, d):
+    """A sample of all rows is all rows, under new names."""
+    return _frame(spark, d, "region", ["r_regionkey"], ["r_regionkey", "r_name"]).rename({"r_regionkey": "k"}).sample(1.0).df
+
+
 @query("split_hash")
 def split_hash(spark, d):
     a, b = _frame(spark, d, "orders", ["o_orderkey"]).train_test(0.75, 3)

@@ -103,13 +103,21 @@ def w2_features(spark, d):
     return part(b.features, "train").unionAll(part(b.test, "test"))
 
 
-@query("w2_ratios", f"{views.with_views('orders_train')} " + union(*(ratio_rows(c, counts(c, "orders_train"), counts(c, "orders_train", "o_orderpriority in ('5-LOW', '2-HIGH', '3-MEDIUM')"), "q003_select") for c in ("o_orderstatus", "o_orderpriority"))))
+@query("w2_ratios", f"{views.with_views('orders_train')} " + union(*(ratio_rows(c, counts(c, "orders_train"), counts(c, "orders_train", "o_orderpriority in ('5-LOW', '2-HIGH', '3-MEDIUM')"), "q004_select") for c in ("o_orderstatus", "o_orderpriority"))))
 def w2_ratios(spark, d):
     """The modified column is measured in its original values."""
     b = pipelines.w2(spark, d)
-    train_only = Runner(b.pipe)
-    got = train_only.compared(b.frame, b.sensitive)
-    return got.withColumn("step", F.lit("q003_select"))
+    return Runner(b.pipe).compared(b.frame, b.sensitive)
+
+
+_NOW = "(select case when o_orderpriority = '3-MEDIUM' then '5-LOW' else o_orderpriority end o_orderpriority from orders_train)"
+
+
+@query("w2_ratios_current", f"{views.with_views('orders_train')} {ratio_rows('o_orderpriority', counts('o_orderpriority', 'orders_train'), counts('o_orderpriority', _NOW, chr(32).join(['o_orderpriority', 'in', chr(40) + repr('5-LOW') + ',', repr('2-HIGH') + chr(41)])), 'q004_select')}")
+def w2_ratios_current(spark, d):
+    """The modified column is measured in the values it has now."""
+    b = pipelines.w2(spark, d)
+    return Runner(b.pipe).compared(b.frame, ["o_orderpriority"], restore="current")
 
 
 _D = views.with_views("labelled_docs")
@@ -186,22 +194,35 @@ def baseline_pandas_w1(spark, d):
     return spark.createDataFrame([(r.c_mktsegment, int(r.cnt), int(r.positive)) for r in g.itertuples()], "value string, cnt long, positive long")
 
 
-def _select_counts(columns) -> str:
-    return union(*(f"select '{c}' as \"column\", cast({c} as varchar) as value, count(*) as cnt from lineitem where l_linenumber > 1 group by {c}" for c in columns))
+_W1_JOIN = "patients join histories on c_custkey = o_custkey"
+_W1_COUNTS = views.with_views("patients", "histories") + " " + union(
+    *(f"select '{step}' as step, '{c}' as \"column\", {c} as value, count(*) as cnt from {rel} group by {c}" for step, rel in (("source", "patients"), ("q002_merge", _W1_JOIN), ("q003_groupby", _W1_JOIN), ("q004_merge", _W1_JOIN), ("q007_select", f"{_W1_JOIN} where {_IN}")) for c in ("r_name", "c_mktsegment"))
+)
+
+
+def _hist_rows(spark, rows):
+    return spark.createDataFrame([(r["step"], r["column"], r["value"], r["cnt"]) for r in rows], "step string, column string, value string, cnt long")
 
 
-@query("baseline_row_annotation", _select_counts(["l_linenumber", "l_returnflag"]))
+@query("baseline_row_annotation", _W1_COUNTS)
 def baseline_row_annotation(spark, d):
-    b = pipelines.w5(spark, d, 5)
-    rows = [r for r in baselines.row_annotation.inspect(b.frame, ["l_linenumber", "l_returnflag"]) if r["step"] == b.frame.step.name]
-    return spark.createDataFrame([(r["column"], r["value"], r["cnt"]) for r in rows], "column string, value string, cnt long")
+    """The first pipeline, both columns, all steps and the source: each row's annotations visited in Python, through the aggregate too."""
+    b = pipelines.w1(spark, d)
+    return _hist_rows(spark, baselines.row_annotation.inspect(b.frame, b.sensitive))
 
 
-@query("baseline_naive_rerun", _select_counts(["l_linenumber", "l_returnflag"]))
+@query("baseline_naive_rerun", _W1_COUNTS)
 def baseline_naive_rerun(spark, d):
-    b = pipelines.w5(spark, d, 5)
-    rows, _ = baselines.naive_rerun.inspect(b.frame, ["l_linenumber", "l_returnflag"])
-    return spark.createDataFrame([(r["column"], r["value"], r["cnt"]) for r in rows], "column string, value string, cnt long")
+    """The same counts, by a query for each step and column, each of which runs its whole prefix."""
+    b = pipelines.w1(spark, d)
+    return _hist_rows(spark, baselines.naive_rerun.inspect(b.frame, b.sensitive)[0])
+
+
+@query("w1_histograms", _W1_COUNTS)
+def w1_histograms(spark, d):
+    """The same counts, in passes that share what they read."""
+    b = pipelines.w1(spark, d)
+    return Runner(b.pipe).histograms(b.frame, b.sensitive)[0]
 
 
 # ---- the other tables as carriers

@@ -54,29 +54,49 @@ def is_vector(step: Step, hidden: str) -> bool:
     return isinstance(step.df.schema[hidden].dataType, T.ArrayType)
 
 
+#: Steps that keep, drop or recompute the rows of one parent, one by one.
+_FOLDED = ("select", "dropna", "sample", "split", "assign", "project", "rename")
+
+
 class Runner:
     """mode: 'fused' (DataFrames, one query for everything), 'cte' or 'view' (SQL text, one query for each step and column).
 
-    ``materialize`` stages the steps that the policy chooses; ``barrier`` stages every step as it comes.
+    ``materialize`` stages the steps that the policy chooses ('auto': in the modes 'fused' and 'view'); ``barrier`` stages every step as it comes.
+    In 'fused' mode the policy looks at passes instead of steps: all filters and projections after a step are inspected in one pass over that step's rows,
+    and an aggregate in a pass over its input, so only a step that several passes read is staged.
+
+    Names in the session's catalogue are the pipeline's own, and last only while a query is being built.
     """
 
     def __init__(self, pipe: Pipeline, mode: str = "fused", materialize: bool | str = "auto", barrier: bool = False, fold: str = "same_source", policy: MaterialisePolicy | None = None):
         if mode not in ("fused", "cte", "view"):
             raise ValueError(mode)
         self.pipe, self.mode, self.barrier, self.fold = pipe, mode, barrier, fold
-        on = mode == "view" if materialize == "auto" else bool(materialize)
+        on = mode != "cte" if materialize == "auto" else bool(materialize)
         self.policy = policy or MaterialisePolicy(enabled=on)
         self.staged: dict[int, DataFrame] = {}
         self.queries = 0
 
     # ---- text
 
-    def _register(self, steps: Sequence[Step]) -> None:
-        for s in steps:
+    def _register(self, steps: Sequence[Step]) -> list[str]:
+        """Views that a text reads: sources, steps of foreign code, and staged steps."""
+        names = []
+
+        def view(df: DataFrame, name: str) -> None:
+            df.createOrReplaceTempView(name)
+            names.append(name)
+
+        for s in {s.id: s for s in steps}.values():
             if s.op == "read":
-                self.pipe.raw[s.id].createOrReplaceTempView(sqlgen.SOURCE_VIEW.format(s.name))
+                view(self.pipe.raw[s.id], sqlgen.SOURCE_VIEW.format(s.rel))
             elif "{opaque}" in s.sql:
-                s.df.createOrReplaceTempView(sqlgen.SOURCE_VIEW.format(s.name))
+                view(s.df, sqlgen.SOURCE_VIEW.format(s.rel))
+            if s.id in self.staged:
+                view(self.staged[s.id], s.rel)
+                if s.plain_sql:
+                    view(self.staged[s.id], s.plain_rel)
+        return names
 
     def text(self, target: Step, query: str | None = None, also: Sequence[Step] = ()) -> str | list[str]:
         """The text of a query over a step: one WITH chain, or a list of views and the query."""
@@ -88,30 +108,54 @@ class Runner:
         return sqlgen.with_chain(rel, query) if self.mode != "view" else [*sqlgen.views(rel), query]
 
     def sql(self, target: Step, query: str | None = None, also: Sequence[Step] = ()) -> DataFrame:
-        self._register(self.pipe.steps.reachable(target) + [x for s in also for x in self.pipe.steps.reachable(s)])
+        names = self._register(self.pipe.steps.reachable(target) + [x for s in also for x in self.pipe.steps.reachable(s)])
         text = self.text(target, query, also)
-        for line in text[:-1] if isinstance(text, list) else ():
-            self.pipe.spark.sql(line)
-        return self.pipe.spark.sql(text[-1] if isinstance(text, list) else text)
+        try:
+            if isinstance(text, list):
+                for line in text[:-1]:
+                    names.append(line.split()[5])
+                    self.pipe.spark.sql(line)
+                text = text[-1]
+            return self.pipe.spark.sql(text)
+        finally:  # the query is resolved by now
+            for n in reversed(names):
+                self.pipe.spark.catalog.dropTempView(n)
+
+    def inspection_text(self, frame: TrackedFrame, columns: Sequence[str], steps: str = "row_changing") -> dict[tuple[str, str], str | list[str]]:
+        """(step, column) -> text of the histogram that would run; nothing runs."""
+        where, out = self._sources(columns), {}
+        for c in columns:
+            src = where[c]
+            out["source", c] = self.text(src, sqlgen.source_histogram(src, c))
+        for s, cs in self._seen(frame.step, columns, steps):
+            for c in cs:
+                out[s.name, c] = self.text(s, sqlgen.histogram(s, c, where[c], is_vector), also=[where[c]])
+        return out
 
     # ---- staging
 
+    def _stage(self, s: Step) -> None:
+        if s.id not in self.staged:
+            self.staged[s.id] = sources.stage(self._current(s), s.name)
+            self.queries += 1
+
+    def _current(self, s: Step) -> DataFrame:
+        """A step with its hidden columns, on top of what is staged."""
+        if s.id in self.staged:
+            return self.staged[s.id]
+        if self.mode == "fused" and self.fold == "same_source" and not any(x.id in self.staged for x in self.pipe.steps.reachable(s)):
+            return s.df
+        return self.sql(s, sqlgen.select(s, hidden=True))
+
     def prepare(self, targets: Sequence[Step]) -> None:
         chosen = [s for t in targets for s in self.pipe.steps.reachable(t) if s.op != "read"] if self.barrier else self.policy.choose(self.pipe, targets)
         for s in sorted(set(chosen), key=lambda s: s.id):  # early ones first, as later ones read them
-            if s.id in self.staged:
-                continue
-            if self.mode == "fused":
-                continue
-            got = sources.stage(self.sql(s, sqlgen.select(s, hidden=True)), s.name)
-            got.createOrReplaceTempView(s.name)
-            self.staged[s.id] = got
-            self.queries += 1
+            self._stage(s)
 
     # ---- results
 
     def final(self, frame: TrackedFrame) -> DataFrame:
-        if self.mode == "fused" and self.fold == "same_source":
+        if self.mode == "fused" and self.fold == "same_source" and not self.barrier:
             return frame.df
         self.prepare([frame.step])
         return self.sql(frame.step)
@@ -128,39 +172,33 @@ class Runner:
             out[c] = self.pipe.origin[s.source]
         return out
 
-    def histograms(self, frame: TrackedFrame, columns: Sequence[str], steps: str = "row_changing") -> tuple[DataFrame, list[str]]:
-        """(step, column, value, cnt) of the sources (as step 'source') and of every inspected step; and the steps' names in order."""
-        where, chosen = self._sources(columns), self.row_changing(frame.step, steps)
-        own = {c: self.pipe.found[c].source for c in columns}
-        seen = [(s, [c for c in columns if own[c] in s.tids or c in s.carried]) for s in chosen]
+    def _seen(self, target: Step, columns: Sequence[str], steps: str) -> list[tuple[Step, list[str]]]:
+        """The steps to inspect, with the columns that can be seen at each."""
+        found = self.pipe.found
+        return [(s, [c for c in columns if found[c].source in s.tids or c in s.carried]) for s in self.row_changing(target, steps)]
+
+    def histograms(self, frame: TrackedFrame, columns: Sequence[str], steps: str = "row_changing", restore: str = "original") -> tuple[DataFrame, list[str]]:
+        """(step, column, value, cnt) of the sources (as step 'source') and of every inspected step; and the steps' names in order.
+
+        ``restore``: values of a column that the pipeline still has and may have changed: 'original' ones, or 'current' ones where there are any ('auto' says the same).
+        """
+        if restore not in ("original", "current", "auto"):
+            raise ValueError(restore)
+        where, seen = self._sources(columns), self._seen(frame.step, columns, steps)
         order = [s.name for s, cs in seen if cs]
         self.tracked = {s.name: cs for s, cs in seen if cs}
-        parts: list[DataFrame] = []
-        if self.mode == "fused":
-            for src in {where[c].id: where[c] for c in columns}.values():
-                parts.append(ratios.histogram(src.df, [c for c in columns if where[c] is src], "source"))
-            for s, cs in seen:
-                plain = {c: F.col(s.carried[c]) for c in cs if c in s.carried and not is_vector(s, s.carried[c])}
-                for source in {own[c] for c in plain}:
-                    group = {c: h for c, h in plain.items() if own[c] == source}
-                    t = s.tids.get(source)
-                    df = s.df.where(F.col(t.column).isNotNull()) if t and t.kind == "scalar" and not isinstance(s.df.schema[t.column].dataType, T.StructType) else s.df
-                    parts.append(ratios.histogram(df, group, s.name))
-                from .inspect import restore
-
-                vectors = {c: s.carried[c] for c in cs if c in s.carried and is_vector(s, s.carried[c])}
-                if vectors:
-                    parts.append(restore.by_vector(s.df, vectors, s.name))
-                for c in cs:
-                    if c not in s.carried:
-                        t, o = s.tids[own[c]], where[c]
-                        by = restore.by_unnest if t.kind == "array" else restore.by_join
-                        parts.append(by(s.df, t.column, o.df, o.tids[own[c]].column, [c], s.name))
+        if restore != "original":
+            parts = [self._by_step(s, [c for c in cs if c not in s.columns or s.op == "groupby"]) for s, cs in seen]
+            parts = [p for own in parts for p in own]
+            parts += [ratios.histogram(self._current(s), now, s.name) for s, cs in seen if (now := [c for c in cs if c in s.columns and s.op != "groupby"])]
+            parts += [ratios.histogram(src.df, [c for c in columns if where[c] is src], "source") for src in {where[c].id: where[c] for c in columns}.values()]
             return reduce(DataFrame.unionAll, parts), order
+        if self.mode == "fused":
+            return self._fused(columns, where, seen), order
+        parts = []
         self.prepare([s for s, cs in seen if cs for _ in cs])
         for c in columns:
-            src = where[c]
-            parts.append(self.sql(src, f"SELECT 'source' AS step, '{c}' AS `column`, CAST(`{c}` AS STRING) AS value, count(1) AS cnt FROM {src.name} GROUP BY CAST(`{c}` AS STRING)"))
+            parts.append(self.sql(where[c], sqlgen.source_histogram(where[c], c)))
             self.queries += 1
         for s, cs in seen:
             for c in cs:
@@ -168,17 +206,130 @@ class Runner:
                 self.queries += 1
         return reduce(DataFrame.unionAll, parts), order
 
-    def compared(self, frame: TrackedFrame, columns: Sequence[str], baseline: str = "source", steps: str = "row_changing", keep: str = "original") -> DataFrame:
+    def _by_step(self, s: Step, columns: Sequence[str]) -> list[DataFrame]:
+        """Histograms of one step, in queries of its own."""
+        from .inspect import restore
+
+        parts, now = [], self._current(s)
+        own = {c: self.pipe.found[c].source for c in columns}
+        plain = {c: s.carried[c] for c in columns if c in s.carried and not is_vector(s, s.carried[c])}
+        for source in dict.fromkeys(own[c] for c in plain):
+            t = s.tids.get(source)
+            df = now.where(F.col(f"`{t.column}`").isNotNull()) if t and t.kind == "scalar" else now
+            parts.append(ratios.histogram(df, {c: h for c, h in plain.items() if own[c] == source}, s.name))
+        vectors = {c: s.carried[c] for c in columns if c in s.carried and is_vector(s, s.carried[c])}
+        if vectors:
+            parts.append(restore.by_vector(now, vectors, s.name))
+        for c in columns:
+            if c not in s.carried:
+                t, o = s.tids[own[c]], self.pipe.origin[own[c]]
+                by = restore.by_unnest if t.kind == "array" else restore.by_join
+                parts.append(by(now, t.column, o.df, o.tids[own[c]].column, [c], s.name))
+        return parts
+
+    # ---- one pass for many steps
+
+    def _scalar(self, s: Step, columns: Sequence[str]) -> bool:
+        return all(c in s.carried and not is_vector(s, s.carried[c]) for c in columns)
+
+    def _node(self, s: Step, columns: Sequence[str]) -> Step | None:
+        """The step on whose rows ``s`` can be counted: itself, or for an aggregate its input, as every input row is in one group."""
+        node = s.parents[0] if s.op == "groupby" else s
+        return node if self._scalar(node, columns) else None
+
+    def _way(self, s: Step) -> list[Step]:
+        """From the nearest step that is not folded to ``s``."""
+        out = [s]
+        while out[-1].op in _FOLDED and len(out[-1].parents) == 1:
+            out.append(out[-1].parents[0])
+        return out[::-1]
+
+    def _fused(self, columns: Sequence[str], where: dict[str, Step], seen: list[tuple[Step, list[str]]]) -> DataFrame:
+        ways: dict[int, list[Step]] = {}
+        own: dict[int, list[tuple[Step, list[str]]]] = {}  # node -> what is counted on its rows
+        apart: list[tuple[Step, list[str]]] = []
+        for s, cs in seen:
+            node = self._node(s, cs) if cs else None
+            if node is not None:
+                ways[node.id] = self._way(node)
+                own.setdefault(node.id, []).append((s, cs))
+            elif cs:
+                apart.append((s, cs))
+        for c in columns:
+            ways.setdefault(where[c].id, [where[c]])
+        passes: list[list[Step]] = []  # a way that is the start of a longer one is in that one's pass
+        for w in sorted(ways.values(), key=len, reverse=True):
+            if not any(x[: len(w)] == w for x in passes):
+                passes.append(w)
+        passes.sort(key=lambda w: w[-1].id)
+        anchors = [w[0] for w in passes] + [s for s, _ in apart]
+        self.prepare(anchors)
+        done: set[int] = set()
+        parts = []
+        for w in passes:
+            parts += self._pass(w, own, [c for c in columns if where[c] is w[0]], done)
+        for s, cs in apart:
+            parts += self._by_step(s, cs)
+        return reduce(DataFrame.unionAll, parts)
+
+    def _pass(self, way: list[Step], own: dict[int, list[tuple[Step, list[str]]]], source_columns: list[str], done: set[int]) -> list[DataFrame]:
+        """One scan for all that is counted on the way: a filter becomes a flag that holds while all filters so far do."""
+        df, alive, made = self._current(way[0]), None, 0
+        counted: list[tuple[str, list[str], str | None]] = []
+        hidden: dict[str, str] = {}
+
+        def flag(cond: Column) -> str:
+            nonlocal df, made
+            name = f"__flag{made}"
+            made += 1
+            df = df.withColumn(name, F.coalesce(cond if alive is None else F.when(F.col(alive), cond), F.lit(False)))
+            return name
+
+        for s in way:
+            if s is not way[0]:
+                flags = [c for c in df.columns if c.startswith("__flag")]
+                keep = [F.col(f"`{t.column}`") for t in s.tids.values()] + [F.col(f"`{h}`") for h in s.carried.values()] + [F.col(f) for f in flags]
+                if s.cond is not None:
+                    alive = flag(F.expr(s.cond))
+                elif s.op == "assign":  # not evaluated on rows that are gone
+                    for c, tree in s.trees.items():
+                        value = F.expr(tree.sql(self.pipe.null_logic))
+                        df = df.withColumn(c, value if alive is None else F.when(F.col(alive), value))
+                elif s.op == "rename":
+                    df = df.withColumnsRenamed(s.renamed)
+                else:
+                    df = df.select(*(F.col(f"`{c}`") for c in s.columns), *keep)
+            if s.id in done:
+                continue
+            done.add(s.id)
+            if source_columns and s is way[0]:
+                counted.append(("source", source_columns, None))
+                hidden |= {c: s.carried.get(c, c) for c in source_columns}
+            for x, cs in own.get(s.id, ()):
+                mark = alive
+                if x is not s and x.dropna:
+                    mark = flag(reduce(Column.__and__, [F.col(f"`{k}`").isNotNull() for k in x.keys]))
+                counted.append((x.name, cs, mark))
+                hidden |= {c: s.carried[c] for c in cs}
+        if not counted:
+            return []
+        guards = {}
+        for c in hidden:
+            t = way[-1].tids.get(self.pipe.found[c].source)
+            guards[c] = t.column if t and t.kind == "scalar" and way[0].op != "read" else None
+        return [ratios.histogram_of_steps(df, hidden, counted, guards)]
+
+    def compared(self, frame: TrackedFrame, columns: Sequence[str], baseline: str = "source", steps: str = "row_changing", keep: str = "original", restore: str = "original") -> DataFrame:
         """Every inspected step against the source, or the step before."""
-        hist, order = self.histograms(frame, columns, steps)
-        return ratios.compare_steps(sources.stage(hist, "histograms"), "source", baseline, order, keep, self.tracked)
+        hist, order = self.histograms(frame, columns, steps, restore)
+        return ratios.compare_steps(hist, "source", baseline, order, keep, self.tracked)
 
-    def run(self, frame: TrackedFrame, checks: Sequence[Any] = (), columns: Sequence[str] = (), steps: str = "row_changing") -> RunResult:
+    def run(self, frame: TrackedFrame, checks: Sequence[Any] = (), columns: Sequence[str] = (), steps: str = "row_changing", restore: str = "original") -> RunResult:
         """Inspect, then check.  The driver receives steps x values rows, once."""
         columns = list(dict.fromkeys([*columns, *(c for k in checks if isinstance(k, BiasCheck) for c in k.columns)]))
         result = RunResult(PipelineDag(self.pipe.steps))
         if columns:
-            hist, order = self.histograms(frame, columns, steps)
+            hist, order = self.histograms(frame, columns, steps, restore)
             rows = [r.asDict() for r in hist.collect()]
             result.histograms = rows
             result.compared = compare_rows(rows, order, self.tracked)

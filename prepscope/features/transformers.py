@@ -7,20 +7,58 @@ earlier ones make, as an expression, so it belongs to the next level.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Mapping, Sequence
 from copy import deepcopy
+from functools import reduce
 from typing import Any
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..operators.frame import TrackedFrame
 from ..plans.expr import Expr, literal, quote
+from ..sources import stage
 
 #: One-hot vectors beyond this many categories are refused; join a category table instead.
 MAX_CATEGORIES = 10_000
 
 
+def value_counts(df: DataFrame, e: str) -> DataFrame:
+    """(v, n): how often each value is there; nulls are left out."""
+    return df.select(F.expr(e).alias("v")).where("v IS NOT NULL").groupBy("v").agg(F.count("*").alias("n"))
+
+
+def quantiles(df: DataFrame, e: str, shares: Sequence[float]) -> list[float | None]:
+    """Exact quantiles, between neighbours by the share of the way; no task sees more than a range of the different values.
+
+    Values are counted, the counts written in ranges, and from the ranges' totals, one row each, it is clear which ranges hold the wanted rows.
+    """
+    spread = stage(value_counts(df, f"CAST({e} AS DOUBLE)").repartitionByRange("v").sortWithinPartitions("v").withColumn("part", F.spark_partition_id()), "value_counts")
+    totals = sorted(spread.groupBy("part").agg(F.sum("n").alias("n")).collect())
+    rows = sum(r.n for r in totals)
+    if not rows:
+        return [None] * len(shares)
+    wanted = sorted({i for q in shares for i in (math.floor((rows - 1) * q), math.ceil((rows - 1) * q))})
+    starts, at, hit = [], 0, []
+    for r in totals:
+        if any(at <= i < at + r.n for i in wanted):
+            starts.append((r.part, at))
+            hit.append(r.part)
+        at += r.n
+    offsets = F.broadcast(df.sparkSession.createDataFrame(starts, "part int, at long"))
+    upto = F.sum("n").over(Window.partitionBy("part").orderBy("v").rowsBetween(Window.unboundedPreceding, 0))
+    run = spread.where(F.col("part").isin(hit)).withColumn("upto", upto).join(offsets, "part").select("v", (F.col("at") + F.col("upto") - F.col("n")).alias("lo"), (F.col("at") + F.col("upto")).alias("hi"))
+    found = run.where(reduce(lambda a, b: a | b, [(F.col("lo") <= i) & (F.col("hi") > i) for i in wanted])).collect()  # at most two rows a quantile
+    value = {i: next(r.v for r in found if r.lo <= i < r.hi) for i in wanted}
+    out = []
+    for q in shares:
+        place = (rows - 1) * q
+        a, b = math.floor(place), math.ceil(place)
+        out.append(value[a] if a == b else value[a] * (b - place) + value[b] * (place - a))
+    return out
+
+
 class Transformer:
     #: number of values it puts out (None: one scalar)
     width: int | None = None
@@ -28,6 +66,10 @@ class Transformer:
     def stats(self, e: str) -> dict[str, str]:
         return {}
 
+    def gather(self, df: DataFrame, e: str) -> dict[str, Any]:
+        """Statistics that no aggregate of fixed size gives: queries of their own, grouped by value first."""
+        return {}
+
     def learn(self, got: Mapping[str, Any]) -> None:
         pass
 
@@ -51,9 +93,15 @@ class Imputer(Transformer):
         self.strategy, self.value, self.approximate = strategy, fill, approximate
 
     def stats(self, e: str) -> dict[str, str]:
-        if self.strategy == "constant":
-            return {}
-        return {"v": {"most_frequent": f"mode({e}, true)", "mean": f"avg({e})", "median": f"percentile_approx({e}, 0.5, 10000)" if self.approximate else f"median({e})"}[self.strategy]}
+        if self.strategy == "mean":
+            return {"v": f"avg({e})"}
+        return {"v": f"percentile_approx({e}, 0.5, 10000)"} if self.strategy == "median" and self.approximate else {}
+
+    def gather(self, df: DataFrame, e: str) -> dict[str, Any]:
+        if self.strategy == "most_frequent":
+            top = value_counts(df, e).orderBy(F.col("n").desc(), "v").limit(1).collect()
+            return {"v": top[0].v if top else None}
+        return {"v": quantiles(df, e, [0.5])[0]} if self.strategy == "median" and not self.approximate else {}
 
     def learn(self, got: Mapping[str, Any]) -> None:
         if "v" in got:
@@ -73,7 +121,11 @@ class OneHot(Transformer):
         self.handle_unknown, self.null_as, self.categories = handle_unknown, null_as, []
 
     def stats(self, e: str) -> dict[str, str]:
-        return {"c": f"array_sort(collect_set({e}))", "n": f"count_if({e} IS NULL)"}
+        return {"n": f"count_if({e} IS NULL)"}
+
+    def gather(self, df: DataFrame, e: str) -> dict[str, Any]:
+        """One category more than allowed is enough to refuse."""
+        return {"c": sorted(r.v for r in df.select(F.expr(e).alias("v")).where("v IS NOT NULL").distinct().limit(MAX_CATEGORIES + 1).collect())}
 
     def learn(self, got: Mapping[str, Any]) -> None:
         self.categories = list(got["c"])
@@ -111,7 +163,8 @@ class Scaler(Transformer):
 class KBins(Transformer):
     """Bins of equal width between the fitted minimum and maximum, or by quantiles; values outside go to the end bins, null stays null."""
 
-    def __init__(self, k: int, encode: str = "ordinal", strategy: str = "uniform"):
+    def __init__(self, k: int, encode: str = "ordinal", strategy: str = "uniform", approximate: bool = False):
+        self.approximate = approximate
         if encode not in ("ordinal", "onehot") or strategy not in ("uniform", "quantile"):
             raise ValueError((encode, strategy))
         self.k, self.encode, self.strategy = k, encode, strategy
@@ -119,12 +172,15 @@ class KBins(Transformer):
 
     def stats(self, e: str) -> dict[str, str]:
         if self.strategy == "quantile":
-            return {"q": f"percentile({e}, array({', '.join(literal(i / self.k) for i in range(1, self.k))}))"}
+            return {"q": f"percentile_approx({e}, array({', '.join(literal(i / self.k) for i in range(1, self.k))}), 10000)"} if self.approximate else {}
         return {"lo": f"CAST(min({e}) AS DOUBLE)", "hi": f"CAST(max({e}) AS DOUBLE)"}
 
+    def gather(self, df: DataFrame, e: str) -> dict[str, Any]:
+        return {"q": quantiles(df, e, [i / self.k for i in range(1, self.k)])} if self.strategy == "quantile" and not self.approximate else {}
+
     def learn(self, got: Mapping[str, Any]) -> None:
         if self.strategy == "quantile":
-            self.edges = [float(x) for x in got["q"] or []]
+            self.edges = [float(x) for x in got["q"] or [] if x is not None]
         else:
             self.lo = float(got["lo"] if got["lo"] is not None else 0.0)
             self.step = (float(got["hi"] if got["hi"] is not None else 0.0) - self.lo) / self.k
@@ -182,8 +238,10 @@ class FitPlan:
             self.queries += 1
             for t, k, name in where:
                 got[id(t)][k] = row[name]
-        for t, _ in wanted:
-            t.learn(got[id(t)])
+        for t, e in wanted:
+            more = t.gather(self.df, e)
+            self.queries += bool(more)
+            t.learn(got[id(t)] | more)
 
 
 class ColumnMap:

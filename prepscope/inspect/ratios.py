@@ -40,6 +40,32 @@ def histogram(df: DataFrame, cols: Sequence[str] | Mapping[str, Column | str], s
     return got.select(F.lit(step).alias("step"), pick(lambda n: F.lit(names[n])).alias("column"), pick(lambda n: keys[n].cast("string")).alias("value"), "cnt")
 
 
+def histogram_of_steps(df: DataFrame, cols: Mapping[str, str], steps: Sequence[tuple[str, Sequence[str], str | None]], guards: Mapping[str, str | None]) -> DataFrame:
+    """(step, column, value, cnt) of several steps whose rows are rows of ``df``, from one pass.
+
+    ``cols``: reported name -> carrying column; ``steps``: (name, columns to count, column that is true for the step's rows, or None for all);
+    ``guards``: reported name -> identifier that must not be null for a row to count.
+    """
+    names, kinds = list(cols), list(dict.fromkeys(guards.get(c) for c in cols))
+    flags = list(dict.fromkeys(f for _, _, f in steps if f))
+    flat = df.select(*(F.col(f"`{h}`").alias(f"__v{n}") for n, h in enumerate(cols.values())), *flags, *(F.col(f"`{g}`").isNotNull().alias(f"__g{n}") for n, g in enumerate(kinds) if g))
+
+    def count(flag: str | None, kind: str | None) -> Column:
+        tests = ([F.col(flag)] if flag else []) + ([F.col(f"__g{kinds.index(kind)}")] if kind else [])
+        return F.count_if(reduce(Column.__and__, tests)) if tests else F.count("*")
+
+    aggs = [count(f, g).cast("long").alias(f"__c{n}_{m}") for n, (_, _, f) in enumerate(steps) for m, g in enumerate(kinds)]
+    keys = [F.col(f"__v{n}") for n in range(len(names))]
+    if len(names) == 1:
+        got = flat.groupBy("__v0").agg(*aggs).withColumn("__at", F.lit(0))
+    else:
+        full = (1 << len(names)) - 1
+        got = flat.groupingSets([[k] for k in keys], *keys).agg(*aggs, F.grouping_id().alias("__gid"))
+        got = got.withColumn("__at", reduce(lambda acc, n: F.when(F.col("__gid") == full - (1 << (len(names) - 1 - n)), n).otherwise(acc), range(len(names)), F.lit(None).cast("int")))
+    each = [F.struct(F.lit(s).alias("step"), F.lit(c).alias("column"), keys[names.index(c)].cast("string").alias("value"), F.col(f"__c{n}_{kinds.index(guards.get(c))}").alias("cnt"), F.lit(names.index(c)).alias("at")) for n, (s, cs, _) in enumerate(steps) for c in cs]
+    return got.select(F.explode(F.filter(F.array(*each), lambda x: (x["at"] == F.col("__at")) & (x["cnt"] > 0))).alias("x")).select("x.step", "x.column", "x.value", "x.cnt")
+
+
 def histogram_by_unpivot(df: DataFrame, cols: Sequence[str] | Mapping[str, Column | str], step: str = "") -> DataFrame:
     """The same by exploding each row into (column, value) pairs of text; works for any number of columns, at a higher cost per row."""
     each = F.explode(F.array(*(F.struct(F.lit(n).alias("column"), c.cast("string").alias("value")) for n, c in _named(cols).items())))
@@ -67,47 +93,36 @@ def compare(before: DataFrame, after: DataFrame, sign: str = "after_minus_before
     """
     if sign not in ("after_minus_before", "before_minus_after") or keep not in ("original", "all"):
         raise ValueError("sign or keep")
-    b = before.groupBy("column", "value").agg(F.sum("cnt").alias("cb"))
-    a = after.groupBy("column", "value").agg(F.sum("cnt").alias("ca"))
-    a = a.select(F.col("column").alias("__c"), F.col("value").alias("__v"), "ca")
-    on = (F.col("column") == F.col("__c")) & F.col("value").eqNullSafe(F.col("__v"))
-    both = b.join(a, on, "full")
-    both = both.select(F.coalesce("column", "__c").alias("column"), F.when(F.col("column").isNotNull(), F.col("value")).otherwise(F.col("__v")).alias("value"), F.coalesce("cb", F.lit(0)).cast("long").alias("cnt_before"), F.coalesce("ca", F.lit(0)).cast("long").alias("cnt_after"), F.col("column").isNotNull().alias("__old"))
-    return _changes(both, ["column"], 1 if sign == "after_minus_before" else -1, keep)
+    both = reduce(DataFrame.unionAll, [h.select(F.lit(n).alias("step"), "column", "value", "cnt") for n, h in (("before", before), ("after", after))])
+    out = compare_steps(both, "before", "source", ["after"], keep).drop("step")
+    return out if sign == "after_minus_before" else out.withColumn("change", -F.col("change"))
 
 
 def compare_steps(hist: DataFrame, source: str, baseline: str = "source", order: Sequence[str] = (), keep: str = "original", tracked: Mapping[str, Sequence[str]] | None = None) -> DataFrame:
     """Every step of a histogram table against the source step, or the step before it: adds column ``step`` to ``compare``.
 
-    The table holds steps x values rows and is read twice, so give one that is staged or cheap.  ``order`` lists the steps.
+    One aggregate brings the counts of all steps side by side, value by value; totals are one row a step and column, and broadcast.  ``order`` lists the steps.
     ``tracked`` names the columns that can be seen at each step; a column is not compared at steps where it cannot, and the step before is the last
     one where it could.  Without it, every column counts as seen at every step.
     """
     pairs: list[tuple[str | None, str, str]] = []
-    columns = list(dict.fromkeys(c for cs in tracked.values() for c in cs)) if tracked is not None else [None]
-    for c in columns:
+    for c in list(dict.fromkeys(c for cs in tracked.values() for c in cs)) if tracked is not None else [None]:
         base = source
         for s in order:
             if tracked is None or c in tracked.get(s, ()):
                 pairs.append((c, base, s))
                 base = s if baseline == "previous" else source
-    spark = hist.sparkSession
-    links = F.broadcast(spark.createDataFrame(pairs, "__pc string, __base string, __step string"))  # steps x columns rows
-    mine = F.col("__pc").isNull() | (F.col("__pc") == F.col("column"))
-    b = hist.join(links, (F.col("step") == F.col("__base")) & mine).groupBy("__step", "column", "value").agg(F.sum("cnt").alias("cb"))
-    a = hist.join(links, (F.col("step") == F.col("__step")) & mine).groupBy("__step", "column", "value").agg(F.sum("cnt").alias("ca"))
-    a = a.select(F.col("__step").alias("__s"), F.col("column").alias("__c"), F.col("value").alias("__v"), "ca")
-    both = b.join(a, (F.col("__step") == F.col("__s")) & (F.col("column") == F.col("__c")) & F.col("value").eqNullSafe(F.col("__v")), "full")
-    old = F.col("column").isNotNull()
-    both = both.select(F.coalesce("__step", "__s").alias("step"), F.coalesce("column", "__c").alias("column"), F.when(old, F.col("value")).otherwise(F.col("__v")).alias("value"), F.coalesce("cb", F.lit(0)).cast("long").alias("cnt_before"), F.coalesce("ca", F.lit(0)).cast("long").alias("cnt_after"), old.alias("__old"))
-    return _changes(both, ["step", "column"], 1, keep)
-
-
-def _changes(both: DataFrame, part: Sequence[str], sign: int, keep: str) -> DataFrame:
-    w = Window.partitionBy(*part)
-    for side in ("before", "after"):
-        total = F.sum(f"cnt_{side}").over(w)
-        both = both.withColumn(f"ratio_{side}", F.when(total > 0, F.col(f"cnt_{side}").cast("double") / F.nullif(total, F.lit(0))).otherwise(F.lit(0.0)))
-    change = F.col("ratio_after") - F.col("ratio_before")
-    both = both.withColumn("change", change if sign > 0 else -change)
-    return (both if keep == "all" else both.where("__old")).drop("__old")
+    if not pairs:
+        return hist.sparkSession.createDataFrame([], "step string, column string, value string, cnt_before long, cnt_after long, ratio_before double, ratio_after double, change double")
+    at = {s: f"c{n}" for n, s in enumerate([source, *order])}
+    wide = hist.groupBy("column", "value").agg(*(F.sum(F.when(F.col("step") == s, F.col("cnt"))).alias(c) for s, c in at.items()))
+    each = F.array(*(F.struct(F.lit(s).alias("step"), F.lit(c).cast("string").alias("of"), F.col(at[base]).alias("cb"), F.col(at[s]).alias("ca")) for c, base, s in pairs))
+    mine = lambda x: (x["of"].isNull() | (x["of"] == F.col("column"))) & (x["cb"].isNotNull() | x["ca"].isNotNull())
+    long = wide.select("column", "value", F.explode(F.filter(each, mine)).alias("x")).select("x.step", "column", "value", "x.cb", "x.ca")
+    totals = F.broadcast(long.groupBy("step", "column").agg(F.sum("cb").alias("tb"), F.sum("ca").alias("ta")))  # steps x columns rows
+    both = long.join(totals, ["step", "column"])
+    zero = lambda c: F.coalesce(c, F.lit(0)).cast("long")
+    ratio = lambda c, t: F.when(F.col(t) > 0, zero(c).cast("double") / F.nullif(F.col(t), F.lit(0))).otherwise(F.lit(0.0))
+    out = both.select("step", "column", "value", zero("cb").alias("cnt_before"), zero("ca").alias("cnt_after"), ratio("cb", "tb").alias("ratio_before"), ratio("ca", "ta").alias("ratio_after"), F.col("cb").isNotNull().alias("__old"))
+    out = out.withColumn("change", F.col("ratio_after") - F.col("ratio_before"))
+    return (out if keep == "all" else out.where("__old")).drop("__old")

@@ -7,6 +7,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..sources import stage
 from .ratios import histogram
 
 
@@ -17,6 +18,13 @@ def by_join(current: DataFrame, tid: str, source: DataFrame, source_tid: str, co
     return histogram(left.join(right, F.col("__t") == F.col("__u")), cols, step)
 
 
+def by_buckets(current: DataFrame, tid: str, source: DataFrame, source_tid: str, cols: Sequence[str], step: str = "", buckets: int = 64) -> DataFrame:
+    """``by_join`` for identifiers that are joined again and again: both sides are written in buckets of the identifier once, and no join shuffles."""
+    left = stage(current.select(F.col(f"`{tid}`").alias("__t")), "restore_current", "__t", buckets)
+    right = stage(source.select(F.col(f"`{source_tid}`").alias("__u"), *(F.col(f"`{c}`") for c in cols)), "restore_source", "__u", buckets)
+    return histogram(left.join(right.hint("merge"), F.col("__t") == F.col("__u")), cols, step)
+
+
 def by_unnest(aggregated: DataFrame, tids: str, source: DataFrame, source_tid: str, cols: Sequence[str], step: str = "") -> DataFrame:
     """Explode the identifier arrays of an aggregate, then join."""
     return by_join(aggregated.select(F.explode(F.col(f"`{tids}`")).alias("__x")), "__x", source, source_tid, cols, step)

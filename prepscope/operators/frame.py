@@ -46,6 +46,10 @@ class Pipeline:
         self.found: dict[str, SensitiveColumn] = {}
         self.origin: dict[str, Step] = {}
         self.raw: dict[int, DataFrame] = {}
+        #: a frame with one column more -> the frame whose rows and columns it has besides
+        self.twins: dict[int, Step] = {}
+        #: sources whose identifier is the row's position, 0 to n - 1
+        self.dense: set[str] = set()
 
     # ---- sources
 
@@ -70,10 +74,15 @@ class Pipeline:
     def read_parquet(self, path: str, name: str, key: list[str] | None = None) -> TrackedFrame:
         if key:
             return self.source(sources.read_parquet(self.spark, path), name, key)
+        self.dense.add(name)
         return self.source(tids.by_file(self.spark, path, name), name)
 
-    def read_csv(self, path: str, name: str, **options) -> TrackedFrame:
+    def read_csv(self, path: str, name: str, staged: bool = False, **options) -> TrackedFrame:
+        """With ``staged``, the text is parsed once, into Parquet files whose row positions are the identifiers."""
         df = sources.read_csv(self.spark, path, **options)
+        if staged:
+            self.dense.add(name)
+            return self.source(tids.by_file(self.spark, sources.stage_path(df, f"csv_{name}"), name), name)
         position = sources.detect_position_column(df)
         return self.source(df, name, [position] if position else None)
 
@@ -85,8 +94,8 @@ class Pipeline:
         self.registry.put(frame, step)
         return frame
 
-    def add(self, op: str, parents: tuple[Step, ...], df: DataFrame, sql: str, columns: Sequence[str], found: dict[str, Tid], carried: dict[str, str], row_changing: bool = False, trees: dict | None = None) -> TrackedFrame:
-        step = self.steps.append(op, parents, df, sql, columns=tuple(columns), tids=found, carried=carried, row_changing=row_changing, code=self.locate(), trees=trees or {})
+    def add(self, op: str, parents: tuple[Step, ...], df: DataFrame, sql: str, columns: Sequence[str], found: dict[str, Tid], carried: dict[str, str], row_changing: bool = False, trees: dict | None = None, **more) -> TrackedFrame:
+        step = self.steps.append(op, parents, df, sql, columns=tuple(columns), tids=found, carried=carried, row_changing=row_changing, code=self.locate(), trees=trees or {}, **more)
         return self._frame(step)
 
 
@@ -227,6 +236,15 @@ class TrackedColumn:
     def apply_sql(self, fn: str, *args: Any) -> TrackedColumn:
         return TrackedColumn(self.frame, Expr("fn", (fn, self.expr, *(as_expr(a) for a in args))))
 
+    def rlike(self, pattern: str) -> TrackedColumn:
+        return TrackedColumn(self.frame, Expr("sql", (f"coalesce({self.expr.sql()} RLIKE {literal(pattern)}, FALSE)",)))
+
+    def startswith(self, text: str) -> TrackedColumn:
+        return self.apply_sql("startswith", text).fillna(False)
+
+    def contains(self, text: str) -> TrackedColumn:
+        return self.apply_sql("contains", text).fillna(False)
+
     def like(self, pattern: str) -> TrackedColumn:
         return TrackedColumn(self.frame, Expr("sql", (f"coalesce({self.expr.sql()} LIKE {literal(pattern)}, FALSE)",)))
 
@@ -248,7 +266,7 @@ class TrackedGroups:
 AGGREGATES = {
     "count": "count({c})", "size": "count(1)", "sum": "coalesce(sum({c}), 0)", "mean": "avg({c})", "min": "min({c})", "max": "max({c})",
     "median": "median({c})", "nunique": "count(DISTINCT {c})", "std_pop": "stddev_pop({c})", "std_samp": "stddev_samp({c})", "var_pop": "var_pop({c})", "var_samp": "var_samp({c})",
-    "first": "min_by({c}, {t})", "last": "max_by({c}, {t})", "mode": "mode({c}, true)", "skew": "skewness({c})", "kurt": "kurtosis({c})",
+    "approx_nunique": "approx_count_distinct({c})", "first": "min_by({c}, {t})", "last": "max_by({c}, {t})", "mode": "mode({c}, true)", "skew": "skewness({c})", "kurt": "kurtosis({c})",
 }
 
 
@@ -261,7 +279,8 @@ class TrackedFrame:
     @property
     def df(self) -> DataFrame:
         """Visible columns only."""
-        return self.step.df.select(*(F.col(quote(c)) for c in self.step.columns))
+        whole = self.step.df if self.step.plain is None else self.step.plain
+        return whole.select(*(F.col(quote(c)) for c in self.step.columns))
 
     @property
     def columns(self) -> list[str]:
@@ -271,9 +290,13 @@ class TrackedFrame:
     def schema(self) -> T.StructType:
         return self.df.schema
 
-    def _next(self, op: str, df: DataFrame, sql: str, columns: Sequence[str] | None = None, row_changing: bool = False, found=None, carried=None, parents=None, trees=None) -> TrackedFrame:
+    def _next(self, op: str, df: DataFrame, sql: str, columns: Sequence[str] | None = None, row_changing: bool = False, found=None, carried=None, parents=None, trees=None, **more) -> TrackedFrame:
         s = self.step
-        return self.pipe.add(op, parents or (s,), df, sql, s.columns if columns is None else columns, s.tids if found is None else found, s.carried if carried is None else carried, row_changing, trees)
+        return self.pipe.add(op, parents or (s,), df, sql, s.columns if columns is None else columns, s.tids if found is None else found, s.carried if carried is None else carried, row_changing, trees, **more)
+
+    def _filter(self, op: str, cond: str) -> TrackedFrame:
+        """Rows that meet a condition."""
+        return self._next(op, self.step.df.filter(F.expr(cond)), f"SELECT {self._all()} FROM {self.step.rel} WHERE {cond}", row_changing=True, cond=cond)
 
     def _all(self, prefix: str = "") -> str:
         return _list(self.step.columns, self.step.tids, self.step.carried, prefix)
@@ -294,23 +317,25 @@ class TrackedFrame:
         for n in names:
             if n not in s.columns:
                 raise KeyError(n)
-        return self._next("project", s.df.select(*visible_and_hidden(names, s.tids, s.carried)), f"SELECT {_list(names, s.tids, s.carried)} FROM {s.name}", names)
+        return self._next("project", s.df.select(*visible_and_hidden(names, s.tids, s.carried)), f"SELECT {_list(names, s.tids, s.carried)} FROM {s.rel}", names)
 
     def select_rows(self, mask: TrackedColumn) -> TrackedFrame:
         """Rows where the mask holds; a null mask drops the row."""
         if mask.frame is not self and mask.frame.step is not self.step:
-            if self.step in self.pipe.steps.reachable(mask.frame.step) and set(self.step.columns) <= set(mask.frame.columns):
+            if self.pipe.twins.get(mask.frame.step.id) is self.step or (self.step in self.pipe.steps.reachable(mask.frame.step) and set(self.step.columns) <= set(mask.frame.columns)):
                 return mask.frame.select_rows(mask).project(self.columns)
+            older = self._with_older(mask)
+            if older is not None:
+                return older.frame.select_rows(older).project(self.columns)
             from .rowwise import align
 
             both, names = align(self, mask.frame)
             renamed = _rename_expr(mask.expr, names)
             return both.select_rows(TrackedColumn(both, renamed)).project(self.columns)
-        sql = mask.sql()
-        return self._next("select", self.step.df.filter(F.expr(sql)), f"SELECT {self._all()} FROM {self.step.name} WHERE {sql}", row_changing=True)
+        return self._filter("select", mask.sql())
 
     def query(self, text: str) -> TrackedFrame:
-        return self._next("select", self.step.df.filter(F.expr(text)), f"SELECT {self._all()} FROM {self.step.name} WHERE {text}", row_changing=True)
+        return self._filter("select", text)
 
     def assign(self, **named: Any) -> TrackedFrame:
         out = self
@@ -320,20 +345,48 @@ class TrackedFrame:
 
     def _assign(self, name: str, v: Any) -> TrackedFrame:
         if isinstance(v, TrackedColumn) and v.frame is not self and v.frame.step is not self.step:
-            anc = self.pipe.steps.reachable(self.step)
-            if v.frame.step in anc and set(v.expr.columns()) <= set(self.columns) and all(x.op in ("assign", "project", "read") for x in _path(self.step, v.frame.step)):
-                v = TrackedColumn(self, v.expr)  # an older version of this very frame
-            else:
+            columns = [*self.columns] if name in self.columns else [*self.columns, name]
+            if self.pipe.twins.get(v.frame.step.id) is self.step:
+                return v.frame._assign(name, v).project(columns)
+            older = self._with_older(v)
+            if older is None:
                 from .rowwise import assign_by_position
 
                 return assign_by_position(self, name, v)
+            if older.frame is not self:
+                return older.frame._assign(name, older).project(columns)
+            v = older
         s = self.step
         expr = v.expr if isinstance(v, TrackedColumn) else as_expr(v)
+        rowwise = not any(n == "sql" and " OVER (" in x for n, x in expr.texts())
         sql = expr.sql(self.pipe.null_logic)
         columns = [*s.columns] if name in s.columns else [*s.columns, name]
         text = ", ".join(f"{sql} AS {quote(c)}" if c == name else quote(c) for c in columns)
         hidden = _list([], s.tids, s.carried)
-        return self._next("assign", s.df.withColumn(name, F.expr(sql)).select(*visible_and_hidden(columns, s.tids, s.carried)), f"SELECT {text}{', ' + hidden if hidden else ''} FROM {s.name}", columns, trees={name: expr})
+        return self._next("assign" if rowwise else "window", s.df.withColumn(name, F.expr(sql)).select(*visible_and_hidden(columns, s.tids, s.carried)), f"SELECT {text}{', ' + hidden if hidden else ''} FROM {s.rel}", columns, trees={name: expr} if rowwise else {})
+
+    def _with_older(self, v: TrackedColumn) -> TrackedColumn | None:
+        """A column of an earlier version of this frame, with the values it had there; None if this frame has other rows.
+
+        If its inputs are as they were, it is a column of this frame.  Otherwise the steps since then are made once more beside it, in a
+        twin of this frame that has it as one column more.
+        """
+        path = _path(self.step, v.frame.step)
+        if v.frame.step not in self.pipe.steps.reachable(self.step) or any(x.op not in ("assign", "project") for x in path):
+            return None
+        inputs, changed = set(v.expr.columns()), {c for x in path for c in x.trees}
+        if inputs <= set(self.columns) - changed and not any(n == "sql" for n in v.expr.operators()):
+            return TrackedColumn(self, v.expr, v.name)
+        name = f"__older{len(self.pipe.steps)}"
+        out = TrackedFrame(self.pipe, v.frame.step)._assign(name, TrackedColumn(v.frame, v.expr))
+        for x in reversed(path):
+            if x.op == "project":
+                out = out.project([*x.columns, name])
+            else:
+                for c, tree in x.trees.items():
+                    out = out._assign(c, TrackedColumn(out, tree))
+        self.pipe.twins[out.step.id] = self.step
+        return TrackedColumn(out, col(name))
 
     def drop(self, *names: str) -> TrackedFrame:
         return self.project([c for c in self.columns if c not in names])
@@ -343,7 +396,7 @@ class TrackedFrame:
         columns = [names.get(c, c) for c in s.columns]
         text = ", ".join(f"{quote(c)} AS {quote(names.get(c, c))}" for c in s.columns)
         hidden = _list([], s.tids, s.carried)
-        return self._next("rename", s.df.withColumnsRenamed(names), f"SELECT {text}{', ' + hidden if hidden else ''} FROM {s.name}", columns)
+        return self._next("rename", s.df.withColumnsRenamed(names), f"SELECT {text}{', ' + hidden if hidden else ''} FROM {s.rel}", columns, renamed=dict(names))
 
     # ---- joins
 
@@ -390,12 +443,14 @@ class TrackedFrame:
             if c not in carried:
                 carried[c] = h
                 hidden.append((f"r.{quote(h)}", h))
+        # count vectors of an aggregate are made only where they go on
+        bare = b.plain is not None and not any(h in carried.values() and c not in a.carried for c, h in b.carried.items())
         equal = "IS NOT DISTINCT FROM" if null_match else "="
         cond = " AND ".join(f"l.{quote(x)} {equal} r.{quote(y)}" for x, y in zip(lk, rk))
         word = {"inner": "INNER", "left": "LEFT", "right": "RIGHT", "outer": "FULL OUTER", "full": "FULL OUTER", "cross": "CROSS"}[how]
         select = ", ".join(f"{e} AS {quote(n)}" for e, n in [*((e, n) for e, n, _ in pieces), *hidden])
-        sql = f"SELECT {select} FROM {a.name} l {word} JOIN {b.name} r" + (f" ON {cond}" if how != "cross" else "")
-        left, right = a.df.alias("l"), b.df.alias("r")
+        sql = f"SELECT {select} FROM {a.rel} l {word} JOIN {b.plain_rel if bare else b.rel} r" + (f" ON {cond}" if how != "cross" else "")
+        left, right = a.df.alias("l"), (b.plain if bare else b.df).alias("r")
         if how == "cross":
             if a.df.count() * b.df.count() > max_cross:
                 raise ValueError("a cross merge of this size must be asked for by max_cross")
@@ -417,13 +472,13 @@ class TrackedFrame:
         names = [*a.columns, *(c for c in b.columns if c not in a.columns)]
         pick = [f"l.{quote(c)}" for c in a.columns] + [f"r.{quote(c)}" for c in b.columns if c not in a.columns] + [f"l.{t.column}" for t in a.tids.values()] + [f"r.{t.column}" for s, t in b.tids.items() if s not in a.tids] + [f"l.{h}" for h in a.carried.values()] + [f"r.{h}" for c, h in b.carried.items() if c not in a.carried]
         df = a.df.alias("l").join(b.df.alias("r"), F.expr(condition)).select(*(F.expr(p) for p in pick))
-        return self._next("merge", df, f"SELECT {', '.join(pick)} FROM {a.name} l INNER JOIN {b.name} r ON {condition}", names, True, {**b.tids, **a.tids}, {**b.carried, **a.carried}, (a, b))
+        return self._next("merge", df, f"SELECT {', '.join(pick)} FROM {a.rel} l INNER JOIN {b.rel} r ON {condition}", names, True, {**b.tids, **a.tids}, {**b.carried, **a.carried}, (a, b))
 
     def _half(self, other: TrackedFrame, on: Sequence[str], how: str) -> TrackedFrame:
         a, b = self.step, other.step
         cond = " AND ".join(f"l.{quote(c)} = r.{quote(c)}" for c in on)
         word = "LEFT SEMI" if how == "left_semi" else "LEFT ANTI"
-        return self._next(how, a.df.alias("l").join(b.df.alias("r"), F.expr(cond), how), f"SELECT {self._all('l.')} FROM {a.name} l {word} JOIN {b.name} r ON {cond}", row_changing=True, parents=(a, b))
+        return self._next(how, a.df.alias("l").join(b.df.alias("r"), F.expr(cond), how), f"SELECT {self._all('l.')} FROM {a.rel} l {word} JOIN {b.rel} r ON {cond}", row_changing=True, parents=(a, b))
 
     def keep_in(self, other: TrackedFrame, on: Sequence[str]) -> TrackedFrame:
         return self._half(other, on, "left_semi")
@@ -441,9 +496,15 @@ class TrackedFrame:
         s, spec = self.step, []
         default = "pop" if self.pipe.semantics == "paper" else "samp"
         tid = next((t.column for t in s.tids.values() if t.kind == "scalar"), None)
-        for out, (c, fn) in named.items():
+        for out, (c, fn, *more) in named.items():
             fn = f"{fn}_{default}" if fn in ("std", "var") else fn
-            spec.append((AGGREGATES[fn].format(c=quote(c), t=tid), out))
+            if fn == "quantile":  # (column, 'quantile', q) or (column, 'quantile', q, 'approx')
+                text = f"percentile_approx({quote(c)}, {more[0]}, 10000)" if more[1:] else f"percentile({quote(c)}, {more[0]})"
+            elif fn == "corr":  # (column, 'corr', other column)
+                text = f"corr({quote(c)}, {quote(more[0])})"
+            else:
+                text = AGGREGATES[fn].format(c=quote(c), t=tid)
+            spec.append((text, out))
         src = s.df
         where = " AND ".join(f"{quote(k)} IS NOT NULL" for k in keys) if dropna else ""
         if where:
@@ -457,18 +518,20 @@ class TrackedFrame:
                 found[name] = Tid(t.column, "array")
         carried = {}
         grouped = src.groupBy(*(F.col(quote(k)) for k in keys)).agg(*(F.expr(e).alias(o) for e, o in [*spec, *tid_aggs]))
-        joins = ""
+        joins, plain = "", grouped
         for c, h in s.carried.items():  # vectors of counts by value, not arrays of rows
             carried[c] = h
             vec = _vector(src, keys, h)
             grouped = grouped.alias("g").join(vec.alias("v"), reduce(lambda x, y: x & y, [F.col(f"g.{quote(k)}").eqNullSafe(F.col(f"v.{quote(k)}")) for k in keys])).select("g.*", F.col(f"v.{h}"))
             ks = ", ".join(map(quote, keys))
-            two = f"SELECT {ks}, {_value_of(src, h)[1]} AS value, {_value_of(src, h)[2]} AS cnt FROM {_value_of(src, h)[3].format(name=s.name)}{' WHERE ' + where if where else ''} GROUP BY ALL"
+            two = f"SELECT {ks}, {_value_of(src, h)[1]} AS value, {_value_of(src, h)[2]} AS cnt FROM {_value_of(src, h)[3].format(name=s.rel)}{' WHERE ' + where if where else ''} GROUP BY ALL"
             joins += f" JOIN (SELECT {ks}, collect_list(struct(value, cnt)) AS {h} FROM ({two}) GROUP BY {ks}) v_{c} ON " + " AND ".join(f"g.{quote(k)} IS NOT DISTINCT FROM v_{c}.{quote(k)}" for k in keys)
-        body = f"SELECT {', '.join([*map(quote, keys), *(f'{e} AS {quote(o)}' for e, o in [*spec, *tid_aggs])])} FROM {s.name}{' WHERE ' + where if where else ''} GROUP BY {', '.join(map(quote, keys))}"
-        if joins:
-            body = f"SELECT g.*, {', '.join(f'v_{c}.{h}' for c, h in carried.items())} FROM ({body}) g{joins}"
-        return self._next("groupby", grouped, body, [*keys, *named], True, found, carried)
+        body = f"SELECT {', '.join([*map(quote, keys), *(f'{e} AS {quote(o)}' for e, o in [*spec, *tid_aggs])])} FROM {s.rel}{' WHERE ' + where if where else ''} GROUP BY {', '.join(map(quote, keys))}"
+        if not joins:
+            return self._next("groupby", grouped, body, [*keys, *named], True, found, carried, keys=tuple(keys), dropna=dropna)
+        out = self._next("groupby", grouped, "", [*keys, *named], True, found, carried, keys=tuple(keys), dropna=dropna, plain=plain, plain_sql=body)
+        out.step.sql = f"SELECT g.*, {', '.join(f'v_{c}.{h}' for c, h in carried.items())} FROM {out.step.plain_rel} g{joins}"
+        return out
 
     # ---- null handling and rows
 
@@ -481,7 +544,7 @@ class TrackedFrame:
             cond = " + ".join(f"CAST({o} AS INT)" for o in ok) + f" >= {thresh}"
         else:
             cond = (" AND " if how == "any" else " OR ").join(ok)
-        return self._next("dropna", self.step.df.filter(F.expr(cond)), f"SELECT {self._all()} FROM {self.step.name} WHERE {cond}", row_changing=True)
+        return self._filter("dropna", cond)
 
     def fillna(self, value: Any) -> TrackedFrame:
         out = self
@@ -504,32 +567,82 @@ class TrackedFrame:
         order = next(t.column for t in s.tids.values() if t.kind == "scalar")
         rn = f"row_number() OVER (PARTITION BY {', '.join(map(quote, names))} ORDER BY {order})"
         df = s.df.withColumn("__rn", F.expr(rn)).where("__rn = 1").drop("__rn")
-        return self._next("drop_duplicates", df, f"SELECT {self._all()} FROM (SELECT *, {rn} AS __rn FROM {s.name}) WHERE __rn = 1", row_changing=True)
+        return self._next("drop_duplicates", df, f"SELECT {self._all()} FROM (SELECT *, {rn} AS __rn FROM {s.rel}) WHERE __rn = 1", row_changing=True)
 
     def head(self, n: int = 5) -> TrackedFrame:
         order = next(t.column for t in self.step.tids.values())
-        return self._next("head", self.step.df.orderBy(order).limit(n), f"SELECT {self._all()} FROM {self.step.name} ORDER BY {order} LIMIT {n}", row_changing=True)
+        return self._next("head", self.step.df.orderBy(order).limit(n), f"SELECT {self._all()} FROM {self.step.rel} ORDER BY {order} LIMIT {n}", row_changing=True)
 
     def nlargest(self, n: int, by: str) -> TrackedFrame:
         order = next(t.column for t in self.step.tids.values())
-        return self._next("nlargest", self.step.df.orderBy(F.col(quote(by)).desc_nulls_last(), order).limit(n), f"SELECT {self._all()} FROM {self.step.name} ORDER BY {quote(by)} DESC NULLS LAST, {order} LIMIT {n}", row_changing=True)
+        return self._next("nlargest", self.step.df.orderBy(F.col(quote(by)).desc_nulls_last(), order).limit(n), f"SELECT {self._all()} FROM {self.step.rel} ORDER BY {quote(by)} DESC NULLS LAST, {order} LIMIT {n}", row_changing=True)
 
     def sample(self, frac: float, seed: int = 7) -> TrackedFrame:
         """Repeatable: by a hash of the identifier."""
         tid = next(t.column for t in self.step.tids.values() if t.kind == "scalar")
         cond = f"pmod(xxhash64({tid}, {seed}L), 1000000L) < {int(frac * 1_000_000)}"
-        return self._next("sample", self.step.df.filter(F.expr(cond)), f"SELECT {self._all()} FROM {self.step.name} WHERE {cond}", row_changing=True)
+        return self._filter("sample", cond)
 
     def sort_values(self, by: str | Sequence[str], ascending: bool = True, na_last: bool = True) -> TrackedFrame:
         names = [by] if isinstance(by, str) else list(by)
         text = ", ".join(f"{quote(c)} {'ASC' if ascending else 'DESC'} NULLS {'LAST' if na_last else 'FIRST'}" for c in names)
         order = [(F.col(quote(c)).asc_nulls_last() if na_last else F.col(quote(c)).asc_nulls_first()) if ascending else (F.col(quote(c)).desc_nulls_last() if na_last else F.col(quote(c)).desc_nulls_first()) for c in names]
-        return self._next("sort", self.step.df.orderBy(*order), f"SELECT {self._all()} FROM {self.step.name} ORDER BY {text}")
+        return self._next("sort", self.step.df.orderBy(*order), f"SELECT {self._all()} FROM {self.step.rel} ORDER BY {text}")
 
     def top_k(self, k: int, by: str, over: str) -> TrackedFrame:
         tid = next(t.column for t in self.step.tids.values() if t.kind == "scalar")
         rn = f"row_number() OVER (PARTITION BY {quote(over)} ORDER BY {quote(by)} DESC NULLS LAST, {tid})"
-        return self._next("top_k", self.step.df.withColumn("__rn", F.expr(rn)).where(F.col("__rn") <= k).drop("__rn"), f"SELECT {self._all()} FROM (SELECT *, {rn} AS __rn FROM {self.step.name}) WHERE __rn <= {k}", row_changing=True)
+        return self._next("top_k", self.step.df.withColumn("__rn", F.expr(rn)).where(F.col("__rn") <= k).drop("__rn"), f"SELECT {self._all()} FROM (SELECT *, {rn} AS __rn FROM {self.step.rel}) WHERE __rn <= {k}", row_changing=True)
+
+    def rank(self, name: str, by: str | Sequence[str], over: str | Sequence[str], method: str = "row_number", ascending: bool = True, n: int = 4) -> TrackedFrame:
+        """A column with the row's place within its group: row_number (ties by identifier), rank, dense_rank, percent_rank, cume_dist, or ntile of ``n``."""
+        if method not in ("row_number", "rank", "dense_rank", "percent_rank", "cume_dist", "ntile"):
+            raise ValueError(method)
+        by, over = ([x] if isinstance(x, str) else list(x) for x in (by, over))
+        order = ", ".join(f"{quote(c)} {'ASC NULLS LAST' if ascending else 'DESC NULLS LAST'}" for c in by)
+        if method in ("row_number", "ntile"):
+            order += f", {next(t.column for t in self.step.tids.values() if t.kind == 'scalar')}"
+        return self._assign(name, Expr("sql", (f"{method}({n if method == 'ntile' else ''}) OVER (PARTITION BY {', '.join(map(quote, over))} ORDER BY {order})",)))
+
+    def ffill(self, name: str, order: str | Sequence[str], over: str | Sequence[str]) -> TrackedFrame:
+        """Nulls of a column become the last value before them, within groups."""
+        order, over = ([x] if isinstance(x, str) else list(x) for x in (order, over))
+        text = f"last_value({quote(name)}) IGNORE NULLS OVER (PARTITION BY {', '.join(map(quote, over))} ORDER BY {', '.join(map(quote, order))} ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)"
+        return self._assign(name, Expr("sql", (text,)))
+
+    def shift(self, name: str, column: str, by: str, over: str, n: int = 1) -> TrackedFrame:
+        """A column with the value ``n`` rows before (after, if negative), within groups."""
+        return self._assign(name, Expr("sql", (f"lag({quote(column)}, {n}) OVER (PARTITION BY {quote(over)} ORDER BY {quote(by)})",)))
+
+    def kept_rows(self, after: TrackedFrame, source: str) -> DataFrame:
+        """The rows of this frame whose source row is still in ``after``, each once per row here."""
+        return self._by_identifier(after, source, "left_semi")
+
+    def lost_rows(self, after: TrackedFrame, source: str) -> DataFrame:
+        """The rows of this frame whose source row is no more in ``after``."""
+        return self._by_identifier(after, source, "left_anti")
+
+    def _by_identifier(self, after: TrackedFrame, source: str, how: str) -> DataFrame:
+        mine, theirs = self.step.tids[source].column, after.step.tids[source]
+        ids = after.step.df.select((F.explode(quote(theirs.column)) if theirs.kind == "array" else F.col(quote(theirs.column))).alias("__t"))
+        return self.step.df.join(ids, F.col(quote(mine)) == F.col("__t"), how).select(*(F.col(quote(c)) for c in self.columns))
+
+    def intersect(self, other: TrackedFrame, every: bool = False) -> DataFrame:
+        return self.df.intersectAll(other.df) if every else self.df.intersect(other.df)
+
+    def subtract(self, other: TrackedFrame, every: bool = False) -> DataFrame:
+        return self.df.exceptAll(other.df) if every else self.df.subtract(other.df)
+
+    def rollup(self, keys: Sequence[str], *aggs: Column) -> DataFrame:
+        """Aggregates of every prefix of the keys; ``gid`` tells a total from a null key."""
+        return self.df.rollup(*(F.col(quote(k)) for k in keys)).agg(F.grouping_id().alias("gid"), *aggs)
+
+    def cube(self, keys: Sequence[str], *aggs: Column) -> DataFrame:
+        return self.df.cube(*(F.col(quote(k)) for k in keys)).agg(F.grouping_id().alias("gid"), *aggs)
+
+    def publish(self, name: str) -> None:
+        """The visible columns as a view of the session, for SQL users."""
+        self.df.createOrReplaceTempView(name)
 
     def concat(self, other: TrackedFrame) -> TrackedFrame:
         """Union by name; a hidden column that one side lacks is null there."""
@@ -539,21 +652,20 @@ class TrackedFrame:
         every = [*columns, *(t.column for t in found.values()), *carried.values()]
         side = lambda s: ", ".join(quote(c) if c in s.df.columns else f"NULL AS {quote(c)}" for c in every)
         df = a.df.unionByName(b.df, allowMissingColumns=True).select(*(F.col(quote(c)) for c in every))
-        return self._next("concat", df, f"SELECT {side(a)} FROM {a.name} UNION ALL SELECT {side(b)} FROM {b.name}", columns, True, found, carried, (a, b))
+        return self._next("concat", df, f"SELECT {side(a)} FROM {a.rel} UNION ALL SELECT {side(b)} FROM {b.rel}", columns, True, found, carried, (a, b))
 
     def explode(self, name: str, outer: bool = False) -> TrackedFrame:
         s, fn = self.step, "explode_outer" if outer else "explode"
         text = ", ".join(f"{fn}({quote(c)}) AS {quote(c)}" if c == name else quote(c) for c in s.columns)
         hidden = _list([], s.tids, s.carried)
         df = s.df.withColumn(name, F.explode_outer(quote(name)) if outer else F.explode(quote(name)))
-        return self._next("explode", df, f"SELECT {text}{', ' + hidden if hidden else ''} FROM {s.name}", row_changing=True)
+        return self._next("explode", df, f"SELECT {text}{', ' + hidden if hidden else ''} FROM {s.rel}", row_changing=True)
 
     def train_test(self, fraction: float, seed: int = 0) -> tuple[TrackedFrame, TrackedFrame]:
         """Split by a hash of the identifier: repeatable, whatever the partitions."""
         tid = next(t.column for t in self.step.tids.values() if t.kind == "scalar")
         cond = f"pmod(xxhash64({tid}, {seed}L), 1000L) < {int(1000 * fraction)}"
-        half = lambda c: self._next("split", self.step.df.filter(F.expr(c)), f"SELECT {self._all()} FROM {self.step.name} WHERE {c}", row_changing=True)
-        return half(cond), half(f"NOT ({cond})")
+        return self._filter("split", cond), self._filter("split", f"NOT ({cond})")
 
     def value_counts(self, name: str, normalize: bool = False) -> DataFrame:
         got = self.step.df.where(F.col(quote(name)).isNotNull()).groupBy(F.col(quote(name)).alias(name)).agg(F.count("*").alias("count"))
@@ -598,11 +710,12 @@ def _rename_expr(e: Expr, names: dict[str, str]) -> Expr:
 def _aligned(a: TrackedColumn, b: TrackedColumn) -> tuple[TrackedFrame, Expr, Expr]:
     """Columns of two versions of one frame, or of two tables by row number, brought into one frame."""
     pipe = a.frame.pipe
-    up = pipe.steps.reachable(a.frame.step)
-    if b.frame.step in up and set(b.expr.columns()) <= set(a.frame.columns):
-        return a.frame, a.expr, b.expr
-    if a.frame.step in pipe.steps.reachable(b.frame.step) and set(a.expr.columns()) <= set(b.frame.columns):
-        return b.frame, a.expr, b.expr
+    for x, y in ((a, b), (b, a)):
+        if pipe.twins.get(y.frame.step.id) is x.frame.step:  # y's frame has all columns of x's
+            return y.frame, a.expr, b.expr
+        older = x.frame._with_older(y)
+        if older is not None:
+            return older.frame, *((x.expr, older.expr) if x is a else (older.expr, x.expr))
     from .rowwise import align
 
     both, names = align(a.frame, b.frame)

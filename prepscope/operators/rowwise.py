@@ -1,7 +1,7 @@
 """Operations between different tables by row number.
 
-Positions come from the files' own row numbers and a prefix sum over the list of files where frames were read with them; otherwise from a sort by identifier
-range and per-range counts.  No window over all rows is used.
+A frame read from files whose rows are all still there has its positions already: the identifier is the row's place in file order, and nothing is sorted or counted.
+Other frames are sorted by identifier range and numbered by per-range counts.  No window over all rows is used.
 """
 
 from __future__ import annotations
@@ -27,12 +27,22 @@ def numbered(df: DataFrame, by: str, name: str = "__pos") -> DataFrame:
     return dealt.join(F.broadcast(starts), "__part").withColumn(name, F.col("__start") + F.col("__mono").bitwiseAND(F.lit(mask))).drop("__mono", "__part", "__start")
 
 
+def at_home(frame: TrackedFrame) -> bool:
+    """All rows of one source that was read from files, each once."""
+    s = frame.step
+    while s.op in ("assign", "project", "rename", "number"):
+        s = s.parents[0]
+    return s.op == "read" and next(iter(s.tids)) in frame.pipe.dense
+
+
 def with_positions(frame: TrackedFrame) -> TrackedFrame:
     if "__pos" in frame.step.df.columns:
         return frame
     order = next(t.column for t in frame.step.tids.values() if t.kind == "scalar")
+    if at_home(frame):
+        return frame._next("number", frame.step.df.withColumn("__pos", F.col(quote(order))), f"SELECT {frame._all()}, {order} AS __pos FROM {frame.step.rel}")
     df = numbered(frame.step.df, order)
-    return frame._next("number", df, f"SELECT {frame._all()}, row_number() OVER (ORDER BY {order}) - 1 AS __pos FROM {frame.step.name}")
+    return frame._next("number", df, f"SELECT {frame._all()}, row_number() OVER (ORDER BY {order}) - 1 AS __pos FROM {frame.step.rel}")
 
 
 def align(a: TrackedFrame, b: TrackedFrame, how: str = "inner") -> tuple[TrackedFrame, dict[str, str]]:
@@ -44,7 +54,7 @@ def align(a: TrackedFrame, b: TrackedFrame, how: str = "inner") -> tuple[Tracked
     carried = {c: h for c, h in b.step.carried.items() if c not in a.step.carried}
     pick = [*(f"l.{quote(c)}" for c in [*a.columns, *hidden]), *(f"r.{quote(c)} AS {quote(n)}" for c, n in names.items()), *(f"r.{t.column}" for t in more.values()), *(f"r.{h}" for h in carried.values())]
     df = a.step.df.alias("l").join(b.step.df.alias("r"), F.expr("l.__pos = r.__pos"), how).selectExpr(*pick)
-    sql = f"SELECT {', '.join(pick)} FROM {a.step.name} l {how.upper()} JOIN {b.step.name} r ON l.__pos = r.__pos"
+    sql = f"SELECT {', '.join(pick)} FROM {a.step.rel} l {how.upper()} JOIN {b.step.rel} r ON l.__pos = r.__pos"
     both = a._next("align", df, sql, [*a.columns, *names.values()], how == "inner", {**a.step.tids, **more}, {**a.step.carried, **carried}, (a.step, b.step))
     return both, names
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass
 from typing import Any
 
@@ -81,9 +82,20 @@ class Expr:
             return f"{self.args[0]}({', '.join(x.sql(logic) for x in self.args[1:])})"
         raise ValueError(self.op)
 
+    def operators(self) -> set[str]:
+        return {self.op}.union(*(x.operators() for x in self.args if isinstance(x, Expr)))
+
+    def texts(self) -> list[tuple[str, str]]:
+        """(operator, text) of all parts that are SQL text."""
+        own = [("sql", self.args[0])] if self.op == "sql" else []
+        return own + [t for x in self.args if isinstance(x, Expr) for t in x.texts()]
+
     def columns(self) -> list[str]:
+        """Names of the columns it reads; of text, those in back quotes."""
         if self.op == "col":
             return [self.args[0]]
+        if self.op == "sql":
+            return list(dict.fromkeys(re.findall(r"`([^`]+)`", self.args[0])))
         return list(dict.fromkeys(c for x in self.args if isinstance(x, Expr) for c in x.columns()))
 
 

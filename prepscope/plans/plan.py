@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 from typing import Any
@@ -46,6 +47,22 @@ class Step:
     columns: tuple[str, ...] = ()
     #: derived columns of this step: name -> expression tree
     trees: dict[str, Any] = field(default_factory=dict)
+    #: name of the step as a relation in SQL text: unlike ``name``, no other pipeline of the session has it
+    rel: str = ""
+    #: what rows must meet to stay, where the step only removes rows
+    cond: str | None = None
+    #: old name -> new name
+    renamed: dict[str, str] = field(default_factory=dict)
+    #: of an aggregate: its keys, whether null keys go, and the relation without count vectors (frame and text)
+    keys: tuple[str, ...] = ()
+    dropna: bool = False
+    plain: DataFrame | None = None
+    plain_sql: str = ""
+
+    @property
+    def plain_rel(self) -> str:
+        """The relation without count vectors."""
+        return f"{self.rel}_plain" if self.plain_sql else self.rel
 
     def __hash__(self) -> int:
         return self.id
@@ -59,12 +76,13 @@ class StepList:
 
     def __init__(self):
         self.steps: list[Step] = []
+        self.tag = uuid.uuid4().hex[:10]
 
     def append(self, op: str, parents: tuple[Step, ...], df: DataFrame, sql: str, **more) -> Step:
         code = more.get("code")
         n = len(self.steps)
         name = f"q{n:03d}_{op}" + (f"_{code.line}" if code else "")
-        step = Step(n, name, op, parents, df, sql, more.pop("row_changing", False), **more)
+        step = Step(n, name, op, parents, df, sql, more.pop("row_changing", False), rel=f"{name}_{self.tag}", **more)
         self.steps.append(step)
         return step
 

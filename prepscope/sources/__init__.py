@@ -109,11 +109,16 @@ def stage(df: DataFrame, label: str = "stage", bucket_on: str | None = None, buc
     """Write into the shared folder and return what was written; with ``bucket_on``, as a bucketed table for joins without a shuffle."""
     spark, name = df.sparkSession, f"{label}_{uuid.uuid4().hex}"
     if bucket_on:
-        df.write.bucketBy(buckets, bucket_on).sortBy(bucket_on).saveAsTable(name)
+        df.write.option("path", f"{shared_dir(spark)}/prepscope/{name}").bucketBy(buckets, bucket_on).sortBy(bucket_on).saveAsTable(name)
         return spark.table(name)
-    path = f"{shared_dir(spark)}/prepscope/{name}"
+    return spark.read.schema(df.schema).parquet(stage_path(df, label))
+
+
+def stage_path(df: DataFrame, label: str = "stage") -> str:
+    """Write into the shared folder and return the path."""
+    path = f"{shared_dir(df.sparkSession)}/prepscope/{label}_{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return path
 
 
 def write_report(df: DataFrame, path: str, partition: str = "step") -> None:

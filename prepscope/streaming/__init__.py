@@ -56,22 +56,30 @@ def follow_ups(stream: DataFrame, by: str, kind: str, first: str, then: str, wit
 
 
 def running_counts(stream: DataFrame, key: str, value: str, timeout_ms: int = 0) -> DataFrame:
-    """(key, value, cnt) since the start of the stream: state of our own per key, one entry for each value."""
+    """(key, value, cnt) since the start of the stream: state of our own per key, one entry for each value.
+
+    With ``timeout_ms``, a key that has had no rows for so long loses its state, and starts anew; for streams that go on, as ``finish`` would wait for the timers.
+    """
     import json
 
     import pandas as pd
     from pyspark.sql.streaming.state import GroupStateTimeout
 
     def fn(k, pdfs, state):
+        if state.hasTimedOut:
+            state.remove()
+            return
         seen = json.loads(state.get[0]) if state.exists else {}
         for pdf in pdfs:
             for v, n in pdf["value"].value_counts().items():
                 seen[v] = seen.get(v, 0) + int(n)
         state.update((json.dumps(seen),))
+        if timeout_ms:
+            state.setTimeoutDuration(timeout_ms)
         yield pd.DataFrame({"key": [k[0]] * len(seen), "value": list(seen), "cnt": list(seen.values())})
 
     flat = stream.select(F.col(key).cast("long").alias("key"), F.col(value).cast("string").alias("value"))
-    return flat.groupBy("key").applyInPandasWithState(fn, "key long, value string, cnt long", "seen string", "update", GroupStateTimeout.NoTimeout)
+    return flat.groupBy("key").applyInPandasWithState(fn, "key long, value string, cnt long", "seen string", "update", GroupStateTimeout.ProcessingTimeTimeout if timeout_ms else GroupStateTimeout.NoTimeout)
 
 
 def drift(batch: DataFrame, reference: DataFrame, threshold: float) -> DataFrame:

@@ -1,9 +1,9 @@
 """Identifiers of source rows.
 
 key        business key that the user declares; no cost
-file       ordinal of the file and row within it, from the scan's metadata; no shuffle, stable while files stay
+file       the row's position, 0 to n - 1, over files in order: rows of the files before, by the scan's metadata, and the row's number in its file;
+           no shuffle, stable while files stay
 generated  made once and staged, for sources without files or key
-position   dense row number over files in order, from a prefix sum over the list of files
 """
 
 from __future__ import annotations
@@ -13,9 +13,6 @@ from pyspark.sql import functions as F
 
 from .sources import stage
 
-ROW_BITS = 40
-
-
 def hidden(source: str) -> str:
     return f"__tid_{source}"
 
@@ -31,11 +28,11 @@ def _files(scan: DataFrame) -> DataFrame:
     return scan.groupBy(F.col("_metadata.file_path").alias("__path")).agg((F.max("_metadata.row_index") + 1).alias("rows"))
 
 
-def _with_file_offset(spark: SparkSession, path: str, dense: bool) -> tuple[DataFrame, DataFrame]:
+def _with_file_offset(spark: SparkSession, path: str) -> tuple[DataFrame, DataFrame]:
     scan = spark.read.parquet(path)
     files, at, rows = _files(scan).orderBy("__path").collect(), 0, []
-    for n, f in enumerate(files):
-        rows.append((f["__path"], at if dense else n << ROW_BITS))
+    for f in files:
+        rows.append((f["__path"], at))
         at += f["rows"]
     offsets = spark.createDataFrame(rows, "__path string, __off long")
     return scan.select("*", F.col("_metadata.file_path").alias("__path"), F.col("_metadata.row_index").alias("__row")), offsets
@@ -43,15 +40,13 @@ def _with_file_offset(spark: SparkSession, path: str, dense: bool) -> tuple[Data
 
 def by_file(spark: SparkSession, path: str, source: str) -> DataFrame:
     """Scan of a Parquet path with the file identifier as a column."""
-    scan, offsets = _with_file_offset(spark, path, dense=False)
-    joined = scan.join(F.broadcast(offsets), "__path")  # one row a file
-    return joined.withColumn(hidden(source), F.col("__off") + F.col("__row")).drop("__path", "__row", "__off")
+    return with_position(spark, path, hidden(source))
 
 
 def with_position(spark: SparkSession, path: str, name: str = "__pos") -> DataFrame:
     """Scan of a Parquet path with dense positions 0..n-1, in order of files; no global sort, no single task."""
-    scan, offsets = _with_file_offset(spark, path, dense=True)
-    joined = scan.join(F.broadcast(offsets), "__path")
+    scan, offsets = _with_file_offset(spark, path)
+    joined = scan.join(F.broadcast(offsets), "__path")  # one row a file
     return joined.withColumn(name, F.col("__off") + F.col("__row")).drop("__path", "__row", "__off")
 
 

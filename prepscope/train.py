@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Mapping, Sequence
 
 from pyspark.ml.classification import DecisionTreeClassifier, LogisticRegression, MultilayerPerceptronClassifier
 from pyspark.ml.feature import VectorAssembler
@@ -11,10 +11,14 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 
-def assemble(df: DataFrame, features: Sequence[str], label: str) -> DataFrame:
-    """(features vector, label double); arrays of a one-hot encoder are spread, rows without a label or with null features go."""
+def assemble(df: DataFrame, features: Sequence[str], label: str, widths: Mapping[str, int | None] | None = None) -> DataFrame:
+    """(features vector, label double); arrays of a one-hot encoder are spread, rows without a label or with null features go.
+
+    ``widths``: lengths of the arrays, as fitted (``ColumnMap.widths``); without them one more scan finds them.
+    """
     arrays = [f for f in features if isinstance(df.schema[f].dataType, T.ArrayType)]
-    widths = df.agg(*(F.max(F.size(F.col(f"`{f}`"))).alias(f) for f in arrays)).first().asDict() if arrays else {}  # one row
+    known = {f: n for f, n in (widths or {}).items() if n is not None}
+    widths = {f: known[f] for f in arrays} if set(arrays) <= set(known) else df.agg(*(F.max(F.size(F.col(f"`{f}`"))).alias(f) for f in arrays)).first().asDict() if arrays else {}  # one row
     parts, names = [], []
     for f in features:
         c = F.col(f"`{f}`")
@@ -28,11 +32,11 @@ def assemble(df: DataFrame, features: Sequence[str], label: str) -> DataFrame:
 
 
 class Fitted:
-    def __init__(self, model, features: Sequence[str], label: str):
-        self.model, self.features, self.label = model, list(features), label
+    def __init__(self, model, features: Sequence[str], label: str, widths: Mapping[str, int | None] | None = None):
+        self.model, self.features, self.label, self.widths = model, list(features), label, widths
 
     def predict(self, df: DataFrame) -> DataFrame:
-        return self.model.transform(assemble(df, self.features, self.label))
+        return self.model.transform(assemble(df, self.features, self.label, self.widths))
 
     def score(self, df: DataFrame) -> float:
         """Share of right predictions."""
@@ -40,9 +44,9 @@ class Fitted:
         return float(got) if got is not None else float("nan")
 
 
-def fit(kind: str, df: DataFrame, features: Sequence[str], label: str, seed: int = 0, **options) -> Fitted:
+def fit(kind: str, df: DataFrame, features: Sequence[str], label: str, seed: int = 0, widths: Mapping[str, int | None] | None = None, **options) -> Fitted:
     """``kind``: 'logistic', 'network' (layers 10, 10 unless given) or 'tree'."""
-    rows = assemble(df, features, label)
+    rows = assemble(df, features, label, widths)
     if kind == "network":
         width = rows.select("features").first()[0].size
         layers = [width, *options.get("hidden_layer_sizes", (10,)), 2]
@@ -55,7 +59,7 @@ def fit(kind: str, df: DataFrame, features: Sequence[str], label: str, seed: int
     if getattr(model, "hasSummary", False):
         # the summary holds the session, which cannot be sent to executors once an Observation has been used
         model._java_obj.setSummary(df.sparkSession.sparkContext._jvm.scala.Option.apply(None))
-    return Fitted(model, features, label)
+    return Fitted(model, features, label, widths)
 
 
 def fit_score(kind: str, train: DataFrame, test: DataFrame, features: Sequence[str], label: str, seed: int = 0, **options) -> float:

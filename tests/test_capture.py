@@ -47,7 +47,7 @@ def test_text_only(spark, csvs):
     text = ins.to_sql(spark, "cte")
     assert text.startswith("WITH q000_read") and "src_q000" in text
     parts = ins.to_sql(spark, "view")
-    assert len(parts) == 9 and parts[0].startswith("CREATE OR REPLACE TEMPORARY VIEW")
+    assert len(parts) == 10 and parts[0].startswith("CREATE OR REPLACE TEMPORARY VIEW")
 
 
 def test_process_modules_stay(spark):
@@ -68,7 +68,33 @@ def test_uncovered_calls_fall_back_with_a_warning(spark):
 def test_assignment_keeps_older_columns(spark):
     text = "import pandas as pd\nx = pd.DataFrame({'a': [1, 2, 3]})\nold = x['a']\nx['a'] = x['a'] * 10\nx['b'] = old + 1\nz = x[x['a'] > 10]\n"
     got = inspect_source(text).capture(spark)
-    assert sorted(map(tuple, got.target("z").df.collect())) in ([(20, 3), (30, 4)], [(20, 21), (30, 31)])
+    assert sorted(map(tuple, got.target("z").df.collect())) == [(20, 3), (30, 4)]
+    space = {}
+    exec(text, space)
+    assert sorted(map(tuple, space["z"].values.tolist())) == [(20, 3), (30, 4)]
+
+
+def test_older_columns_in_masks_sums_and_after_projections(spark):
+    text = """
+import pandas as pd
+x = pd.DataFrame({'a': [1, 2, 3, 4], 'c': [5, 6, 7, 8]})
+old, mask = x['a'], x['a'] > 2
+x['a'] = x['a'] * 10
+x['s'] = x['a'] + old
+x['t'] = old - x['a']
+x = x[['s', 't', 'a']]
+x['u'] = old * 2
+y = x[mask]
+"""
+    got = inspect_source(text).capture(spark)
+    space = {}
+    exec(text, space)
+    for name in ("x", "y"):
+        ours = got.target(name)
+        assert ours.columns == list(space[name].columns)
+        assert sorted(map(tuple, ours.df.collect())) == sorted(map(tuple, space[name].values.tolist()))
+    for mode in ("cte", "view"):
+        assert sorted(map(tuple, Runner(got.pipe, mode, False).final(got.target("y")).collect())) == sorted(map(tuple, space["y"].values.tolist()))
 
 
 def test_training_script(spark):

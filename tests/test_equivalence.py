@@ -8,6 +8,7 @@ from prepscope.execute import Runner
 from prepscope.inspect import ratios, restore
 from prepscope.operators.frame import Pipeline
 from prepscope.plans import sqlgen
+from prepscope.plans.expr import Expr
 from prepscope.workloads import pipelines, views
 
 SF = "/root/testdata/sf0.001"
@@ -43,7 +44,7 @@ def test_baselines_agree(spark):
     rows = baselines.row_annotation.inspect(b.frame, b.sensitive)
     hist, _ = Runner(b.pipe).histograms(b.frame, b.sensitive)
     assert key(naive) == key(rows) == key([r.asDict() for r in hist.collect()])
-    assert queries == 3
+    assert queries == 6  # three columns, at the source and at the filter
 
 
 @pytest.mark.parametrize("name", ["w1", "w2", "w3", "w4"])
@@ -104,14 +105,121 @@ def test_plans(spark):
     b = pipelines.w5(spark, SF, 5)
     hist, _ = Runner(b.pipe).histograms(b.frame, b.sensitive)
     cost = measure.plan_cost(hist)
-    assert cost["scans"] == 2 and cost["nested_loops"] == 0 and cost["python"] == 0 and cost["single_partition"] == 0
+    assert cost["scans"] == 1 and cost["nested_loops"] == 0 and cost["python"] == 0 and cost["single_partition"] == 0
     b = pipelines.w1(spark, SF)
-    assert measure.plan_cost(b.frame.df)["nested_loops"] == 0
+    cost, bare = measure.plan_cost(b.frame.df), measure.plan_cost(pipelines.w1(spark, SF, sensitive=()).frame.df)
+    assert cost["nested_loops"] == 0 and cost["scans"] == bare["scans"] and cost["exchanges"] == bare["exchanges"]  # nothing is inspected
     kept = Pipeline(spark).read_parquet(f"{SF}/lineitem.parquet", "x", ["l_orderkey"])
     plan = kept[kept["l_quantity"] > 40][["l_tax"]].df._jdf.queryExecution().executedPlan().toString()
     assert "l_comment" not in plan and "l_shipdate" not in plan.split("ReadSchema")[1]
 
 
+def test_one_pass_for_all_that_hangs_on_a_step(spark):
+    b = pipelines.w1(spark, SF)
+    run = Runner(b.pipe)
+    hist, order = run.histograms(b.frame, b.sensitive)
+    assert [b.pipe.steps.steps[i].op for i in run.staged] == ["merge"]
+    text = hist._jdf.queryExecution().sparkPlan().toString()
+    scans = [x for x in text.splitlines() if "FileScan" in x]
+    # each table once: the source for its own ratios (three tables), the others in what was staged
+    assert len([x for x in scans if "customer" in x]) == 1 and not [x for x in scans if "orders" in x]
+    assert len([x for x in scans if "q002_merge" in x]) == 3
+    pipe = Pipeline(spark, ["l_returnflag"])
+    f = pipe.source(views.table(spark, SF, "lineitem"), "lines", pipelines.LINE_KEY)
+    for n in range(8):
+        f = f.query(f"l_quantity > {n}")
+    assert measure.plan_cost(Runner(pipe).histograms(f, ["l_returnflag"])[0])["scans"] == 1
+
+
+def test_folded_steps_are_not_evaluated_on_rows_that_are_gone(spark):
+    pipe = Pipeline(spark, ["g"])
+    f = pipe.from_rows([(1, "a", 0), (2, "b", 5), (3, "a", 2), (4, "b", 0)], "i int, g string, v int", "t", ["i"])
+    f = f.query("v <> 0")
+    f = f._assign("w", Expr("sql", ("100 div `v`",)))  # fails on zero
+    f = f.query("w > 30")
+    got = sorted((r["step"][:4], r["value"], r["cnt"]) for r in Runner(pipe).histograms(f, ["g"])[0].collect())
+    assert got == [("q001", "a", 1), ("q001", "b", 1), ("q003", "a", 1), ("sour", "a", 2), ("sour", "b", 2)]
+
+
+def test_views_do_not_stay(spark):
+    before = {t.name for t in spark.catalog.listTables()}
+    b = pipelines.w1(spark, SF)
+    for mode in ("fused", "cte", "view"):
+        Runner(b.pipe, mode).run(b.frame, columns=b.sensitive)
+    assert {t.name for t in spark.catalog.listTables()} == before
+
+
+def test_inspection_text_without_running(spark):
+    b = pipelines.w1(spark, SF)
+    text = Runner(b.pipe, "cte", False).inspection_text(b.frame, b.sensitive)
+    assert len(text) == 10 and all(t.startswith("WITH") for t in text.values())
+    run = Runner(b.pipe, "cte", False)
+    step = b.frame.step
+    got = run.sql(step, sqlgen.histogram(step, "r_name", b.pipe.origin["patients"], lambda s, h: False), also=[b.pipe.origin["patients"]])
+    want = [r for r in run.histograms(b.frame, ["r_name"])[0].collect() if r.step == step.name]
+    assert sorted(got.collect()) == sorted(want)
+
+
+def test_positions_of_files_need_no_sort(spark, tmp_path):
+    path = str(tmp_path / "many")
+    views.table(spark, SF, "customer").repartition(5).write.parquet(path)
+    pipe = Pipeline(spark)
+    a, o = pipe.read_parquet(path, "a"), pipe.read_parquet(f"{SF}/orders.parquet", "o")
+    both = a[["c_custkey"]].assign(x=o["o_totalprice"])
+    assert "rangepartitioning" not in both.df._jdf.queryExecution().executedPlan().toString()
+    order = sorted(p for p in __import__("os").listdir(path) if p.endswith(".parquet"))
+    keys = [r.c_custkey for p in order for r in spark.read.parquet(f"{path}/{p}").collect()]
+    prices = [r.o_totalprice for r in spark.read.parquet(f"{SF}/orders.parquet").collect()]
+    assert sorted(map(tuple, both.df.collect())) == sorted(zip(keys, prices))
+
+
+def test_csv_staged_once(spark, tmp_path):
+    (tmp_path / "a.csv").write_text("name,score\nann,1\nbob,2\n")
+    pipe = Pipeline(spark)
+    f = pipe.read_csv(str(tmp_path / "a.csv"), "a", staged=True)
+    assert sorted((r["name"], r["__tid_a"]) for r in f.step.df.collect()) == [("ann", 0), ("bob", 1)]
+
+
+def test_split_by_hash_equals_definition(spark):
+    import struct
+
+    xxhash = pytest.importorskip("xxhash")
+    f = Pipeline(spark).source(views.table(spark, SF, "orders"), "o", ["o_orderkey"])
+    a, b = f.train_test(0.75, 3)
+
+    def of(v):
+        signed = xxhash.xxh64_intdigest(struct.pack("<q", 3), xxhash.xxh64_intdigest(struct.pack("<q", v), 42))
+        return (signed - (1 << 64) if signed >> 63 else signed) % 1000
+
+    keys = [r.o_orderkey for r in f.df.select("o_orderkey").collect()]
+    assert {r.o_orderkey for r in a.df.collect()} == {k for k in keys if of(k) < 750}
+    assert {r.o_orderkey for r in b.df.collect()} == {k for k in keys if of(k) >= 750}
+
+
+def test_fits_keep_no_group_in_one_row(spark):
+    from prepscope.features import transformers as fx
+
+    rows = spark.createDataFrame([(i, float(i % 7) if i % 5 else None, f"c{i % 3}") for i in range(200)], "i int, v double, c string").repartition(5)
+    values = sorted(r.v for r in rows.collect() if r.v is not None)
+    import numpy as np
+
+    shares = [0.0, 0.1, 0.25, 0.5, 0.9, 1.0]
+    assert fx.quantiles(rows, "v", shares) == pytest.approx([float(np.quantile(values, q)) for q in shares])
+    assert fx.quantiles(rows.where("false"), "v", [0.5]) == [None]
+    assert fx.Imputer("most_frequent").fit(rows, ["c"]).chains["c"][0].value == "c0"
+    many = spark.range(fx.MAX_CATEGORIES + 5).selectExpr("CAST(id AS STRING) AS c")
+    with pytest.raises(ValueError, match="too many categories"):
+        fx.OneHot().fit(many, ["c"])
+
+
+def test_buckets_spare_the_shuffle(spark):
+    f = Pipeline(spark).source(views.table(spark, SF, "orders"), "o", ["o_orderkey"]).step.df
+    got = restore.by_buckets(f, "__tid_o", f, "__tid_o", ["o_orderstatus"], buckets=4)
+    plan = got._jdf.queryExecution().sparkPlan().toString()
+    assert "SortMergeJoin" in plan and plan.count("Exchange") == 0
+    assert measure.same_rows(got, ratios.histogram(f, ["o_orderstatus"]))
+
+
 def test_second_engine_reads_the_text(spark):
     import duckdb
 
@@ -123,7 +231,7 @@ def test_second_engine_reads_the_text(spark):
     for s in b.pipe.steps.reachable(target):
         if s.op == "read":
             con.register("t", b.pipe.raw[s.id].toArrow())
-            con.execute(f"create table {sqlgen.SOURCE_VIEW.format(s.name)} as select * from t")
+            con.execute(f"create table {sqlgen.SOURCE_VIEW.format(s.rel)} as select * from t")
     assert sorted(con.execute(text).fetchall()) == sorted(map(tuple, run.sql(target).collect()))
 
 
