@@ -129,6 +129,14 @@ def map_rows(df: DataFrame, columns: list[str], schema: str, fn: Callable[..., d
     return df.select(*columns).mapInArrow(run, out)
 
 
+def free(columns: list[str], name: str) -> str:
+    """``name``, or it with as many underscores behind it as it takes to be no input column's name."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def crc_remainder(column: str, n: int):
     """crc32 of the id's decimal text, mod n."""
     return F.crc32(F.col(column).cast("string").cast("binary")) % F.lit(n)

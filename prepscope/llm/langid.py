@@ -18,7 +18,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import cached, staged
@@ -216,27 +216,25 @@ def _judge(model: Model, text: str | None, penalty: float, spans: bool):
 def fit(docs: DataFrame, learn: Column, per_lang: int = PER_LANG, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> Model:
     """Learn from the rows where ``learn`` holds and language and text are not null."""
     src = docs.where(learn & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
-    langs = sorted(r.lang for r in src.groupBy("lang").count().collect())  # one row a language
-    if not langs:
-        return Model.fit({})
-    picked = None
-    for x in langs:
-        some = src.where(F.col("lang") == x).select("id", "lang").orderBy(F.xxhash64("id"), "id").limit(per_lang)
-        picked = some if picked is None else picked.unionAll(some)
-    # at most per_lang rows a language
-    sample = staged(src.join(F.broadcast(picked.dropDuplicates()), ["id", "lang"]), "langid-sample")
-
-    def count(table: pa.Table) -> pa.Table:
-        three, four, scripts = np.zeros(BUCKETS, dtype=np.int64), np.zeros(BUCKETS, dtype=np.int64), np.zeros(64, dtype=np.int64)
-        for t in table.column("text").to_pylist():
-            w = Words(t)
-            if len(w.script):
-                three += np.bincount(w.three, minlength=BUCKETS)
-                four += np.bincount(w.four, minlength=BUCKETS)
-                scripts += np.bincount(w.script, minlength=64)
-        return pa.table({"lang": pa.array([table.column("lang")[0].as_py()]), "three": pa.array([three.tobytes()], pa.binary()), "four": pa.array([four.tobytes()], pa.binary()), "scripts": pa.array([scripts.tobytes()], pa.binary())})
-
-    got = sample.groupBy("lang").applyInArrow(count, "lang string, three binary, four binary, scripts binary").collect()
+    # one pass: of each language the ids with the smallest hashes, cut down before they travel; at most per_lang ids a language
+    nth = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("id"), "id"))
+    picked = src.select("id", "lang").withColumn("nth", nth).where(F.col("nth") <= per_lang).select("id", "lang").distinct()
+    sample = staged(src.join(F.broadcast(picked), ["id", "lang"]), "langid-sample")
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Texts one by one; a task keeps three arrays for each language that it meets."""
+        seen: dict[str, list[np.ndarray]] = {}
+        for batch in batches:
+            for i in range(batch.num_rows):
+                w = Words(batch.column(1)[i].as_py())
+                own = seen.setdefault(batch.column(0)[i].as_py(), [np.zeros(n, dtype=np.int64) for n in (BUCKETS, BUCKETS, 64)])
+                if len(w.script):
+                    for total, x in zip(own, (w.three, w.four, w.script)):
+                        total += np.bincount(x, minlength=len(total))
+        yield pa.RecordBatch.from_arrays([pa.array(list(seen), pa.string()), *(pa.array([own[n].tobytes() for own in seen.values()], pa.binary()) for n in range(3))], names=["lang", "three", "four", "scripts"])
+
+    # all texts of a language in one task, which sees them one by one
+    got = sample.select("lang", "text").repartition("lang").mapInArrow(count, "lang string, three binary, four binary, scripts binary").collect()
     read = lambda b: np.frombuffer(bytes(b), dtype=np.int64)
     return Model.fit({r.lang: (read(r.three), read(r.four), read(r.scripts)) for r in got})
 

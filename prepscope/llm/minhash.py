@@ -1,7 +1,9 @@
-"""Near copies by Jaccard similarity of word shingles: banded minhashes find the pairs, the shingle sets decide them.
+"""Near copies by Jaccard similarity of word shingles: SimHash blocks and banded minhashes find the pairs, the shingle sets decide them.
 
-A text is the set of its five-word shingles (a shorter text is one shingle).  Its 160 minhashes form 32 bands of five; two texts that
-agree on a band are compared exactly.  At similarity 0.8 a pair shares no band with chance (1 - 0.8^5)^32, 3 in a million, and
+A text is the set of its five-word shingles (a shorter text is one shingle).  Candidates are, first, the pairs whose SimHash fingerprints over these shingles
+differ in three bits or fewer, found by the pigeonhole blocks of ``simhash``.  Those are the closest pairs only: at similarity 0.8 two fingerprints differ in ten of 64 bits on
+the average, and blocks for ten bits would be too short to tell texts apart.  So the rest comes from the text's 160 minhashes, in 32 bands of five: two texts that
+agree on a band are compared as well.  All candidates are compared exactly.  At similarity 0.8 a pair shares no band with chance (1 - 0.8^5)^32, 3 in a million, and
 above it more rarely.  Equal texts are one node from the start.
 
 Of a band value that more than ``dense`` different texts share, all are compared with one of them first.  Then every value is
@@ -22,7 +24,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import staged
+from . import simhash
+from .common import facts_of, salted_join, staged
 from .graph import components
 from .simhash import words
 
@@ -33,13 +36,32 @@ DENSE = 64
 FILTER = 1 << 20
 
 
-def shingles(text: str | None, n: int = SHINGLE) -> np.ndarray:
-    """The different shingle hashes of a text, ascending."""
+def grams(text: str | None, n: int = SHINGLE) -> np.ndarray:
+    """The shingle hashes of a text, repeats included."""
     w = words(text)
     if not w:
-        return np.empty(0, dtype=np.uint64)
+        return np.empty(0, dtype="<u8")
     parts = zip(*(w[i:] for i in range(n))) if len(w) >= n else [tuple(w)]
-    return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, map(b" ".join, parts), repeat(42)), dtype=np.uint64))
+    return np.fromiter(map(xxhash.xxh64_intdigest, map(b" ".join, parts), repeat(42)), dtype="<u8")
+
+
+def shingles(text: str | None, n: int = SHINGLE) -> np.ndarray:
+    """The different shingle hashes of a text, ascending."""
+    return np.unique(grams(text, n))
+
+
+def fingerprint(h: np.ndarray, step: int = 1 << 15) -> int:
+    """The SimHash fingerprint of shingle hashes."""
+    return simhash.majority(sum((simhash.set_bits(h[at : at + step]) for at in range(0, len(h), step)), np.zeros(simhash.BITS, dtype=np.int64)), len(h))
+
+
+def close_fingerprints(base: DataFrame) -> DataFrame:
+    """Pairs (a, b) of nodes, one for each link that spans the fingerprints within three bits, and one for each node that shares its fingerprint; ``base``: (node, fp)."""
+    reps = staged(base.groupBy("fp").agg(F.min("node").alias("rep"), F.count("*").alias("n")), "minhash-fps", F.sum("n"), F.max("n"))
+    same = salted_join(base, reps, ["fp"], F.col("node"), known=tuple(x or 0 for x in facts_of(reps))).where("node <> rep").select(F.col("rep").alias("a"), F.col("node").alias("b"))
+    links = simhash.links(reps.select("fp"))
+    left = links.join(reps.select(F.col("fp").alias("a"), F.col("rep").alias("x")), "a").join(reps.select(F.col("fp").alias("b"), F.col("rep").alias("y")), "b")
+    return same.unionAll(left.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
 
 
 def bands(h: np.ndarray, step: int = 2048) -> np.ndarray:
@@ -65,7 +87,7 @@ def jaccard(a: np.ndarray, b: np.ndarray) -> float:
     return common / (len(a) + len(b) - common)
 
 
-def _pairs(keyed: DataFrame, dense: int | None) -> DataFrame:
+def _pairs(keyed: DataFrame, dense: int | None, more: DataFrame | None = None) -> DataFrame:
     """Different pairs (a, b) of nodes that share a key; of a key with more than ``dense`` nodes, each with the smallest; star: such a pair."""
     size = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min("node").alias("low")).where("n > 1")
     shared = staged(keyed.join(size, "key"), "minhash-shared")
@@ -73,6 +95,8 @@ def _pairs(keyed: DataFrame, dense: int | None) -> DataFrame:
     pairs = few.select("key", F.col("node").alias("a")).join(few.select("key", F.col("node").alias("b")), "key").where("a < b").select("a", "b", F.lit(False).alias("star"))
     if dense is not None:
         pairs = pairs.unionAll(shared.where((F.col("n") > dense) & (F.col("node") > F.col("low"))).select(F.col("low").alias("a"), F.col("node").alias("b"), F.lit(True).alias("star")))
+    if more is not None:
+        pairs = pairs.unionAll(more.select("a", "b", F.lit(False).alias("star")))
     return staged(pairs.groupBy("a", "b").agg(F.max("star").alias("star")), "minhash-pairs")
 
 
@@ -112,13 +136,17 @@ def near_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keys = [bands(shingles(t)).view(np.int64) for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(keys, pa.list_(pa.int64()))], names=["node", "bands"])
-
-    first = nodes.mapInArrow(run, "node long, bands array<long>").groupBy("node").agg(F.first("bands").alias("bands"))
+            keys, fps = [], []
+            for t in batch.column(1).to_pylist():
+                h = grams(t)
+                keys.append(bands(np.unique(h)).view(np.int64))
+                fps.append(simhash.signed(fingerprint(h)))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(keys, pa.list_(pa.int64())), pa.array(fps, pa.int64())], names=["node", "bands", "fp"])
+
+    first = nodes.mapInArrow(run, "node long, bands array<long>, fp long").groupBy("node").agg(F.first("bands").alias("bands"), F.first("fp").alias("fp"))
     base = staged(first, "minhash-bands")
     keyed = base.select("node", F.explode("bands").alias("key"))
-    pairs = _pairs(keyed, dense)
+    pairs = _pairs(keyed, dense, close_fingerprints(base.select("node", "fp")))
     found = _alike(nodes, pairs, least)
     roots = components(found)
     if not pairs.where("star").isEmpty():

@@ -6,8 +6,9 @@ bin that has room, found by bisection, and if that one conflicts the search goes
 opened.  A bin carries one bitmap of its sources and one of its duplicate clusters; a document conflicts with a bin that has
 its source or its cluster.  A document longer than a bin is cut: whole bins' worth of it fill bins of their own, the rest is packed.
 
-Lengths are tokens as given by ``length`` (default: an estimate, a quarter of the UTF-8 bytes, rounded up); ``pack_encoded`` takes
-those of an encoder.  Texts do not travel.
+Lengths are tokens as given by ``length`` (default: an estimate, a quarter of the UTF-8 bytes, rounded up), clusters as given by ``cluster`` (default: equal texts).
+``pack_encoded`` takes the lengths of an encoder, and as clusters the components of near copies by SimHash, both from one reading of the texts.  Texts do not travel.
+A bin never holds rows of two shards, so each shard ends with bins that are not full.
 
 Defined results: null and empty texts have length 0 and no bin (bin_id null).  A null source or cluster conflicts with nothing.
 Repeated rows each get a row.  An empty table gives an empty result.
@@ -22,8 +23,9 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .bpe import count_table
-from .common import staged
+from . import simhash
+from .bpe import encode, encoding
+from .common import annotated, facts_of, salted_join, staged
 
 CAPACITY = 8192
 SHARD = 4096
@@ -94,11 +96,11 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, shard: int = SHARD, id_col:
 
     ``cluster``: the duplicate cluster of a row; by default a hash of its text, so that equal texts never share a bin.
     """
-    kind = docs.schema[id_col].dataType.simpleString()
     size = tokens(text_col) if length is None else length
     group = F.xxhash64(text_col) if cluster is None else cluster
     src = docs.select(F.col(id_col).alias("_id"), size.alias("size"), F.col(source_col).cast("string").alias("source"), group.alias("cluster"))
-    shards = max(1, -(-src.count() // shard))
+    kind = src.schema["_id"].dataType.simpleString()
+    shards = max(1, -(-docs.count() // shard))
     dealt = src.withColumn("shard", F.pmod(F.xxhash64("_id", "cluster", "size"), F.lit(shards)).cast("int"))
     ordered = dealt.repartition(shards, "shard").sortWithinPartitions("shard", F.col("size").desc(), "_id", "cluster")
     names = ["_id", "piece", "bin_id", "bin_offset", "n_tokens", "source", "cluster"]
@@ -136,7 +138,19 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, shard: int = SHARD, id_col:
 
 
 def pack_encoded(docs: DataFrame, path: str, pattern: str, capacity: int = CAPACITY, shard: int = SHARD, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
-    """``pack`` with the true number of tokens of each text under the encoder of a rank file."""
-    src = docs.select(F.col(id_col), F.col(source_col).alias("_source"), F.xxhash64(text_col).alias("_cluster"), F.col(text_col).alias("_text"))
-    counted = staged(count_table(src, path, pattern, "_text"), "packing-lengths")  # read twice below, encoded once
-    return pack(counted, capacity, shard, id_col, source_col="_source", length=F.col("n_tokens"), cluster=F.col("_cluster"))
+    """``pack`` with the true number of tokens of each text under the encoder of a rank file, and near copies as clusters.
+
+    Texts are near copies if they are reachable over SimHash fingerprints (three-word shingles) that differ in three bits or fewer; a cluster's
+    name is a fingerprint of it.  Texts without words are a cluster of their own.
+    """
+
+    def fn(texts):
+        enc = encoding(path, pattern)
+        return {"n_tokens": [len(encode(enc, t)) for t in texts], "fp": [simhash.signed(simhash.fingerprint(t)) for t in texts]}
+
+    src = docs.select(F.col(id_col).alias("_id"), F.col(source_col).alias("_source"), F.col(text_col).alias("_text"))
+    counted = staged(annotated(src, "_text", "n_tokens long, fp long", fn).drop("_text"), "packing-lengths")  # texts are read once
+    reps = staged(counted.groupBy("fp").agg(F.count("*").alias("n")), "packing-prints")
+    table = staged(simhash.with_roots(reps), "packing-clusters", F.sum("n"), F.max("n"))
+    named = salted_join(counted, table, ["fp"], F.xxhash64("_id", "n_tokens"), known=tuple(x or 0 for x in facts_of(table)))
+    return pack(named, capacity, shard, "_id", source_col="_source", length=F.col("n_tokens"), cluster=F.col("root")).withColumnRenamed("_id", id_col)

@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_rows, staged
+from .common import facts_of, map_rows, salted_join, staged
 from .graph import components
 
 BITS = 64
@@ -47,8 +47,17 @@ def fingerprint(text: str | None, shingle: int = 3, seed: int = 42, step: int =
     for at in range(0, n, step):
         some = w[at : at + step + shingle - 1]
         parts = zip(*(some[i:] for i in range(shingle))) if len(w) >= shingle else [tuple(w)]
-        h = np.fromiter(map(xxhash.xxh64_intdigest, map(b" ".join, parts), repeat(seed)), dtype="<u8")
-        ones += np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+        ones += set_bits(np.fromiter(map(xxhash.xxh64_intdigest, map(b" ".join, parts), repeat(seed)), dtype="<u8"))
+    return majority(ones, n)
+
+
+def set_bits(h: np.ndarray) -> np.ndarray:
+    """How many of the hashes have each bit."""
+    return np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+
+
+def majority(ones: np.ndarray, n: int) -> int:
+    """The bits that more than half of n hashes have."""
     return int(np.packbits(2 * ones > n, bitorder="little").view("<u8")[0])
 
 
@@ -181,13 +190,25 @@ def links(distinct_fps: DataFrame, distance: int = 3, dense: int = DENSE) -> Dat
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3, distance: int = 3, seed: int = 42, dense: int = DENSE) -> DataFrame:
-    """(id_col, fingerprint hex string, component_id): the smallest id reachable over links of ``distance`` bits or fewer."""
-    fps = staged(fingerprints(docs, id_col, text_col, shingle, seed), "simhash-fp")
-    reps = staged(fps.groupBy("fp").agg(F.min(id_col).alias("low")), "simhash-reps")
-    roots = components(links(reps.select("fp"), distance, dense))
-    named = reps.join(roots.withColumnRenamed("node", "fp"), "fp")
-    lowest = named.groupBy("root").agg(F.min("low").alias("component_id"))
-    linked = named.join(lowest, "root").select("fp", "component_id")
-    alone = reps.join(roots.select(F.col("node").alias("fp")), "fp", "left_anti").select("fp", F.col("low").alias("component_id"))
+    """(id_col, fingerprint hex string, component_id): the smallest id reachable over links of ``distance`` bits or fewer.
+
+    Joins on a fingerprint or a component that very many rows have are salted.
+    """
+    fps = staged(fingerprints(docs, id_col, text_col, shingle, seed).withColumnRenamed(id_col, "_id"), "simhash-fp")
+    reps = staged(fps.groupBy("fp").agg(F.min("_id").alias("low"), F.count("*").alias("n")), "simhash-reps")
+    named = with_roots(reps, distance, dense)
+    lowest = staged(named.groupBy("root").agg(F.min("low").alias("component_id"), F.count("*").alias("size")), "simhash-lowest", F.sum("size"), F.max("size"))
+    table = staged(salted_join(named.select("fp", "n", "root"), lowest, ["root"], F.col("fp"), "size", _facts(lowest)).select("fp", "n", "component_id"), "simhash-components", F.sum("n"), F.max("n"))
     hexed = F.lower(F.lpad(F.hex("fp"), 16, "0"))
-    return fps.join(linked.unionAll(alone), "fp").select(id_col, hexed.alias("fingerprint"), "component_id")
+    return salted_join(fps, table, ["fp"], F.xxhash64("_id"), known=_facts(table)).select(F.col("_id").alias(id_col), hexed.alias("fingerprint"), "component_id")
+
+
+def _facts(table: DataFrame) -> tuple[int, int]:
+    total, most = facts_of(table)
+    return total or 0, most or 0
+
+
+def with_roots(reps: DataFrame, distance: int = 3, dense: int = DENSE) -> DataFrame:
+    """``reps``, one row a fingerprint fp, with root: a fingerprint that stands for all that are linked."""
+    roots = components(links(reps.select("fp"), distance, dense))
+    return reps.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))

@@ -1,12 +1,13 @@
 """Toxicity by weak supervision.
 
 Voters look at a text: lexicons of terms (a fixed list of insults; words and word beginnings mined from labelled texts, dealt into several lexicons),
-and patterns (density, repetition, variety, shouting, exclamation runs, masked words); the given labels are one voter more.  A generative model with one hidden class takes each
-voter's outcome (toxic, clean, no vote) as drawn by class, estimates outcome rates by expectation maximisation, measures the
-correlation that voters keep within a class, and lets correlated voters count as fewer.  Its posteriors train a linear classifier
-(ridge-penalised logistic regression) on term counts and pattern features; that classifier alone scores texts.
+and patterns (density, repetition, variety, shouting, exclamation runs, masked words).  Labels are no voters: they only choose the lexicons and the density from
+which hits are more than chance.  A generative model with one hidden class takes each voter's outcome (toxic, clean, no vote) as drawn by class, and knows the votes on all texts
+that may be learned from, labelled or not, as counts of the different patterns of votes (at most 27,648, whatever the number of texts).  It estimates the outcome rates by
+expectation maximisation, measures the correlation that voters keep within a class, and lets correlated voters count as fewer.  Its posteriors, on labelled and unlabelled texts
+alike, train a linear classifier (ridge-penalised logistic regression) on term counts and pattern features; that classifier alone scores texts.
 
-Mining and training use at most ``max_toxic`` and ``max_clean`` labelled texts (smallest hash of the id), each read whole.  Mined terms must
+Mining uses at most ``max_toxic`` and ``max_clean`` labelled texts, the classifier ``max_plain`` unlabelled ones besides (smallest hash of the id), each read whole. Mined terms must
 pass a likelihood-ratio test on texts that stronger terms do not explain, and must be much more frequent in toxic texts.
 
 Defined results: null text counts as empty; an empty text gets the score of a text without hits.  Labels that are null, or whose document is
@@ -28,7 +29,7 @@ from pyspark.sql import functions as F
 
 from .common import staged
 
-MAX_TOXIC, MAX_CLEAN, MAX_TERMS = 2000, 4000, 256
+MAX_TOXIC, MAX_CLEAN, MAX_PLAIN, MAX_TERMS = 2000, 4000, 2000, 256
 LEXICONS = 6
 THRESHOLD = 0.7
 
@@ -116,8 +117,8 @@ def mine(terms: list[str], clean_texts: np.ndarray, clean: int, toxic_texts: lis
 ABSTAIN, CLEAN, TOXIC = 0, 1, 2
 
 
-def votes(hits: list[dict[int, int]], plain: np.ndarray, n_terms: int, cut: float = 0.004, lexicons: int = LEXICONS, given: np.ndarray | None = None) -> np.ndarray:
-    """texts x voters, values ABSTAIN, CLEAN or TOXIC; ``cut``: hits a word from which hits are more than chance; ``given``: labels, which vote like any other voter."""
+def votes(hits: list[dict[int, int]], plain: np.ndarray, n_terms: int, cut: float = 0.004, lexicons: int = LEXICONS) -> np.ndarray:
+    """texts x voters, values ABSTAIN, CLEAN or TOXIC; ``cut``: hits a word from which hits are more than chance."""
     words, n, kinds, insults, shouts, bangs, masked = plain.T
     density = n / np.maximum(words, 1)
     many = density >= cut
@@ -132,8 +133,6 @@ def votes(hits: list[dict[int, int]], plain: np.ndarray, n_terms: int, cut: floa
     out.append(np.where(shouts >= 3, TOXIC, ABSTAIN))
     out.append(np.where(bangs >= 1, TOXIC, ABSTAIN))
     out.append(np.where(masked >= 1, TOXIC, ABSTAIN))
-    if given is not None:
-        out.append(np.where(given == 1, TOXIC, np.where(given == 0, CLEAN, ABSTAIN)))
     return np.stack(out, axis=1).astype(np.int8)
 
 
@@ -160,7 +159,7 @@ class LabelModel:
         self.rates = np.empty((0, 2, 3))
         self.share = np.empty(0)
 
-    def _posterior(self, v: np.ndarray) -> np.ndarray:
+    def posterior(self, v: np.ndarray) -> np.ndarray:
         side = np.zeros((len(v), 2)) + np.log([1 - self.prior, self.prior])
         for j in range(v.shape[1]):
             side += self.share[j] * np.log(self.rates[j])[:, v[:, j]].T
@@ -168,8 +167,10 @@ class LabelModel:
         e = np.exp(side)
         return e[:, 1] / e.sum(1)
 
-    def fit(self, v: np.ndarray, rounds: int = 30) -> LabelModel:
+    def fit(self, v: np.ndarray, weight: np.ndarray | None = None, rounds: int = 30) -> LabelModel:
+        """``v``: patterns of votes; ``weight``: on how many texts each is.  No label is known."""
         n, m = v.shape
+        weight = np.ones(n) if weight is None else np.asarray(weight, dtype=float)
         up, down = (v == TOXIC).sum(1), (v == CLEAN).sum(1)
         p = np.where(up > down, 0.95, np.where(up < down, 0.02, self.prior))
         self.share = np.ones(m)
@@ -177,28 +178,28 @@ class LabelModel:
             rates = np.empty((m, 2, 3))
             for j in range(m):
                 for y, w in ((0, 1 - p), (1, p)):
-                    got = np.bincount(v[:, j], weights=w, minlength=3) + 0.5
+                    got = np.bincount(v[:, j], weights=w * weight, minlength=3) + 0.5
                     rates[j, y] = got / got.sum()
             self.rates = rates
             if step % 5 == 4:
-                self.share = 1.0 / (1.0 + self._correlation(v, p).sum(1))
-            new = self._posterior(v)
+                self.share = 1.0 / (1.0 + self._correlation(v, p, weight).sum(1))
+            new = self.posterior(v)
             if np.abs(new - p).max() < 1e-6:
                 break
             p = new
         return self
 
-    def _correlation(self, v: np.ndarray, p: np.ndarray) -> np.ndarray:
+    def _correlation(self, v: np.ndarray, p: np.ndarray, weight: np.ndarray) -> np.ndarray:
         """Positive correlation of toxic votes within the classes, weighed by posterior; zero diagonal."""
         m = v.shape[1]
         c = np.zeros((m, m))
-        for w in (1 - p, p):
+        for w in ((1 - p) * weight, p * weight):
             x = (v == TOXIC).astype(float)
             mean = (w @ x) / max(w.sum(), 1e-9)
             d = (x - mean) * np.sqrt(w)[:, None]
             cov = d.T @ d
             sd = np.sqrt(np.maximum(np.diag(cov), 1e-9))
-            c += np.clip(cov / np.outer(sd, sd), 0, 1) * w.sum() / len(v)
+            c += np.clip(cov / np.outer(sd, sd), 0, 1) * w.sum() / weight.sum()
         np.fill_diagonal(c, 0)
         return c
 
@@ -254,17 +255,20 @@ def default_classifier() -> Classifier:
     return Classifier([], w)
 
 
-def fit(docs: DataFrame, labels: DataFrame, learn: Column, max_toxic: int = MAX_TOXIC, max_clean: int = MAX_CLEAN, max_terms: int = MAX_TERMS, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> Classifier:
-    """Learn from labelled rows whose id meets ``learn`` (a condition on column ``id``)."""
+def fit(docs: DataFrame, labels: DataFrame, learn: Column, max_toxic: int = MAX_TOXIC, max_clean: int = MAX_CLEAN, max_plain: int = MAX_PLAIN, max_terms: int = MAX_TERMS, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> Classifier:
+    """Learn from rows whose id meets ``learn`` (a condition on column ``id``), and from their labels."""
     known = labels.select(F.col(id_col).alias("id"), F.col(label_col).alias("y")).where(F.col("id").isNotNull() & F.col("y").isNotNull() & learn).groupBy("id").agg(F.max("y").alias("y"))
     known = staged(known, "tox-labels")
     pick = lambda y, n: known.where(F.col("y") == y).orderBy(F.xxhash64("id"), "id").limit(n)
     picked = F.broadcast(pick(1, max_toxic).unionAll(pick(0, max_clean)))  # at most max_toxic + max_clean rows
     text = docs.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    sample = staged(text.join(picked, "id").repartition(8, "id"), "tox-sample")
+    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    sample = staged(text.join(picked, "id").repartition(parts, "id"), "tox-sample")
     size = {r.y: r.n for r in sample.groupBy("y").agg(F.count("*").alias("n")).collect()}
-    if len(size) < 2:
+    if not {0, 1} <= set(size):
         return default_classifier()
+    plain_ids = text.select("id").where(learn).distinct().join(known.select("id"), "id", "left_anti").orderBy(F.xxhash64("id"), "id").limit(max_plain)
+    unlabelled = staged(text.join(F.broadcast(plain_ids), "id").select("id", "text", F.lit(-1).alias("y")), "tox-unlabelled")  # at most max_plain ids
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         a: Counter[str] = Counter()
@@ -299,14 +303,28 @@ def fit(docs: DataFrame, labels: DataFrame, learn: Column, max_toxic: int = MAX_
             got = [book.features(t) for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2).cast(pa.int32()), pa.array([list(h) for h, _ in got], pa.list_(pa.int32())), pa.array([list(h.values()) for h, _ in got], pa.list_(pa.int32())), pa.array([p for _, p in got], pa.list_(pa.float64()))], names=["id", "y", "t", "c", "plain"])
 
-    rows = sample.select("id", "text", "y").mapInArrow(look, "id long, y int, t array<int>, c array<int>, plain array<double>").collect()  # as many as the sample
+    both = sample.where("y IN (0, 1)").select("id", "text", F.col("y").cast("int").alias("y")).unionAll(unlabelled)
+    rows = both.mapInArrow(look, "id long, y int, t array<int>, c array<int>, plain array<double>").collect()  # as many as the samples
     rows.sort(key=lambda r: (r.id, r.y, r.plain))
     hits = [dict(zip(r.t, r.c)) for r in rows]
     plain = np.array([r.plain for r in rows])
     y = np.array([r.y for r in rows])
-    v = votes(hits, plain, len(terms), density_cut(plain, y), given=y)
-    model = LabelModel(size[1] / (size[0] + size[1])).fit(v)
-    weights = logistic(np.stack([design(h, p, len(terms)) for h, p in zip(hits, plain.tolist())]), model._posterior(v))
+    cut, n_terms = density_cut(plain[y >= 0], y[y >= 0]), len(terms)
+
+    def vote(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """How many texts have each pattern of votes."""
+        seen: Counter[bytes] = Counter()
+        for batch in batches:
+            got = [book.features(t) for t in batch.column(0).to_pylist()]
+            if got:
+                seen.update(x.tobytes() for x in votes([h for h, _ in got], np.array([p for _, p in got]), n_terms, cut))
+        yield pa.RecordBatch.from_arrays([pa.array(list(seen), pa.binary()), pa.array(list(seen.values()), pa.int64())], names=["pattern", "n"])
+
+    patterns = text.where(learn).select("text").mapInArrow(vote, "pattern binary, n long").groupBy("pattern").agg(F.sum("n").alias("n")).collect()
+    patterns.sort(key=lambda r: bytes(r.pattern))
+    share = known.agg(F.avg(F.col("y").cast("double"))).first()[0]
+    model = LabelModel(share).fit(np.stack([np.frombuffer(bytes(r.pattern), dtype=np.int8) for r in patterns]), np.array([r.n for r in patterns]))
+    weights = logistic(np.stack([design(h, p, n_terms) for h, p in zip(hits, plain.tolist())]), model.posterior(votes(hits, plain, n_terms, cut)))
     return Classifier(terms, weights, model)
 
 
