@@ -1,7 +1,8 @@
 """A pipeline of corpus operators: from documents to bins of training sequences.
 
 Every stage takes (spark, docs, sf_dir), and works on all that the stage before it kept.  All but the last return the columns of documents.
-Ids name documents: rows that repeat an id and a text are one document.
+Ids name documents: rows that repeat an id and a text are one document.  Input columns may have any names.  Null ids are ids like others: such documents stay unless
+a stage rejects them for their text, or another text of a null id is alike.  Null and empty texts go with the language stage.  Empty tables give an empty result.
 """
 
 from __future__ import annotations
@@ -10,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from prepscope.llm import langid, lines, minhash, packing, toxicity
-from prepscope.llm.common import annotated, crc_remainder, staged, table
+from prepscope.llm.common import annotated, crc_remainder, free, staged, table
 
 #: Texts whose dominant language is less sure than this are rejected; so is every text without letters.
 LEAST_LANGUAGE_SCORE = 0.3
@@ -22,20 +23,23 @@ LEAST_EVIDENCE = 2.0
 def reject_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the weakly supervised classifier finds toxic go."""
     model = toxicity.fit(docs, table(spark, sf_dir, "labels"), crc_remainder("id", 3) != 1)
-    scored = annotated(docs, "text", "_toxicity double", lambda texts: {"_toxicity": [model.score(t) for t in texts]})
-    return scored.where(F.col("_toxicity") < toxicity.THRESHOLD).select(*docs.columns)
+    name = free(docs.columns, "_toxicity")
+    scored = annotated(docs, "text", f"{name} double", lambda texts: {name: [model.score(t) for t in texts]})
+    return scored.where(F.col(name) < toxicity.THRESHOLD).select(*docs.columns)
 
 
 def reject_unknown_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a recognisable language go."""
     model = langid.fit(docs, crc_remainder("doc_id", 4) != 2)
 
+    names = [free(docs.columns, n) for n in ("_language", "_sure", "_evidence")]
+
     def label(texts):
-        got = [langid.recognise(model, t) for t in texts]
-        return {"_language": [g[0] for g in got], "_sure": [g[1] for g in got], "_evidence": [g[2] for g in got]}
+        return dict(zip(names, zip(*(langid.recognise(model, t) for t in texts)))) if texts else {n: [] for n in names}
 
-    labelled = annotated(docs, "text", "_language string, _sure double, _evidence double", label)
-    known = (F.col("_language") != "und") & (F.col("_sure") >= LEAST_LANGUAGE_SCORE) & (F.col("_evidence") >= LEAST_EVIDENCE)
+    labelled = annotated(docs, "text", "{} string, {} double, {} double".format(*names), label)
+    language, sure, evidence = (F.col(n) for n in names)
+    known = (language != "und") & (sure >= LEAST_LANGUAGE_SCORE) & (evidence >= LEAST_EVIDENCE)
     return labelled.where(known).select(*docs.columns)
 
 
@@ -46,14 +50,18 @@ def delete_copied_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def keep_one_of_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies (five-word shingles, similarity 0.8 or more), the document with the smallest id stays."""
+    """Of each group of near copies (five-word shingles, similarity 0.8 or more), the document with the smallest id stays.
+
+    Pairs come from SimHash blocks, and from bands of minhashes beyond the reach of those; the shingle sets decide.
+    """
     groups = staged(minhash.near_copies(docs), "near-copies")
     low = groups.where(F.col("component_id").isNull() | (F.col("doc_id") == F.col("component_id")))
     # null ids as a key of their own, so that one deal by id serves the join and the numbering
-    stay = low.select(F.coalesce("doc_id", F.lit(0)).alias("_id"), F.col("doc_id").isNull().alias("_void")).distinct()
-    keyed = docs.withColumn("_id", F.coalesce("doc_id", F.lit(0))).withColumn("_void", F.col("doc_id").isNull())
-    nth = F.row_number().over(Window.partitionBy("_id", "_void", F.xxhash64("text")).orderBy(F.lit(1)))
-    return keyed.join(stay, ["_id", "_void"], "left_semi").withColumn("_nth", nth).where("_nth = 1").select(*docs.columns)
+    key, void, nth = (free(docs.columns, n) for n in ("_key", "_void", "_nth"))
+    stay = low.select(F.coalesce("doc_id", F.lit(0)).alias(key), F.col("doc_id").isNull().alias(void)).distinct()
+    keyed = docs.withColumn(key, F.coalesce("doc_id", F.lit(0))).withColumn(void, F.col("doc_id").isNull())
+    copy = F.row_number().over(Window.partitionBy(key, void, F.xxhash64("text")).orderBy(F.lit(1)))
+    return keyed.join(stay, [key, void], "left_semi").withColumn(nth, copy).where(F.col(nth) == 1).select(*docs.columns)
 
 
 def pack_bins(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
