@@ -49,6 +49,22 @@ def test_groups_equal_brute_force(spark):
     assert {r.doc_id: r.component_id for r in minhash.near_copies(docs).collect()} == want
 
 
+def test_simhash_blocks_give_candidates(spark):
+    rng = random.Random(6)
+    texts = []
+    for _ in range(30):
+        w = [f"w{rng.randrange(5000)}" for _ in range(400)]
+        texts += [" ".join(w), " ".join(w + ["tail"])]
+    rows = {i: simhash.signed(minhash.fingerprint(minhash.grams(t))) for i, t in enumerate(texts)}
+    assert rows[0] == simhash.signed(simhash.fingerprint(texts[0], shingle=5))
+    base = spark.createDataFrame(list(rows.items()) + [(100, rows[0])], "node long, fp long")
+    got = {(r.a, r.b) for r in minhash.close_fingerprints(base).collect()}
+    close = {(i, j) for i in rows for j in rows if i < j and bin((rows[i] ^ rows[j]) & (2**64 - 1)).count("1") <= 3}
+    assert (0, 100) in got and got - {(0, 100)} <= close and len(close) > 20
+    linked = {x for p in got for x in p}
+    assert all(i in linked and j in linked for i, j in close if rows[i] != rows[j])
+
+
 def test_dense_family_leaves_no_alike_pair(spark):
     rng = random.Random(5)
     base = [f"w{i}" for i in range(200)]

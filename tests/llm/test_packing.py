@@ -5,7 +5,7 @@ from prepscope import _tokenizer_assets
 import pytest
 
 import corpus_pipeline
-from prepscope.llm import bpe, packing, queries
+from prepscope.llm import bpe, packing, queries, simhash
 
 
 @pytest.fixture(scope="module")
@@ -21,6 +21,31 @@ def documents(spark, tmp_path_factory):
     return d, texts
 
 
+def test_near_copies_never_share_a_bin(spark):
+    rng = random.Random(10)
+    word = lambda: "".join(rng.choice("bcdfgklmnp") + rng.choice("aeiou") for _ in range(3))
+    rows = []
+    for g in range(12):
+        base = [word() for _ in range(300)]
+        for copy in range(8):  # copies with one word more, each from a source of its own
+            rows.append((len(rows), " ".join(base + [word()] * (copy > 0)), f"s{copy}"))
+    rows += [(1000, None, "a"), (1001, "", "a"), (1002, " ", None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").selectExpr("*", "1 as _id", "2 as fp", "'x' as root", "3 as n")
+    got = packing.pack_encoded(df, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, capacity=4000, shard=500).collect()
+    prints = {i: simhash.fingerprint(t) for i, t, _ in rows}
+    near = {i: {j for j in prints if bin(prints[i] ^ prints[j]).count("1") <= 3} for i in prints}
+    cluster = {r.doc_id: r.cluster for r in got}
+    assert all(cluster[i] == cluster[j] for i in near for j in near[i])
+    assert sum(len(near[i]) > 1 for i in range(96)) > 60
+    bins = {}
+    for r in got:
+        bins.setdefault(r.bin_id, []).append(r)
+    for b, own in bins.items():
+        if b is not None:
+            assert len({r.cluster for r in own}) == len(own) and len({r.source for r in own}) == len(own)
+    assert {r.doc_id for r in got if r.bin_id is None} == {1000, 1001} and len(got) >= len(rows)
+
+
 @pytest.mark.parametrize("run", [queries.op5_best_fit, lambda s, d: corpus_pipeline.pack_bins(s, s.read.parquet(f"{d}/documents.parquet"), d)])
 def test_bins_hold_tokens(spark, documents, run):
     d, texts = documents

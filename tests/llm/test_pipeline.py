@@ -3,7 +3,7 @@ import random
 import pytest
 
 import corpus_pipeline
-from prepscope.llm import simhash
+from prepscope.llm import minhash
 
 
 @pytest.fixture(scope="module")
@@ -52,18 +52,38 @@ def test_stages_act_on_planted_cases(spark, sf_dir):
     assert [p["passage"] in texts[i] for i in p["with_passage"]] == [True] + [False] * 4
     assert texts[p["copy"]] == "" and all(texts[i] == p["docs"][i][1] for i in p["clean"])
     # one document of each group of near copies, by brute force over the texts that reach the stage
-    want, fps = set(), {}
-    for i in sorted(texts):
-        f = simhash.fingerprint(texts[i])
-        if not any(bin(f ^ g).count("1") <= 3 for g in fps.values()):
-            want.add(i)
-        fps[i] = f
-    assert set(kept["near_dedup"]) == want
+    sets, lowest = {i: minhash.shingles(t) for i, t in texts.items()}, {i: i for i in texts}
+    for i in texts:
+        for j in texts:
+            if i < j and lowest[i] != lowest[j] and minhash.jaccard(sets[i], sets[j]) >= 0.8:
+                a, b = sorted((lowest[i], lowest[j]))
+                lowest = {k: a if v == b else v for k, v in lowest.items()}
+    assert set(kept["near_dedup"]) == set(lowest.values())
     assert set(kept["near_dedup"]) & set(p["exact"]) == {p["exact"][0]}
     packed = corpus_pipeline.STAGES[-1][1](spark, docs, d).collect()
     assert {r.doc_id for r in packed} == set(kept["near_dedup"])
 
 
+def test_stages_keep_other_columns_and_bear_odd_rows(spark, sf_dir, tmp_path):
+    """Clashing names, null and repeated ids, repeated rows, ties, a very long text, nulls in every column."""
+    d, p = sf_dir
+    rng = random.Random(9)
+    full = spark.read.parquet(f"{d}/documents.parquet")
+    long = "\n".join(" ".join(rng.choice(p["docs"][0][1].split()) for _ in range(30)) for _ in range(3000))
+    odd = [(None, p["docs"][2][1] + " own", "aa", None, None), (5000, long, "aa", "s", 1), (5000, long, "aa", "s", 1), (5001, long, None, None, None), (5002, p["docs"][4][1], "aa", "s", 1), (5002, p["docs"][6][1] + " more of it", "aa", "s", 1), (None, None, None, None, None)]
+    names = ["_id", "_key", "_void", "_nth", "_toxicity", "_language", "_sure", "_evidence", "_Key", "lines_in", "lines_deleted", "node", "fp", "bands", "root"]
+    docs = full.unionAll(spark.createDataFrame(odd, full.schema)).selectExpr("*", *(f"77 AS `{n}`" for n in names if n != "_Key"))
+    columns = docs.columns
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        docs = corpus_pipeline.staged(stage(spark, docs, d), name)
+        assert docs.columns == columns
+    rows = docs.collect()
+    assert all(r[n] == 77 for r in rows for n in names if n != "_Key")
+    ids = [r.doc_id for r in rows]
+    assert None in ids and ids.count(5000) == 1 and 5001 not in ids and all(r.text for r in rows if r.doc_id is None)
+    assert {r.doc_id for r in corpus_pipeline.STAGES[-1][1](spark, docs, d).collect()} == set(ids)
+
+
 def test_run(spark, sf_dir):
     d, p = sf_dir
     got = corpus_pipeline.run(spark, d)

@@ -81,6 +81,18 @@ def test_links_close_to_the_components_of_all_pairs(spark, dense):
     assert {i: got.get(i, i) for i in want} == want
 
 
+def test_hot_roots_are_salted(spark, monkeypatch):
+    from prepscope.llm import common, graph
+
+    rng = random.Random(8)
+    pairs = [(0, i) for i in range(1, 300)] + [(rng.randrange(1000, 1400), rng.randrange(1000, 1400)) for _ in range(350)]
+    edges = spark.createDataFrame(pairs, "a long, b long")
+    want = sorted(components(edges).collect())
+    monkeypatch.setattr(graph, "SPREAD", 0)
+    monkeypatch.setattr(common, "HOT_SHARE", 20)
+    assert sorted(components(edges).collect()) == want
+
+
 def test_long_chain_settles(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(500)] + [(7, 7), (3, 4)], "a long, b long")
     assert {r.root for r in components(edges).collect()} == {0}

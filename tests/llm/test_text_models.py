@@ -1,5 +1,7 @@
 import itertools
+import math
 import random
+import re
 from collections import Counter
 
 import numpy as np
@@ -63,6 +65,53 @@ def test_path_equals_brute_force():
         assert worth(list(langid.best_path(s, p))) == pytest.approx(best)
 
 
+def brute_language(model, text):
+    """Scores gram by gram, and all paths' best by plain dynamic programming."""
+    words = re.findall(r"[^\W\d_]+", text.lower())
+    table = []
+    for w in words:
+        s = np.zeros(len(model.langs))
+        for i in range(len(w)):
+            g = ord(w[i])
+            for j in (1, 2, 3):
+                back = ord(w[i - j]) if i >= j else 0
+                g = (g * 0x01000193 + back * 0x9E3779B1 + j) % 2**32
+                if j >= 2:
+                    h = (g ^ (g >> 15)) * 0x85EBCA77 % 2**32 >> 16
+                    s = s + 0.5 * (model.three if j == 2 else model.four)[h].astype(float)
+        script = next((n for n, (_, rs) in enumerate(langid.SCRIPTS, 1) if any(a <= ord(w[0]) <= b for a, b in rs)), langid.OTHER)
+        allowed = model.scripts[script]
+        table.append(np.where(allowed, s, s - 1000) if allowed.any() else s)
+    best = {x: (table[0][x], [x]) for x in range(len(model.langs))}
+    for row in table[1:]:
+        best = {x: max(((v - langid.PENALTY * (y != x) + row[x], path + [x]) for y, (v, path) in best.items()), key=lambda p: p[0]) for x in best}
+    path = max(best.values(), key=lambda p: p[0])[1]
+    letters = Counter()
+    for w, x in zip(words, path):
+        letters[x] += len(w)
+    return model.langs[max(sorted(letters), key=lambda x: letters[x])]
+
+
+def test_languages_equal_brute_force(lang_model):
+    rng = random.Random(11)
+    for _ in range(40):
+        t = " ".join(text(rng, rng.choice(sorted(WORDS)), rng.randint(1, 12)) for _ in range(rng.randint(1, 3)))
+        assert langid.predict(lang_model, t)[0] == brute_language(lang_model, t)
+
+
+def test_samples_are_those_of_the_smallest_hashes(spark, lang_docs):
+    got = langid.fit(lang_docs, F.lit(True), per_lang=3)
+    rows = lang_docs.select("lang", "text", F.xxhash64("doc_id").alias("h")).collect()
+    counts = {x: [np.zeros(n, dtype=np.int64) for n in (langid.BUCKETS, langid.BUCKETS, 64)] for x in WORDS}
+    for x in WORDS:
+        for r in sorted((r for r in rows if r.lang == x), key=lambda r: r.h)[:3]:
+            w = langid.Words(r.text)
+            for total, part in zip(counts[x], (w.three, w.four, w.script)):
+                total += np.bincount(part, minlength=len(total))
+    want = langid.Model.fit(counts)
+    assert got.langs == want.langs and (got.three == want.three).all() and (got.four == want.four).all() and (got.scripts == want.scripts).all()
+
+
 def test_language_edges(spark, lang_docs, lang_model):
     rows = [(1, None), (1, None), (None, "the house " * 50_000), (2, "")]
     got = langid.label(spark.createDataFrame(rows, "doc_id long, text string"), lang_model, spans=True).collect()
@@ -169,11 +218,59 @@ def test_label_model_recovers_accuracies():
     v = np.stack([np.where(rng.random(4000) < 0.2, toxicity.ABSTAIN, np.where((rng.random(4000) < a) == y, toxicity.TOXIC, toxicity.CLEAN)) for a in right], axis=1)
     m = toxicity.LabelModel(0.3).fit(v)
     assert np.abs(m.accuracies() - right).max() < 0.08
-    assert ((m._posterior(v) > 0.5) == y).mean() > 0.88
+    assert ((m.posterior(v) > 0.5) == y).mean() > 0.88
     double = toxicity.LabelModel(0.3).fit(np.concatenate([v, v[:, :1], v[:, :1]], axis=1))
     assert double.share[0] < 0.6 < double.share[1]  # copies of one voter count as fewer
 
 
+def test_patterns_with_counts_equal_repeated_votes():
+    rng = np.random.default_rng(4)
+    v = rng.integers(0, 3, (3000, 5)).astype(np.int8)
+    v[:1000, :3] = toxicity.TOXIC
+    patterns, n = np.unique(v, axis=0, return_counts=True)
+    a, b = toxicity.LabelModel(0.3).fit(v), toxicity.LabelModel(0.3).fit(patterns, n)
+    assert np.allclose(a.rates, b.rates) and np.allclose(a.share, b.share) and np.allclose(a.posterior(patterns), b.posterior(patterns))
+
+
+def test_posteriors_of_unlabelled_texts_need_no_labels(spark):
+    """Labels choose the lexicons only: texts whose labels are hidden from the fit get posteriors that agree with them."""
+    docs, labels = tox_tables(spark)
+    few = labels.where("doc_id < 400")
+    model = toxicity.fit(docs, few, F.lit(True))
+    texts = {r.doc_id: r.text for r in docs.collect() if r.doc_id >= 400}
+    got = [model.terms.features(t) for t in texts.values()]
+    hits, plain = [h for h, _ in got], np.array([p for _, p in got])
+    known = [model.terms.features(r.text) for r in docs.join(few, "doc_id").collect()]
+    y = np.array([r.toxic for r in docs.join(few, "doc_id").collect()])
+    v = toxicity.votes(hits, plain, model.n, toxicity.density_cut(np.array([p for _, p in known]), y))
+    right = (model.label_model.posterior(v) > 0.5) == np.array([i % 6 == 0 for i in texts])
+    assert right.mean() > 0.97
+    assert v.shape[1] == model.label_model.rates.shape[0]  # no voter beyond those that look at texts
+
+
+def brute_score(model, text):
+    """The classifier's score, word by word."""
+    words = re.findall(r"[^\W\d_]+", (text or "").lower())
+    terms = list(model.terms.index)
+    hit = lambda w, t: w == t[1:] if t[0] == " " else w.startswith(t)
+    any_hit = [w for w in words if any(hit(w, t) for t in terms)]
+    n, kinds, insults, size = len(any_hit), len(set(any_hit)), sum(w in toxicity.INSULTS for w in words), max(len(words), 1)
+    shouts, bangs, masked = (len(re.findall(p, text or "")) for p in (r"\b[A-Z]{4,}\b", r"!{3,}", r"\b[a-zA-Z]+[*@#$]{2,}[a-zA-Z]*\b"))
+    x = [math.log1p(sum(hit(w, t) for w in words)) for t in terms]
+    x += [math.log1p(n), math.log1p(kinds), min(5, 200 * n / size), math.log1p(insults), min(5, 200 * insults / size), *(min(1, 20 * c / size) for c in (shouts, bangs, masked)), 1]
+    return 1 / (1 + math.exp(-max(-30, min(30, sum(a * b for a, b in zip(x, model.weights))))))
+
+
+def test_scores_equal_brute_force(spark):
+    docs, labels = tox_tables(spark, 300)
+    model = toxicity.fit(docs, labels, F.lit(True))
+    extra = spark.createDataFrame([(1000, None), (1001, ""), (1002, "IDIOT!!! f**k STUPID quimbles"), (1003, "zorvex " * 5000)], "doc_id long, text string")
+    both = docs.unionAll(extra)
+    text = {r.doc_id: r.text for r in both.collect()}
+    for r in toxicity.score(both, model).collect():
+        assert r.score == pytest.approx(brute_score(model, text[r.doc_id]), abs=1e-9)
+
+
 def test_toxicity_edges(spark):
     docs, labels = tox_tables(spark, 60)
     none = toxicity.fit(docs, labels.where("false"), F.lit(True))
