@@ -85,6 +85,26 @@ def w1_captured(spark, d):
     return compared.select(F.lit(last.code.line).cast("int").alias("line"), F.lit(last.op).alias("step"), "column", "value", "cnt_before", "cnt_after", "ratio_before", "ratio_after", "change")
 
 
+def _captured(name: str, after: str, where: str):
+    """A script, captured unchanged: the change that the last step of a frame makes, with the step's kind and line."""
+    target, columns = pipelines.SCRIPT_TARGETS[name]
+    table = {"w2": "orders", "w3": "documents", "w4": "lineitem"}[name]
+    op = "dropna" if name == "w3" else "select"
+
+    @query(f"{name}_captured", union(*(ratio_rows(c, counts(c, table), counts(c, after, where), op) for c in columns)))
+    def run(spark, d):
+        got = inspect_source(pipelines.SCRIPTS[name](d)).inspect(columns).capture(spark)
+        frame = got.target(target)
+        chosen = [s for s in got.pipe.steps.reachable(frame.step) if s.op == op][-1]
+        assert chosen.code.line > 0
+        return Runner(got.pipe).compared(frame, columns).where(F.col("step") == chosen.name).withColumn("step", F.lit(chosen.op))
+
+
+_captured("w2", "orders", "o_orderdate < timestamp '2000-01-01' and o_orderpriority in ('5-LOW', '2-HIGH', '3-MEDIUM')")
+_captured("w3", "documents join labels using (doc_id)", "")
+_captured("w4", "lineitem", "(l_orderkey * 31 + l_linenumber) % 10 < 8")
+
+
 _TRAIN = "select o_orderkey, o_orderstatus, o_totalprice, case when o_orderpriority = '3-MEDIUM' then '5-LOW' else o_orderpriority end o_orderpriority from orders_{}"
 _KEPT = "select *, (o_orderpriority = '5-LOW')::int as label, nullif(o_orderstatus, 'P') as st from ({}) where o_orderpriority in ('5-LOW', '2-HIGH')"
 

@@ -11,6 +11,7 @@ import time
 from collections.abc import Callable, Iterator
 
 from pyspark.sql import SparkSession
+from pyspark.sql import functions as F
 
 from . import measure
 from .baselines import local_pandas, naive_rerun, row_annotation
@@ -65,38 +66,62 @@ def size_sweep(spark: SparkSession, d: str, name: str = "w4", factors=(1, 4, 16)
 
 
 def transpile(spark: SparkSession, d: str, names=("w1", "w2", "w3", "w4")) -> Iterator[dict]:
-    """Seconds to build a pipeline's steps and emit its text; nothing runs but the fit of transformers, which is left out here."""
+    """Seconds to build a pipeline's steps and emit its text, from the builder and from the captured script; nothing runs.
+
+    'features' emits the transformers too, whose parameters were fitted before; 'inspection' emits the histograms of all steps.
+    """
+    from .capture import inspect_source
+
     for name in names:
+        fitted = pipelines.BUILD[name](spark, d, features=True).columns
+        target, columns = pipelines.SCRIPT_TARGETS[name]
         for mode in ("view", "cte"):
-            for stage in ("ops", "inspection"):
+            for stage in ("ops", "features", "inspection"):
 
                 def emit():
                     b = pipelines.BUILD[name](spark, d)
                     run = Runner(b.pipe, mode, False)
-                    run.text(b.frame.step)
+                    run.text((fitted.transform(b.frame) if stage == "features" else b.frame).step)
                     if stage == "inspection":
-                        from .execute import is_vector
-                        from .plans import sqlgen
+                        run.inspection_text(b.frame, b.sensitive)
 
-                        for s in run.row_changing(b.frame.step):
-                            for c in b.sensitive:
-                                if c in s.carried:
-                                    run.text(s, sqlgen.histogram(s, c, b.pipe.origin[b.pipe.found[c].source], is_vector))
-
-                yield {"experiment": "transpile", "pipeline": name, "mode": mode, "stage": stage, "seconds": measure.transpile_time(emit)}
+                yield {"experiment": "transpile", "pipeline": name, "mode": mode, "stage": stage, "seconds": min(measure.transpile_time(emit) for _ in range(3))}
+            captured = lambda: inspect_source(pipelines.SCRIPTS[name](d)).inspect(columns).to_sql(spark, mode, target)
+            yield {"experiment": "transpile", "pipeline": name, "mode": mode, "stage": "captured script", "seconds": min(measure.transpile_time(captured) for _ in range(3))}
 
 
 def end_to_end(spark: SparkSession, d: str, names=("w1", "w2", "w3", "w4")) -> Iterator[dict]:
+    """Preparation with inspection, extraction, training and scoring; beside it the local library, whose model is a logistic regression for all."""
     for name in names:
         got = measure.end_to_end(lambda: _spark_stage(spark, d, name, "fused", "inspection", 1), lambda: pipelines.accuracy(spark, d, name, 0))
-        yield {"experiment": "end_to_end", "pipeline": name} | got
+        data = local_pandas.load(spark, d, name)
+        prepared: dict = {}
+        b = pipelines.BUILD[name](spark, d)
+        prepare = _timed(lambda: prepared.update(local_pandas.run(name, data, "features")))
+        look = _timed(lambda: row_annotation.inspect(b.frame, b.sensitive))
+        fit = _timed(lambda: prepared.update(accuracy=local_pandas.accuracy(name, prepared)))
+        yield {"experiment": "end_to_end", "pipeline": name} | got | {"library_prepare_s": prepare, "library_inspect_s": look, "library_train_s": fit, "library_accuracy": prepared["accuracy"]}
 
 
 def operators(spark: SparkSession, d: str, name: str = "w2", factor: int = 1) -> Iterator[dict]:
-    """Seconds of each operator alone."""
+    """Seconds of loading, of each operator alone, of extracting features, of training and of scoring."""
+    from . import train
+
     b = pipelines.BUILD[name](spark, d, features=True, factor=factor)
     for r in measure.per_step(b.features):
-        yield {"experiment": "operators", "pipeline": name, "factor": factor} | r
+        yield {"experiment": "operators", "pipeline": name, "factor": factor} | r | ({"op": "load"} if r["op"] == "read" else {})
+    kind, features = pipelines.MODEL[name]
+    widths, held = b.columns.widths(), {}
+    rows, test = (f.step.df.withColumn("label", F.col("label").cast("int")).persist() for f in (b.features, b.test))
+    rows.count(), test.count()
+    work = {
+        "extract": lambda: drain(train.assemble(rows, features, "label", widths)),
+        "train": lambda: held.update(model=train.fit(kind, rows, features, "label", widths=widths)),
+        "score": lambda: held["model"].score(test),
+    }
+    for op, fn in work.items():
+        yield {"experiment": "operators", "pipeline": name, "factor": factor, "step": op, "op": op, "seconds": _timed(fn)}
+    rows.unpersist(), test.unpersist()
 
 
 def columns(spark: SparkSession, d: str, factor: int = 1) -> Iterator[dict]:

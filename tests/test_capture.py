@@ -5,6 +5,7 @@ import pytest
 
 from prepscope.capture import inspect_file, inspect_source
 from prepscope.capture.script import SCRIPT
+from prepscope import measure
 from prepscope.execute import Runner
 from prepscope.inspect import BiasCheck, ForbiddenFeatureCheck
 from prepscope.workloads import pipelines, views
@@ -97,6 +98,19 @@ y = x[mask]
         assert sorted(map(tuple, Runner(got.pipe, mode, False).final(got.target("y")).collect())) == sorted(map(tuple, space["y"].values.tolist()))
 
 
+@pytest.mark.parametrize("name", ["w2", "w3", "w4"])
+def test_scripts_equal_builders(spark, name):
+    """The other pipelines, as scripts: rows, labels, training and scoring."""
+    got = inspect_source(pipelines.SCRIPTS[name](SF, learn=True)).inspect(pipelines.SCRIPT_TARGETS[name][1]).capture(spark)
+    b = pipelines.BUILD[name](spark, SF)
+    target = pipelines.SCRIPT_TARGETS[name][0]
+    ours, want = got.target(target).df, b.frame.df
+    assert ours.count() == want.count() and ours.selectExpr("sum(label)").first() == want.selectExpr("sum(CAST(label AS INT))").first()
+    assert 0.3 < got.namespace["accuracy"] <= 1
+    text = Runner(got.pipe, "cte", False).text(got.target(target).step)
+    assert text.startswith("WITH") and measure.same_rows(Runner(got.pipe, "cte", False).final(got.target(target)), ours)
+
+
 def test_training_script(spark):
     text = f"""
 import pandas as pd
