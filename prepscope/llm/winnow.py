@@ -25,6 +25,8 @@ from pyspark.sql import functions as F
 from .common import parts_for
 
 K, WINDOW = 10, 10
+#: Bytes of fingerprints and positions of an Arrow batch, about.
+BATCH = 1 << 22
 _BASE = 0x9E3779B97F4A7C15
 _MASK = (1 << 64) - 1
 
@@ -173,23 +175,32 @@ def edit_check(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """
     kind = docs.schema[id_col].dataType.simpleString()
     names = ["_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next", "positions", "edited_positions"]
-    types = [pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64(), pa.list_(pa.int64()), pa.list_(pa.int64())]
+    types = [pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64(), pa.list_(pa.int32()), pa.list_(pa.int32())]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = None  # (part, id, text, fingerprint) that waits for its follower
+        out, size = [[] for _ in names], 0
+
+        def made(id_type) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(out[0], id_type), *(pa.array(x, t) for x, t in zip(out[1:], types))], names=names)
 
         for batch in batches:
-            out: list[list] = [[] for _ in names]
-            for part, i, role, text in zip(*(c.to_pylist() for c in batch.columns)):
+            for n in range(batch.num_rows):
+                part, i, role, text = (c[n].as_py() for c in batch.columns)
                 own = winnow(text, k, window)
                 if held is not None and held[0] == part:
                     new, (h, at) = edited(held[2], text), held[3]
                     g, to = winnow(new, k, window)
-                    for column, x in zip(out, (held[1], len(held[2]), hashlib.sha256(new.encode("utf-8", "surrogatepass")).hexdigest(), as_text(h), as_text(g), likeness(h, g), likeness(h, own[0]), at, to)):
+                    for column, x in zip(out, (held[1], len(held[2]), hashlib.sha256(new.encode("utf-8", "surrogatepass")).hexdigest(), as_text(h), as_text(g), likeness(h, g), likeness(h, own[0]), at.astype(np.int32), to.astype(np.int32))):
                         column.append(x)
+                    size += 16 * (len(h) + len(g))
                 held = None if role else (part, i, text, own)
-            yield pa.RecordBatch.from_arrays([pa.array(out[0], batch.column(1).type), *(pa.array(x, t) for x, t in zip(out[1:], types))], names=names)
+                if size >= BATCH:
+                    yield made(batch.column(1).type)
+                    out, size = [[] for _ in names], 0
+            yield made(batch.column(1).type)
+            out, size = [[] for _ in names], 0
 
     rows = with_follower(docs, id_col, text_col).select("part", "id", "role", "text")
-    fields = "n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, positions array<long>, edited_positions array<long>"
+    fields = "n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, positions array<int>, edited_positions array<int>"
     return rows.mapInArrow(run, f"_id {kind}, {fields}").withColumnRenamed("_id", id_col)
