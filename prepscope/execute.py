@@ -51,7 +51,7 @@ class RunResult:
 
 
 def is_vector(step: Step, hidden: str) -> bool:
-    return isinstance(step.df.schema[hidden].dataType, T.ArrayType)
+    return step.plain is not None or isinstance(step.df.schema[hidden].dataType, T.ArrayType)
 
 
 #: Steps that keep, drop or recompute the rows of one parent, one by one.

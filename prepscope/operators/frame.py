@@ -518,18 +518,24 @@ class TrackedFrame:
                 found[name] = Tid(t.column, "array")
         carried = {}
         grouped = src.groupBy(*(F.col(quote(k)) for k in keys)).agg(*(F.expr(e).alias(o) for e, o in [*spec, *tid_aggs]))
-        joins, plain = "", grouped
+        joins, vectors = "", dict(s.carried)
+
+        def full() -> DataFrame:
+            out = grouped
+            for h in vectors.values():
+                vec = _vector(src, keys, h)
+                out = out.alias("g").join(vec.alias("v"), reduce(lambda x, y: x & y, [F.col(f"g.{quote(k)}").eqNullSafe(F.col(f"v.{quote(k)}")) for k in keys])).select("g.*", F.col(f"v.{h}"))
+            return out
+
         for c, h in s.carried.items():  # vectors of counts by value, not arrays of rows
             carried[c] = h
-            vec = _vector(src, keys, h)
-            grouped = grouped.alias("g").join(vec.alias("v"), reduce(lambda x, y: x & y, [F.col(f"g.{quote(k)}").eqNullSafe(F.col(f"v.{quote(k)}")) for k in keys])).select("g.*", F.col(f"v.{h}"))
             ks = ", ".join(map(quote, keys))
             two = f"SELECT {ks}, {_value_of(src, h)[1]} AS value, {_value_of(src, h)[2]} AS cnt FROM {_value_of(src, h)[3].format(name=s.rel)}{' WHERE ' + where if where else ''} GROUP BY ALL"
             joins += f" JOIN (SELECT {ks}, collect_list(struct(value, cnt)) AS {h} FROM ({two}) GROUP BY {ks}) v_{c} ON " + " AND ".join(f"g.{quote(k)} IS NOT DISTINCT FROM v_{c}.{quote(k)}" for k in keys)
         body = f"SELECT {', '.join([*map(quote, keys), *(f'{e} AS {quote(o)}' for e, o in [*spec, *tid_aggs])])} FROM {s.rel}{' WHERE ' + where if where else ''} GROUP BY {', '.join(map(quote, keys))}"
         if not joins:
             return self._next("groupby", grouped, body, [*keys, *named], True, found, carried, keys=tuple(keys), dropna=dropna)
-        out = self._next("groupby", grouped, "", [*keys, *named], True, found, carried, keys=tuple(keys), dropna=dropna, plain=plain, plain_sql=body)
+        out = self._next("groupby", None, "", [*keys, *named], True, found, carried, keys=tuple(keys), dropna=dropna, plain=grouped, plain_sql=body, make=full)
         out.step.sql = f"SELECT g.*, {', '.join(f'v_{c}.{h}' for c, h in carried.items())} FROM {out.step.plain_rel} g{joins}"
         return out
 

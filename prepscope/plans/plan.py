@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 from typing import Any
 
@@ -59,6 +59,19 @@ class Step:
     plain: DataFrame | None = None
     plain_sql: str = ""
 
+    #: makes the frame when it is first asked for, where ``df`` is given as None
+    make: Callable[[], DataFrame] | None = None
+
+    def __post_init__(self):
+        if self.df is None and self.make is not None:
+            del self.df
+
+    def __getattr__(self, name: str):
+        if name != "df":
+            raise AttributeError(name)
+        self.df = self.make()
+        return self.df
+
     @property
     def plain_rel(self) -> str:
         """The relation without count vectors."""

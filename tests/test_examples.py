@@ -102,10 +102,10 @@ def test_binarize(spark):
     assert values_of(rows_of(spark, ["O", "F", None], "string").withColumn("x", F.expr(label_binarize("x", ["O", "F"])))) == [1, 0, None]
 
 
-def test_one_query_for_each_level(spark):
+def test_one_aggregate_for_each_level_and_one_query_for_each_grouped_statistic(spark):
     df = spark.createDataFrame([(1.0, "a", 3.0), (None, None, 4.0)], "p double, q string, r double")
     m = ColumnMap({"p": [Imputer("mean"), Scaler()], "q": [Imputer(), OneHot()], "r": [Scaler()]}).fit(df)
-    assert m.plan.queries == 2
+    assert m.plan.queries == 4  # two levels; the most frequent value and the categories are grouped by value
     assert [r.q for r in m.transform(df).collect()] == [[1], [1]]
 
 
