@@ -65,17 +65,25 @@ def test_simhash_blocks_give_candidates(spark):
     assert all(i in linked and j in linked for i, j in close if rows[i] != rows[j])
 
 
-def test_dense_family_leaves_no_alike_pair(spark):
+def test_dense_families_equal_brute_force(spark):
+    """Copies of some originals, near and less near, over one common passage, far more to a band value than are compared in pairs."""
     rng = random.Random(5)
-    base = [f"w{i}" for i in range(200)]
-    texts = []
-    for _ in range(40):
-        w = list(base)
-        for _ in range(rng.randint(0, 4)):
-            w[rng.randrange(200)] = f"x{rng.random()}"
-        texts.append(" ".join(w))
+    passage, texts = [f"p{i}" for i in range(60)], [None, "", " ", "  ", "\n", "\t"]
+    for f in range(4):
+        base = passage + [f"w{f}-{i}" for i in range(140)]
+        for _ in range(25):
+            w = list(base)
+            for _ in range(rng.randint(0, 9)):
+                w[rng.randrange(200)] = f"x{rng.random()}"
+            texts.append(" ".join(w[: rng.choice((200, 200, 170, 120))]))
     docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
-    kept = {r.component_id for r in minhash.near_copies(docs, dense=4).collect()}
-    sets = {i: minhash.shingles(texts[i]) for i in kept}
-    assert all(minhash.jaccard(sets[i], sets[j]) < 0.8 for i in kept for j in kept if i < j)
-    assert len(kept) < 10
+    want, sets = list(range(len(texts))), [minhash.shingles(t) for t in texts]
+    for i in range(len(texts)):
+        for j in range(i):
+            if want[i] != want[j] and minhash.jaccard(sets[i], sets[j]) >= 0.8:
+                lo, hi = sorted((want[i], want[j]))
+                want = [lo if v == hi else v for v in want]
+    assert len(set(want)) > 8 and max(map(want.count, want)) > 8
+    for dense in (2, 16):
+        got = {r.doc_id: r.component_id for r in minhash.near_copies(docs, dense=dense).collect()}
+        assert [got[i] for i in range(len(texts))] == want
