@@ -147,10 +147,11 @@ def _alike(sets: DataFrame, pairs: DataFrame, least: float) -> DataFrame:
 
 
 def _prefixes(sets: DataFrame, crowd: DataFrame, least: float) -> DataFrame:
-    """(node, h, n, pos, size, own): the rarest shingles of each node of ``crowd``, written.
+    """(node, h, n, nth, pos, size, own): the rarest shingles of each node of ``crowd``, written.
 
     Shingles are in one order for all nodes: by the number n of nodes of the crowd that have them, then by hash.  A pair of the similarity has its first
-    common shingle among these on both sides.  ``own``: how many shingles the node shares with no other; the row at place 0 is always there.
+    common shingle among these on both sides.  ``own``: how many shingles the node shares with no other; these come first in the order, and have no rows.
+    ``nth``: 1 for the first shared one, which is always there: a band value that texts with words share comes from shared shingles.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -164,17 +165,21 @@ def _prefixes(sets: DataFrame, crowd: DataFrame, least: float) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(node[some], pa.int64()), pa.array(h[some]), pa.array(np.repeat(count, count)[some], pa.int64())], names=["node", "h", "size"])
 
     terms = sets.join(crowd, "node", "left_semi").mapInArrow(run, "node long, h long, size long")
-    count = staged(terms.groupBy("h").agg(F.count("*").alias("n")).withColumn("held", F.col("n")), "minhash-counts", F.sum("n"), F.max("n"))
+    count = staged(terms.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").withColumn("held", F.col("n")), "minhash-counts", F.sum("n"), F.max("n"))
     by_node = Window.partitionBy("node")
-    ranked = salted_join(terms, count, ["h"], F.col("node"), known=_facts(count)).withColumnRenamed("held", "n").select("*", (F.row_number().over(by_node.orderBy("n", "h")) - 1).alias("pos"), F.sum((F.col("n") == 1).cast("long")).over(by_node).alias("own"))
-    reach = F.col("size") - F.ceil(F.col("size") * least - SLACK)
-    return staged(ranked.where((F.col("pos") == 0) | (F.col("pos") <= reach) & (F.col("n") > 1)), "minhash-prefixes")
+    ranked = salted_join(terms, count, ["h"], F.col("node"), known=_facts(count)).withColumnRenamed("held", "n").select("*", F.row_number().over(by_node.orderBy("n", "h")).alias("nth"), (F.col("size") - F.count("*").over(by_node)).alias("own"))
+    ranked = ranked.withColumn("pos", F.col("own") + F.col("nth") - 1)
+    return staged(ranked.where((F.col("nth") == 1) | _in_reach(least)), "minhash-prefixes")
+
+
+def _in_reach(least: float):
+    return F.col("pos") <= F.col("size") - F.ceil(F.col("size") * least - SLACK)
 
 
 def _hubs(shared: DataFrame, prefixes: DataFrame, dense: int) -> DataFrame:
     """Pairs (a, b): of each key with more than ``dense`` nodes, the node a with the fewest shingles of its own, and any other."""
     rows = shared.where(F.col("many") > dense).select("key", "node")
-    own = prefixes.where("pos = 0").select("node", "own")
+    own = prefixes.where("nth = 1").select("node", "own")
     hub = rows.join(own, "node", "left").groupBy("key").agg(F.min(F.struct(F.coalesce("own", F.lit(0)).alias("own"), "node")).alias("x"), F.count("*").alias("n"))
     hub = staged(hub.select("key", F.col("x.node").alias("a"), "n"), "minhash-hubs", F.sum("n"), F.max("n"))
     return salted_join(rows, hub, ["key"], F.col("node"), known=_facts(hub)).where("a <> node").select("a", F.col("node").alias("b"))
@@ -185,7 +190,7 @@ def _unlinked(prefixes: DataFrame, roots: DataFrame, least: float) -> DataFrame:
 
     Rows of a shingle that very many nodes have are dealt by a salt as well.
     """
-    rows = prefixes.where("n > 1").drop("n", "own").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    rows = prefixes.where(_in_reach(least)).drop("n", "nth", "own").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     rows = staged(rows, "minhash-rooted")
     keys = rows.groupBy("h").agg(F.count("*").alias("n"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
     keys = staged(keys.select("h", "n", F.least(F.lit(SALTS), F.ceil(F.col("n") / HEAP)).cast("int").alias("salts")), "minhash-prefix-sizes", F.sum("n"), F.max("n"))
