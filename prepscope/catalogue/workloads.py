@@ -208,10 +208,8 @@ def w10_accuracy(spark, d):
 
 @query("baseline_pandas_w1", f"select c_mktsegment as value, count(*) as cnt, sum(label::int)::bigint as positive from ({_W1_FINAL}) group by 1")
 def baseline_pandas_w1(spark, d):
-    """The local library's result of the first pipeline."""
-    x = baselines.local_pandas.run("w1", baselines.local_pandas.load(spark, d, "w1"))["frame"]
-    g = x.groupby("c_mktsegment").agg(cnt=("label", "size"), positive=("label", "sum")).reset_index()
-    return spark.createDataFrame([(r.c_mktsegment, int(r.cnt), int(r.positive)) for r in g.itertuples()], "value string, cnt long, positive long")
+    """The local library's result of the first pipeline, a piece at a time."""
+    return baselines.local_pandas.w1_segments(spark, d)
 
 
 _W1_JOIN = "patients join histories on c_custkey = o_custkey"
