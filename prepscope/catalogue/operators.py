@@ -344,10 +344,15 @@ def quantile_corr(spark, d):
 
 @query("approximate_aggregates", "select l_returnflag, true as quantile_close, true as nunique_close from lineitem group by 1")
 def approximate_aggregates(spark, d):
-    """Sketches instead of exact values, within 1 % of the rows and 10 % of the number of values."""
-    f = _frame(spark, d, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"])
-    g = f.groupby("l_returnflag").agg(a=("l_extendedprice", "quantile", 0.5, "approx"), lo=("l_extendedprice", "quantile", 0.49), hi=("l_extendedprice", "quantile", 0.51), u=("l_partkey", "approx_nunique"), v=("l_partkey", "nunique"))
-    return g.df.select("l_returnflag", F.col("a").between(F.col("lo"), F.col("hi")).alias("quantile_close"), (F.abs(F.col("u") - F.col("v")) <= 0.1 * F.col("v")).alias("nunique_close"))
+    """Sketches instead of exact values, within 1 % of the rows and 10 % of the number of values.
+
+    The exact number is an aggregate of its own: beside a DISTINCT, sketches would be kept for each pair of a group and a value.
+    """
+    by = _frame(spark, d, "lineitem", ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"]).groupby("l_returnflag")
+    g = by.agg(a=("l_extendedprice", "quantile", 0.5, "approx"), lo=("l_extendedprice", "quantile", 0.49), hi=("l_extendedprice", "quantile", 0.51), u=("l_partkey", "approx_nunique")).df
+    n = by.agg(v=("l_partkey", "nunique")).df.withColumnRenamed("l_returnflag", "flag")
+    both = g.join(n, F.col("l_returnflag").eqNullSafe(F.col("flag")))
+    return both.select("l_returnflag", F.col("a").between(F.col("lo"), F.col("hi")).alias("quantile_close"), (F.abs(F.col("u") - F.col("v")) <= 0.1 * F.col("v")).alias("nunique_close"))
 
 
 @query("rlike", "select p_partkey from part where regexp_matches(p_type, '^[A-Z]+ .*(TIN|STEEL)$') or starts_with(p_brand, 'Brand#1') or contains(p_brand, '#23')")

@@ -262,11 +262,11 @@ class TrackedGroups:
         return self.frame._aggregate(self.keys, self.dropna, named)
 
 
-#: dataframe name -> SQL text; {c} is the column
+#: dataframe name -> SQL text; {c} is the column.  The sketch of distinct values has 4096 registers: its deviation is 1.6 %, so that one of 10 % is six of them.
 AGGREGATES = {
     "count": "count({c})", "size": "count(1)", "sum": "coalesce(sum({c}), 0)", "mean": "avg({c})", "min": "min({c})", "max": "max({c})",
     "median": "median({c})", "nunique": "count(DISTINCT {c})", "std_pop": "stddev_pop({c})", "std_samp": "stddev_samp({c})", "var_pop": "var_pop({c})", "var_samp": "var_samp({c})",
-    "approx_nunique": "approx_count_distinct({c})", "first": "min_by({c}, {t})", "last": "max_by({c}, {t})", "mode": "mode({c}, true)", "skew": "skewness({c})", "kurt": "kurtosis({c})",
+    "approx_nunique": "approx_count_distinct({c}, 0.02)", "first": "min_by({c}, {t})", "last": "max_by({c}, {t})", "mode": "mode({c}, true)", "skew": "skewness({c})", "kurt": "kurtosis({c})",
 }
 
 

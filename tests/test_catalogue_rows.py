@@ -4,6 +4,7 @@ import datetime
 import os
 
 import duckdb
+from pyspark.sql import functions as F
 
 from prepscope import baselines, catalogue
 
@@ -45,3 +46,13 @@ def test_local_library_in_pieces(spark, tmp_path, monkeypatch):
         same(spark, "baseline_pandas_w1", d)
     finally:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+
+
+def test_sketches_keep_their_bounds_in_every_group(spark, tmp_path):
+    """100 groups of 5000 parts each, and rows without a group; no sketch is kept for each part."""
+    n = F.col("id")
+    rows = spark.range(500_000).select(n.alias("l_orderkey"), F.lit(1).alias("l_linenumber"), n.alias("l_partkey"), F.lit(1).cast("long").alias("l_suppkey"), (n * 7919 % 10007).cast("double").alias("l_extendedprice"), F.nullif((n % 100).cast("string"), F.lit("99")).alias("l_returnflag"))
+    rows.write.parquet(f"{tmp_path}/lineitem.parquet")
+    same(spark, "approximate_aggregates", str(tmp_path))
+    plan = catalogue.queries()["approximate_aggregates"](spark, str(tmp_path))._jdf.queryExecution().executedPlan().toString()
+    assert not [x for x in plan.splitlines() if "percentile" in x and "l_partkey" in x.split("functions=")[0]]
