@@ -4,6 +4,8 @@ import datetime
 import os
 
 import duckdb
+import pyarrow as pa
+import pyarrow.parquet as pq
 from pyspark.sql import functions as F
 
 from prepscope import baselines, catalogue
@@ -16,7 +18,8 @@ def plain(rows):
 def same(spark, name, d):
     con = duckdb.connect()
     for f in os.listdir(d):
-        con.execute(f"create view {f.removesuffix('.parquet')} as select * from read_parquet('{d}/{f}/*.parquet')")
+        path = f"{d}/{f}/*.parquet" if os.path.isdir(f"{d}/{f}") else f"{d}/{f}"
+        con.execute(f"create view {f.removesuffix('.parquet')} as select * from read_parquet('{path}')")
     df, cur = catalogue.queries()[name](spark, d), con.execute(catalogue.oracle_sql()[name])
     columns = [x[0] for x in cur.description]
     want = plain(cur.fetchall())
@@ -56,3 +59,12 @@ def test_sketches_keep_their_bounds_in_every_group(spark, tmp_path):
     same(spark, "approximate_aggregates", str(tmp_path))
     plan = catalogue.queries()["approximate_aggregates"](spark, str(tmp_path))._jdf.queryExecution().executedPlan().toString()
     assert not [x for x in plan.splitlines() if "percentile" in x and "l_partkey" in x.split("functions=")[0]]
+
+
+def test_sliding_windows_over_rounded_seconds(spark, tmp_path):
+    """Times within a microsecond of each half second before and after the windows' bounds."""
+    start = datetime.datetime(2024, 1, 9, 18)
+    near = [start + datetime.timedelta(hours=h, seconds=s, microseconds=u) for h in (0, 6, 24) for s in (-2, -1, 0, 1) for u in (0, 1, 499_999, 500_000, 500_001, 816_118, 999_999)]
+    kinds = [["view", "click", None][n % 3] for n in range(len(near))]
+    pq.write_table(pa.table({"event_id": range(len(near)), "ts": pa.array(near, pa.timestamp("us")), "event_type": kinds}), f"{tmp_path}/events.parquet")
+    same(spark, "stream_sliding", str(tmp_path))
